@@ -6,13 +6,13 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import simhash
+from . import linededup, simhash, suffixes
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = [simhash.op5_simhash_near_dups]
+    found = [simhash.op5_simhash_near_dups, linededup.op7_line_dedup, suffixes.op10_repeated_passages]
     return {f.__name__: f for f in found}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op7_line_dedup": linededup.OP7_SQL}
