@@ -6,13 +6,13 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import linededup, simhash, suffixes
+from . import cascade, linededup, packing, simhash, suffixes
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = [simhash.op5_simhash_near_dups, linededup.op7_line_dedup, suffixes.op10_repeated_passages]
+    found = [packing.op1_harmonic_packing, cascade.op3_quality_cascade, simhash.op5_simhash_near_dups, linededup.op7_line_dedup, suffixes.op10_repeated_passages]
     return {f.__name__: f for f in found}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_line_dedup": linededup.OP7_SQL}
+    return {"op1_harmonic_packing": packing.packing_sql(), "op3_quality_cascade": cascade.OP3_SQL, "op7_line_dedup": linededup.OP7_SQL}
