@@ -231,3 +231,16 @@ def op5_simhash_near_dups(spark, sf_dir: str) -> DataFrame:
     from .common import documents
 
     return near_duplicates(documents(spark, sf_dir))
+
+
+def keep_one_of_each(docs: DataFrame, tau: int = TAU, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The rows of docs, all columns, less every document that a group's keeper stands for.
+
+    Of rows that repeat both id and text one stays; documents in no group, null ids and null texts stay.
+    """
+    copies = near_duplicates(docs, tau, id_col, text_col).where("doc_id <> keeper").select(F.col("doc_id").alias(id_col)).distinct()
+    left = docs.join(copies.hint("shuffle_hash"), id_col, "left_anti").select(docs.columns)
+    again, _ = write_shared(docs.where(F.col(id_col).isNotNull()).groupBy(id_col).count().where("count > 1").select(id_col))
+    if again.isEmpty():
+        return left
+    return left.join(again, id_col, "left_anti").select(docs.columns).unionByName(left.join(again, id_col, "left_semi").dropDuplicates([id_col, text_col]).select(docs.columns))
