@@ -6,11 +6,11 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import cascade, linededup, packing, simhash, suffixes
+from . import bpe, cascade, lbl, linededup, packing, simhash, suffixes
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    found = [packing.op1_harmonic_packing, cascade.op3_quality_cascade, simhash.op5_simhash_near_dups, linededup.op7_line_dedup, suffixes.op10_repeated_passages]
+    found = [packing.op1_harmonic_packing, cascade.op3_quality_cascade, simhash.op5_simhash_near_dups, linededup.op7_line_dedup, lbl.op8_lm_scores, bpe.op9_bpe_encode, suffixes.op10_repeated_passages]
     return {f.__name__: f for f in found}
 
 
