@@ -92,6 +92,10 @@ class StoredLog(ChangeLog):
     def df(self, _: DataFrame) -> None:
         pass
 
+    def extents_known(self) -> bool:
+        """Whether anything has been appended."""
+        return bool(self._extents) or read_text(self.spark, self._manifest) is not None
+
     def append(self, changes: DataFrame) -> None:
         """Add changes of closed commits. Rows of a bucket go to one task, sorted by commit, so that row groups have narrow ranges."""
         bucketed = changes.withColumn(BUCKET, F.floor(F.col(SEQ) / self.bucket_width))
