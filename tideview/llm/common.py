@@ -56,12 +56,12 @@ def text_column(batch: pa.RecordBatch, name: str) -> pa.Array:
 
 
 def slices(col: pa.Array, most: int = SLICE_BYTES) -> Iterator[tuple[int, int]]:
-    """Row ranges of at most `most` bytes (a longer text is a range of its own)."""
+    """Row ranges of at most `most` bytes (a longer text is a range of its own) and 2**20 rows."""
     offsets = np.frombuffer(col.buffers()[1], np.int64, len(col) + 1, col.offset * 8) if len(col) else np.zeros(1, np.int64)
     at = 0
     while at < len(col):
-        to = max(at + 1, int(np.searchsorted(offsets, offsets[at] + most, "right")) - 1)
-        yield at, min(to, len(col))
+        to = min(max(at + 1, int(np.searchsorted(offsets, offsets[at] + most, "right")) - 1), at + (1 << 20), len(col))
+        yield at, to
         at = to
 
 
@@ -139,3 +139,10 @@ def drop_shared(spark: SparkSession, *paths: str) -> None:
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
+
+
+def fresh(df: DataFrame, name: str) -> str:
+    """A column name that the frame does not have."""
+    while name in df.columns:
+        name += "_"
+    return name

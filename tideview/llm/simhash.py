@@ -43,7 +43,7 @@ def fingerprints_of(col: pa.Array, lo: int, hi: int) -> tuple[np.ndarray, np.nda
     first, last, rows = token_bounds(data, offsets)
     counts = np.diff(rows)
     # one sort of (row, hash) finds each row's distinct tokens
-    bits = U(max(1, int(hi - lo).bit_length()))
+    bits = U(24)  # of the row; the hash keeps its upper 40 bits whatever the slice, so that equal texts have equal fingerprints
     key = (np.repeat(np.arange(hi - lo, dtype=U), counts) << (U(64) - bits)) | (hash_runs(data, first, last) >> bits)
     key.sort()
     keep = np.ones(len(key), bool)
