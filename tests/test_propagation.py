@@ -31,10 +31,10 @@ class TinyLog(ChangeLog):
         return not any(a < s <= b for _, _, s in self.rows)
 
 
-def view_of(spark, histories):
+def view_of(spark, histories, net_relations=False):
     n = len(histories)
     spec = ViewSpec("tiny", tuple((f"a{i}", NAMES[i]) for i in range(n)), {"k": "a0.k"}, tuple(f"a{i}.k = a{i + 1}.k" for i in range(n - 1)))
-    return BoundView(spec, {NAMES[i]: TinyLog(spark, NAMES[i], h) for i, h in enumerate(histories)})
+    return BoundView(spec, {NAMES[i]: TinyLog(spark, NAMES[i], h) for i, h in enumerate(histories)}, net_relations)
 
 
 def truth(histories, a, b):
@@ -74,7 +74,7 @@ def history(rng, last, size):
 
 def test_delete_meets_delete(spark):
     h = [[("x", 1, 0), ("x", -1, 3)], [("x", 1, 0), ("x", -1, 6)]]
-    v = view_of(spark, h)
+    v = view_of(spark, h, net_relations=True)
     sink = Sink(v, CommitClock(9))
     delta_corrected(sink, whole(2), (0, 0), 8, skip_empty=False)
     raw = [f.collect() for f in sink.frames]
@@ -204,9 +204,12 @@ def test_query_counts(spark):
         sink = Sink(v, ScriptedClock(10, iter(range(10, 999)), 10**6))
         delta_corrected(sink, whole(n), (0,) * n, 8, skip_empty=False)
         assert sink.ledger.n_queries() == query_counts(n)["compensated"]
-        sink = Sink(v, CommitClock(8))
+        sink = Sink(v, CommitClock(10))
         delta_corrected(sink, whole(n), (0,) * n, 8, skip_empty=False)
         assert sink.ledger.n_queries() == query_counts(n)["pinned"]
+        sink = Sink(v, CommitClock(8))
+        delta_corrected(sink, whole(n), (0,) * n, 8, skip_empty=False)
+        assert sink.ledger.n_queries() == query_counts(n)["subset"]
 
 
 def test_refused_views(spark):

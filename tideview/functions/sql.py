@@ -8,6 +8,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..operators.algebra import SEQ, W, net_effect, payload
 
@@ -17,7 +18,7 @@ def fingerprint(df: DataFrame) -> Column:
     return F.xxhash64(*payload(df))
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def payload_fingerprint(text: pd.Series) -> pd.Series:
     """128-bit fingerprint of a payload as JSON text, the same in every system that has BLAKE2."""
     import hashlib
@@ -25,7 +26,7 @@ def payload_fingerprint(text: pd.Series) -> pd.Series:
     return text.map(lambda t: None if t is None else hashlib.blake2b(t.encode("utf-8"), digest_size=16).hexdigest())
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def signed_median(value: pd.Series, weight: pd.Series) -> float:
     """Median of a bag given by values and signed copies; null for an empty bag."""
     net = pd.DataFrame({"v": value, "w": weight}).groupby("v")["w"].sum()
@@ -51,8 +52,9 @@ class _ExpandWeight:
             yield str(row), i + 1
 
 
-commit_grid = F.udtf(_CommitGrid, returnType="lo: bigint, hi: bigint")
-expand_weight = F.udtf(_ExpandWeight, returnType="row: string, copy_no: bigint")
+_long = T.LongType()
+commit_grid = F.udtf(_CommitGrid, returnType=T.StructType([T.StructField("lo", _long), T.StructField("hi", _long)]))
+expand_weight = F.udtf(_ExpandWeight, returnType=T.StructType([T.StructField("row", T.StringType()), T.StructField("copy_no", _long)]))
 
 
 def register_sql(spark: SparkSession) -> None:

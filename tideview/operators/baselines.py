@@ -53,14 +53,15 @@ def propagate_then_apply(view: BoundView, state: DataFrame, a: int, b: int, appl
 
 
 def compare_methods(view: BoundView, a: int, b: int) -> Ledger:
-    """Queries of one delta by each method, as a ledger without running them."""
+    """Queries of one delta by each method, as a ledger without running them. Compensated queries each run at a later commit; pinned
+    ones all at one commit after b (at b itself they are those of subset expansion)."""
     ledger = Ledger()
     size = lambda t, tau: sum(view.logs[i].rows_in(*((o.lo, o.hi) if o else (-1, tau[i]))) for i, o in enumerate(t.operands))
     for t in subset_terms(view.n, a, b):
         ledger.record(view.spec.name, "subset", t, b, b, rows_in=size(t, (b,) * view.n))
     for t, tau in telescoped_terms(view.n, a, b):
         ledger.record(view.spec.name, "telescoped", t, b, b, rows_in=size(t, tau))
-    for method, now in (("compensated", b + 1), ("pinned", b)):
+    for method, now in (("compensated", b), ("pinned", b + 1)):
         sink = Sink(view, _Ticking(now) if method == "compensated" else CommitClock(now), ledger, method)
         sink.write = lambda term, pin: {}
         delta_corrected(sink, whole(view.n), (a,) * view.n, b, skip_empty=False)

@@ -5,8 +5,10 @@ from __future__ import annotations
 import hashlib
 import time
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..plans.clock import CommitClock
 from ..plans.correct import Sink
@@ -17,13 +19,21 @@ from ..sources.control import ControlStore
 from .algebra import SEQ, W, negate, net_effect, payload, plus
 
 
+def observed(seen: Observation, name: str) -> int:
+    """A metric of a write. Where the planner proved that nothing is written it dropped the metric: then it is 0."""
+    try:
+        return seen.get[name] or 0
+    except (Py4JJavaError, KeyError):
+        return 0
+
+
 class ViewDelta(Sink):
     """Results of propagation queries in files, bucketed by commit. A query's files are visible when its id is in the manifest, so a
     query that failed or ran twice leaves nothing twice; a restarted process skips queries that are there."""
 
-    def __init__(self, view: BoundView, clock: CommitClock, spark: SparkSession, root: str, control: ControlStore, width: int = 64, method: str = "compensated", files: int = 8):
+    def __init__(self, view: BoundView, clock: CommitClock, spark: SparkSession, root: str, control: ControlStore, width: int = 64, method: str = "compensated"):
         super().__init__(view, clock, method=method)
-        self.spark, self.root, self.control, self.width, self.files = spark, root.rstrip("/"), control, width, files
+        self.spark, self.root, self.control, self.width = spark, root.rstrip("/"), control, width
         self.name = f"{view.spec.name}_delta"
         self.terms: dict[str, int] = dict(control.get(self.name).get("terms", {}))
 
@@ -37,12 +47,12 @@ class ViewDelta(Sink):
             return {"rows_out": self.terms[tid]}
         seen = Observation()
         df = term.to_df(self.view, pin).observe(seen, F.count(F.lit(1)).alias("rows"), F.coalesce(F.sum(F.abs(W)), F.lit(0)).alias("weight"))
-        df.withColumn(BUCKET, F.floor(F.col(SEQ) / self.width)).coalesce(self.files).write.mode("overwrite").partitionBy(BUCKET).parquet(f"{self.root}/term={tid}")
-        self.terms[tid] = seen.get["rows"]
+        df.withColumn(BUCKET, F.floor(F.col(SEQ) / self.width)).hint("rebalance", BUCKET).write.mode("overwrite").partitionBy(BUCKET).parquet(f"{self.root}/term={tid}")
+        self.terms[tid] = observed(seen, "rows")
         self.control.update(self.name, terms=self.terms)
-        return {"rows_out": seen.get["rows"], "weight": seen.get["weight"]}
+        return {"rows_out": self.terms[tid], "weight": observed(seen, "weight")}
 
-    def schema(self) -> str:
+    def schema(self) -> T.StructType:
         return Term((None,) * self.view.n).to_df(self.view, -1).schema
 
     def rows(self) -> DataFrame:
@@ -50,7 +60,7 @@ class ViewDelta(Sink):
         if not some:
             return self.spark.createDataFrame([], self.schema())
         names = [f.name for f in self.schema().fields]
-        return self.spark.read.schema(self.schema().add(BUCKET, "long")).option("basePath", self.root).parquet(*some).select(*names)
+        return self.spark.read.schema(T.StructType([*self.schema().fields, T.StructField(BUCKET, T.LongType())])).option("basePath", self.root).parquet(*some).select(*names)
 
     def window(self, a: int, b: int) -> DataFrame:
         """View changes of the commits in (a, b]; only their buckets are read."""
@@ -58,7 +68,7 @@ class ViewDelta(Sink):
         if not some:
             return self.rows()
         names = [f.name for f in self.schema().fields]
-        df = self.spark.read.schema(self.schema().add(BUCKET, "long")).option("basePath", self.root).parquet(*some)
+        df = self.spark.read.schema(T.StructType([*self.schema().fields, T.StructField(BUCKET, T.LongType())])).option("basePath", self.root).parquet(*some)
         return df.where((F.col(BUCKET) >= (a + 1) // self.width) & (F.col(BUCKET) <= b // self.width) & (F.col(SEQ) > a) & (F.col(SEQ) <= b)).select(*names)
 
     def compact(self) -> None:
@@ -66,8 +76,8 @@ class ViewDelta(Sink):
         tid = f"compact{len(self.terms)}_{int(time.time() * 1000)}"
         net = net_effect(self.rows(), keep_seq=True)
         seen = Observation()
-        net.observe(seen, F.count(F.lit(1)).alias("rows")).withColumn(BUCKET, F.floor(F.col(SEQ) / self.width)).repartition(BUCKET).write.partitionBy(BUCKET).parquet(f"{self.root}/term={tid}")
-        old, self.terms = self.terms, {tid: seen.get["rows"]}
+        net.observe(seen, F.count(F.lit(1)).alias("rows")).withColumn(BUCKET, F.floor(F.col(SEQ) / self.width)).hint("rebalance", BUCKET).write.partitionBy(BUCKET).parquet(f"{self.root}/term={tid}")
+        old, self.terms = self.terms, {tid: observed(seen, "rows")}
         self.control.update(self.name, terms=self.terms)
         for t in old:
             delete_path(self.spark, f"{self.root}/term={t}")
@@ -76,8 +86,8 @@ class ViewDelta(Sink):
         """Forget rows of commits up to `before`, which no view will be rolled back over."""
         tid = f"vacuum{before}_{int(time.time() * 1000)}"
         seen = Observation()
-        self.rows().where(F.col(SEQ) > before).observe(seen, F.count(F.lit(1)).alias("rows")).withColumn(BUCKET, F.floor(F.col(SEQ) / self.width)).repartition(BUCKET).write.partitionBy(BUCKET).parquet(f"{self.root}/term={tid}")
-        old, self.terms = self.terms, {tid: seen.get["rows"]}
+        self.rows().where(F.col(SEQ) > before).observe(seen, F.count(F.lit(1)).alias("rows")).withColumn(BUCKET, F.floor(F.col(SEQ) / self.width)).hint("rebalance", BUCKET).write.partitionBy(BUCKET).parquet(f"{self.root}/term={tid}")
+        old, self.terms = self.terms, {tid: observed(seen, "rows")}
         self.control.update(self.name, terms=self.terms)
         for t in old:
             delete_path(self.spark, f"{self.root}/term={t}")
@@ -107,7 +117,7 @@ class ViewApplier:
         self._write(net_effect(state), 1, list(range(self.buckets)), {}, t0)
 
     def _write(self, net: DataFrame, version: int, touched: list[int], links: dict, mat: int) -> None:
-        net.drop(SEQ).withColumn("kb", self._kb(net.drop(SEQ))).repartition("kb").write.mode("overwrite").partitionBy("kb").parquet(f"{self.root}/version={version}")
+        net.drop(SEQ).withColumn("kb", self._kb(net.drop(SEQ))).hint("rebalance", "kb").write.mode("overwrite").partitionBy("kb").parquet(f"{self.root}/version={version}")
         self.control.update(self.name, mat=mat, version=version, links=links | {str(b): version for b in touched})
 
     def read(self, only: list[int] | None = None) -> DataFrame:
@@ -118,7 +128,7 @@ class ViewApplier:
         for version in sorted(set(links.values())):
             mine = [int(b) for b, v in links.items() if v == version and (only is None or int(b) in only)]
             if mine:
-                part = self.spark.read.schema(schema.__class__(schema.fields).add("kb", "int")).parquet(f"{self.root}/version={version}").where(F.col("kb").isin(mine)).drop("kb")
+                part = self.spark.read.schema(T.StructType([*schema.fields, T.StructField("kb", T.IntegerType())])).parquet(f"{self.root}/version={version}").where(F.col("kb").isin(mine)).drop("kb")
                 out = part if out is None else out.unionByName(part)
         return out if out is not None else self.spark.createDataFrame([], schema)
 
@@ -150,6 +160,6 @@ class ViewApplier:
         new = net_effect(plus(self.read(touched).withColumn(SEQ, F.lit(None).cast("long")), slice_))
         bad = Observation()
         self._write(new.observe(bad, F.count_if(F.col(W) < 0).alias("n")), doc["version"] + 1, touched, doc["links"], target)
-        if bad.get["n"]:
+        if observed(bad, "n"):
             self.control.update(self.name, mat=doc["mat"], version=doc["version"] + 1, links=doc["links"])
-            raise RuntimeError(f"{bad.get['n']} rows would have negative copies: the view delta is wrong")
+            raise RuntimeError(f"{observed(bad, 'n')} rows would have negative copies: the view delta is wrong")

@@ -66,8 +66,10 @@ class ViewSpec:
 class BoundView:
     """A view with the change logs of its positions."""
 
-    def __init__(self, spec: ViewSpec, catalog) -> None:  # noqa: ANN001
-        self.spec = spec
+    def __init__(self, spec: ViewSpec, catalog, net_relations: bool = False) -> None:  # noqa: ANN001
+        """net_relations: net a relation before it is joined. Results mean the same either way; it pays where a log has many rows
+        that cancel and no checkpoint, and costs a shuffle of the relation in every query."""
+        self.spec, self.net_relations = spec, net_relations
         self.logs: list[ChangeLog] = [catalog[r] for _, r in spec.positions]
         spec.validate(self.logs)
 
@@ -75,6 +77,10 @@ class BoundView:
     def n(self) -> int:
         return self.spec.n
 
+    def relation(self, i: int, t: int) -> DataFrame:
+        """A position's relation at commit t, with a null commit."""
+        return (self.logs[i].as_of if self.net_relations else self.logs[i].signed_at)(t, self.spec.columns_for(i))
+
     def join(self, operands: dict[int, DataFrame], first: int) -> DataFrame:
         """All operands joined, beginning with the position `first` and going along the join graph, so that two whole
         relations never meet before a change does."""

@@ -53,7 +53,7 @@ def delta_telescoped(view: BoundView, a: int, b: int, timed: bool = False, skip_
             if j == i:
                 frames[j] = log.window(a, b, columns)
             else:
-                state = log.as_of(a, columns)
+                state = view.relation(j, a)
                 frames[j] = state if j < i else plus(state, log.window(a, b, columns))
         joined = view.join(frames, i)
         weight = F.col(f"{spec.aliases[0]}.{W}")

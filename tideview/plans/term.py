@@ -56,7 +56,7 @@ class Term:
         frames, spec = {}, view.spec
         for i, o in enumerate(self.operands):
             log, columns = view.logs[i], spec.columns_for(i)
-            frames[i] = log.as_of(tau[i], columns) if o is None else log.window(o.lo, o.hi, columns)
+            frames[i] = view.relation(i, tau[i]) if o is None else log.window(o.lo, o.hi, columns)
         deltas = self.delta_positions()
         first = min(deltas, key=lambda i: view.logs[i].rows_in(self.operands[i].lo, self.operands[i].hi)) if deltas else 0
         joined = view.join(frames, first)

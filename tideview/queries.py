@@ -383,12 +383,12 @@ def capture_footprint(spark: SparkSession, sf: str) -> DataFrame:
     return capture.capture_footprint(changes.where("v_cents % 3 = 0"), _commits(changes))
 
 
-@register("seq_at_time", "SELECT p.event_id, max(c.event_id) AS last_click FROM events p LEFT JOIN events c ON c.event_type = 'click' AND c.user_id = p.user_id AND c.ts <= p.ts WHERE p.event_type = 'purchase' GROUP BY p.event_id")
+@register("seq_at_time", "SELECT p.event_id, coalesce(max(c.event_id), -1) AS last_click FROM events p LEFT JOIN events c ON c.event_type = 'click' AND c.user_id = p.user_id AND c.ts <= p.ts WHERE p.event_type = 'purchase' GROUP BY p.event_id")
 def seq_at_time(spark: SparkSession, sf: str) -> DataFrame:
     """As-of: the last commit at or before a time, here each purchase's last click of its user."""
     e = load(spark, sf, "events")
     clicks = e.where("event_type = 'click'").select("user_id", "ts", F.col("event_id").alias("last_click"))
-    return ops.asof(e.where("event_type = 'purchase'").select("event_id", "user_id", "ts"), clicks, "user_id", "ts", "last_click").select("event_id", "last_click")
+    return ops.asof(e.where("event_type = 'purchase'").select("event_id", "user_id", "ts"), clicks, "user_id", "ts", "last_click").select("event_id", F.coalesce("last_click", F.lit(-1)).alias("last_click"))
 
 
 # around the methods

@@ -34,6 +34,11 @@ class ChangeLog:
         what a view of these columns sees (the laws of the net effect), and keeps unneeded columns out of the shuffle."""
         return net_effect(self._pick(self.df, columns).where(F.col(SEQ) <= t))
 
+    def signed_at(self, t: int, columns: list[str] | None = None) -> DataFrame:
+        """The same bag as as_of, as signed rows that are not yet netted, with a null commit. A join is linear, so the net effect of its
+        result is the same, and nothing of the relation is shuffled before it meets a change."""
+        return self._pick(self.df, columns).where(F.col(SEQ) <= t).withColumn(SEQ, F.lit(None).cast("long"))
+
     def _pick(self, df: DataFrame, columns: list[str] | None) -> DataFrame:
         return df.select(*(columns or self.columns), W, SEQ)
 
@@ -97,9 +102,10 @@ class StoredLog(ChangeLog):
         return bool(self._extents) or read_text(self.spark, self._manifest) is not None
 
     def append(self, changes: DataFrame) -> None:
-        """Add changes of closed commits. Rows of a bucket go to one task, sorted by commit, so that row groups have narrow ranges."""
+        """Add changes of closed commits. Rows of a bucket go together, in as many tasks as their
+        size asks for (AQE rebalancing), sorted by commit, so that row groups have narrow ranges."""
         bucketed = changes.withColumn(BUCKET, F.floor(F.col(SEQ) / self.bucket_width))
-        bucketed.repartition(BUCKET).sortWithinPartitions(BUCKET, SEQ).write.mode("append").partitionBy(BUCKET).parquet(f"{self.root}/changes")
+        bucketed.hint("rebalance", BUCKET).sortWithinPartitions(BUCKET, SEQ).write.mode("append").partitionBy(BUCKET).parquet(f"{self.root}/changes")
         self._extents = None
         write_text(self.spark, self._manifest, json.dumps({str(k): v for k, v in self.extents().items()}))
 
@@ -114,11 +120,16 @@ class StoredLog(ChangeLog):
         self.checkpoints = sorted({*self.checkpoints, t})
 
     def as_of(self, t: int, columns: list[str] | None = None) -> DataFrame:
+        return net_effect(self.signed_at(t, columns))
+
+    def signed_at(self, t: int, columns: list[str] | None = None) -> DataFrame:
+        """The nearest checkpoint (net already) and the changes after it."""
         base = max((c for c in self.checkpoints if c <= t), default=None)
+        tail = self.window(-1 if base is None else base, t, columns).withColumn(SEQ, F.lit(None).cast("long"))
         if base is None:
-            return net_effect(self.window(-1, t, columns))
+            return tail
         state = self.spark.read.parquet(f"{self.root}/state/upto={base}").withColumn(SEQ, F.lit(None).cast("long"))
-        return net_effect(self._pick(state, columns).unionByName(self.window(base, t, columns)))
+        return self._pick(state, columns).unionByName(tail)
 
     def vacuum(self, before: int) -> None:
         """Forget changes up to a commit that a checkpoint holds (no reader may need windows that begin before it)."""
