@@ -59,7 +59,7 @@ class _Copies(StatefulProcessor):
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timers) -> Iterator[pd.DataFrame]:  # noqa: ANN001, N802
         n = self.copies.get()[0] if self.copies.exists() else 0
         for df in rows:
-            n += int(df[W].sum())
+            n += int(df["change"].sum())
         self.copies.update((n,))
         yield pd.DataFrame({"key": [str(key[0])], "copies": [n], "sound": [n >= 0]})
 
@@ -69,7 +69,7 @@ class _Copies(StatefulProcessor):
 
 def running_multiplicity(changes: DataFrame, key: str) -> DataFrame:
     """(key, copies, sound) after each batch; a key with fewer than no copies means a corrupt log. State is one number a key."""
-    return changes.groupBy(key).transformWithStateInPandas(_Copies(), "key string, copies long, sound boolean", "Update", "None")
+    return changes.select(F.col(key).cast("string").alias("key"), F.col(W).alias("change")).groupBy("key").transformWithStateInPandas(_Copies(), "key string, copies long, sound boolean", "Update", "None")
 
 
 def commit_rate_stream(changes: DataFrame, at: str, width: str, slide: str | None, delay: str) -> DataFrame:
