@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U, documents, flat_bytes, mix, powers, slices, text_column, token_bounds, token_hashes
+from .common import U, documents, flat_bytes, fresh, mix, powers, slices, text_column, token_bounds, token_hashes
 
 THRESHOLD = 50
 BUCKET_KEYS = 2 << 20
@@ -201,18 +201,20 @@ def repeated_passages(docs: DataFrame, threshold: int = THRESHOLD, bucket_keys:
 
 def cut_spans(docs: DataFrame, spans: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(all columns of docs, with text_col less the words that the spans cover). Bytes between two kept words stay as they are."""
-    lists = spans.groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("begin_word", "end_word"))).alias("__spans")).withColumnRenamed("doc_id", "__id")
+    place, key = fresh(docs, "spans"), fresh(docs, "span_id")
+    lists = spans.groupBy(F.col("doc_id").alias(key)).agg(F.array_sort(F.collect_list(F.struct("begin_word", "end_word"))).alias(place))
     fields = docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            spans, texts = batch.column("__spans"), batch.column(text_col)
+            spans, texts = batch.column(place), batch.column(text_col)
             new = texts.to_pylist()
             for i in np.flatnonzero(spans.is_valid().to_numpy(zero_copy_only=False)):
-                new[i] = without_words(new[i], [(x["begin_word"], x["end_word"]) for x in spans[int(i)].as_py()])
+                if new[i] is not None:
+                    new[i] = without_words(new[i], [(x["begin_word"], x["end_word"]) for x in spans[int(i)].as_py()])
             yield pa.RecordBatch.from_arrays([pa.array(new, texts.type) if c == text_col else batch.column(c) for c in fields], names=fields)
 
-    joined = docs.join(lists, F.col(id_col) == F.col("__id"), "left").drop("__id")
+    joined = docs.join(lists, F.col(id_col) == F.col(key), "left").drop(key)
     return joined.mapInArrow(run, docs.schema)
 
 
