@@ -86,43 +86,75 @@ def contexts(words: np.ndarray, rows: np.ndarray) -> tuple[np.ndarray, np.ndarra
 
 
 def scatter_sum(index: np.ndarray, grad: np.ndarray, size: int) -> np.ndarray:
-    return np.stack([np.bincount(index, grad[:, j], size) for j in range(grad.shape[1])], 1).astype(np.float32)
-
-
-def nce_gradients(m: Model, w: np.ndarray, a: np.ndarray, b: np.ndarray, noise: np.ndarray) -> tuple[float, dict[str, np.ndarray]]:
-    """Mean loss of a minibatch and its gradients. Every token is told from all of `noise`."""
-    d, v, n, k = m.into.shape[1], len(m.bias), len(w), len(noise)
-    log_noise = np.log(k * np.maximum(m.noise, 1e-12)).astype(np.float32)
+    """Sums of the rows of grad by index: rows in order of index, and one sum for each run."""
+    order = np.argsort(index.astype(np.uint16) if size <= 1 << 16 else index, kind="stable")
+    sorted_ = index[order]
+    starts = np.flatnonzero(np.concatenate(([True], sorted_[1:] != sorted_[:-1])))
+    out = np.zeros((size, grad.shape[1]), grad.dtype)
+    out[sorted_[starts]] = np.add.reduceat(grad[order], starts, axis=0)
+    return out
+
+
+def _differences(m: Model, w: np.ndarray, a: np.ndarray, b: np.ndarray, noise: np.ndarray, log_noise: np.ndarray) -> tuple[np.ndarray, np.ndarray, tuple]:
+    """Scores of the true words and of the noise words against the noise distribution, and what they were made of."""
+    d = m.into.shape[1]
     ra, rb = m.into[a], m.into[b]
     q = ra @ m.mix[:d] + rb @ m.mix[d:]
     ow, on = m.out[w], m.out[noise]
-    real = np.einsum("ij,ij->i", q, ow) + m.bias[w] - log_noise[w]
-    fake = q @ on.T + (m.bias[noise] - log_noise[noise])
-    loss = float(np.logaddexp(0, -real).sum() + np.logaddexp(0, fake).sum()) / n
-    g_real = -1 / (1 + np.exp(np.clip(real, -30, 30)))
-    g_fake = 1 / (1 + np.exp(-np.clip(fake, -30, 30)))
-    g_real, g_fake = (g_real / n).astype(np.float32), (g_fake / n).astype(np.float32)
-    gq = g_real[:, None] * ow + g_fake @ on
+    shift = m.bias - log_noise
+    real = np.einsum("ij,ij->i", q, ow) + shift[w]
+    fake = q @ on.T
+    fake += shift[noise]
+    return real, fake, (ra, rb, q, ow, on)
+
+
+def noise_logs(m: Model, k: int) -> np.ndarray:
+    return np.log(k * np.maximum(m.noise, 1e-12)).astype(m.bias.dtype)
+
+
+def nce_loss(m: Model, w: np.ndarray, a: np.ndarray, b: np.ndarray, noise: np.ndarray) -> float:
+    """Mean loss of a minibatch. Every token is told from all of `noise`."""
+    real, fake, _ = _differences(m, w, a, b, noise, noise_logs(m, len(noise)))
+    return float(np.logaddexp(0, -real).sum() + np.logaddexp(0, fake).sum()) / len(w)
+
+
+def _sigmoid_of_negative(x: np.ndarray) -> np.ndarray:
+    """1 / (1 + exp(x)), in place."""
+    with np.errstate(over="ignore"):
+        np.exp(x, out=x)
+    x += 1
+    return np.reciprocal(x, out=x)
+
+
+def nce_gradients(m: Model, w: np.ndarray, a: np.ndarray, b: np.ndarray, noise: np.ndarray, log_noise: np.ndarray | None = None) -> dict[str, np.ndarray]:
+    """Gradients of the loss."""
+    d, v, n = m.into.shape[1], len(m.bias), len(w)
+    real, fake, (ra, rb, q, ow, on) = _differences(m, w, a, b, noise, noise_logs(m, len(noise)) if log_noise is None else log_noise)
+    g_real, g_fake = _sigmoid_of_negative(real), _sigmoid_of_negative(np.negative(fake, out=fake))
+    g_real *= m.bias.dtype.type(-1 / n)
+    gq = g_fake @ (on * m.bias.dtype.type(1 / n))
+    gq += g_real[:, None] * ow
     out = scatter_sum(w, g_real[:, None] * q, v)
-    bias = np.bincount(w, g_real, v).astype(np.float32)
-    np.add.at(out, noise, g_fake.T @ q)
-    np.add.at(bias, noise, g_fake.sum(axis=0))
-    into = scatter_sum(a, gq @ m.mix[:d].T, v) + scatter_sum(b, gq @ m.mix[d:].T, v)
-    return loss, {"into": into, "out": out, "bias": bias, "mix": np.concatenate([ra.T @ gq, rb.T @ gq])}
+    bias = np.bincount(w, g_real, v).astype(m.bias.dtype)
+    np.add.at(out, noise, g_fake.T @ (q * m.bias.dtype.type(1 / n)))
+    np.add.at(bias, noise, g_fake.sum(axis=0) / n)
+    into = scatter_sum(np.concatenate([a, b]), np.concatenate([gq @ m.mix[:d].T, gq @ m.mix[d:].T]), v)
+    return {"into": into, "out": out, "bias": bias, "mix": np.concatenate([ra.T @ gq, rb.T @ gq])}
 
 
 def train(m: Model, w: np.ndarray, a: np.ndarray, b: np.ndarray, rng: np.random.Generator, state: dict[str, np.ndarray], noise: int = NOISE, batch: int = BATCH, rate: float = RATE) -> None:
     """One pass of minibatch steps (Adagrad, whose sums are in state) over the tokens, in place."""
-    edges = np.cumsum(m.noise)
+    edges, log_noise = np.cumsum(m.noise), noise_logs(m, noise)
     order = rng.permutation(len(w))
     for at in range(0, len(w), batch):
         i = order[at : at + batch]
         drawn = np.minimum(np.searchsorted(edges, rng.random(noise) * edges[-1], "right"), len(edges) - 1)
-        _, grads = nce_gradients(m, w[i], a[i], b[i], drawn)
-        for name, g in grads.items():
+        for name, g in nce_gradients(m, w[i], a[i], b[i], drawn, log_noise).items():
             seen = state.setdefault(name, np.full_like(g, 1e-6))
             seen += g * g
-            getattr(m, name).__isub__(rate * g / np.sqrt(seen))
+            g /= np.sqrt(seen)
+            g *= g.dtype.type(rate)
+            getattr(m, name).__isub__(g)
 
 
 def _own(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
