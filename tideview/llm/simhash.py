@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from .common import U, drop_shared, flat_bytes, hash_runs, mix, slices, text_column, token_bounds, write_shared
 
 BOXES, BOX_BITS = 16, 8
-TAU = 14
+TAU = 15
 #: Words looked at together when a slice is fingerprinted.
 _BLOCK = 1 << 17
 #: Pairs that are expanded at once.
