@@ -10,7 +10,7 @@ from tideview.plans.correct import Sink, delta_corrected
 from tideview.plans.pacing import CascadeView, FixedPolicy, StaggeredPacer, UniformPacer
 from tideview.plans.spec import BoundView, ViewSpec
 from tideview.plans.sync import delta_subset_expansion, delta_telescoped, query_counts
-from tideview.plans.term import Term, Window, is_realizable, is_synchronous, whole
+from tideview.plans.term import Term, Window, is_realizable, is_synchronous, merge_terms, whole
 from tideview.sources.changelog import ChangeLog
 
 NAMES = ["r1", "r2", "r3", "r4"]
@@ -217,3 +217,17 @@ def test_refused_views(spark):
     for bad in (dict(select={"k": "a.k"}, where="a.__w > 0"), dict(select={"k": "a.nothing"}), dict(select={"__k": "a.k"}), dict(select={"k": "a.k + rand()"})):
         with pytest.raises(ValueError):
             BoundView(ViewSpec("bad", (("a", "r1"),), **bad), {"r1": log})
+
+
+def test_merging_terms():
+    t = lambda a, b, sign=1: Term((Window(a, b), Window(0, 9)), sign)
+    assert merge_terms([t(0, 3), t(5, 7), t(3, 5)]) == [t(0, 7)]
+    assert merge_terms([t(0, 3), t(0, 3, -1), t(4, 5)]) == [t(4, 5)]
+    assert merge_terms([t(0, 3), t(3, 5, -1)]) == [t(0, 3), t(3, 5, -1)]
+
+
+def test_netting_first_changes_nothing(spark):
+    h = [[("x", 1, 0), ("x", 1, 4), ("x", -1, 4)], [("x", 1, 2), ("x", -1, 5)]]
+    plain = view_of(spark, h)
+    netted = BoundView(plain.spec, {NAMES[i]: log for i, log in enumerate(plain.logs)}, net_relations=True, net_changes=True)
+    assert net(delta_subset_expansion(plain, 0, 9), 0, 9) == net(delta_subset_expansion(netted, 0, 9), 0, 9) == truth(h, 0, 9)

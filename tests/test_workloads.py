@@ -7,10 +7,14 @@ from tideview.workloads import run_workload
 SF = "/root/testdata/sf0.001"
 
 
-@pytest.mark.parametrize("name,rows", [("W3", [("x", -1, 3)]), ("W4", [("x", 1, 6)]), ("W10", []), ("W11", []), ("W13", [])])
-def test_results(spark, name, rows):
-    got = [tuple(r) for r in run_workload(name, spark, SF).collect()]
-    assert [(r[0], r[2], r[1]) if len(r) == 3 and isinstance(r[0], str) else r for r in got] == [(k, s, w) for k, w, s in rows] or got == rows
+@pytest.mark.parametrize("name,rows", [("W3", [("x", -1, 3)]), ("W4", [("x", 1, 6)])])
+def test_least_commits(spark, name, rows):
+    assert [(r["k"], r["cnt"], r["seq"]) for r in run_workload(name, spark, SF).collect()] == rows
+
+
+@pytest.mark.parametrize("name", ["W10", "W11", "W13"])
+def test_nothing_differs(spark, name):
+    assert run_workload(name, spark, SF).isEmpty()
 
 
 def test_one_delta_is_four_rectangles(spark):

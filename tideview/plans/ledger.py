@@ -62,3 +62,14 @@ def cancellation_ratio(raw: DataFrame, net: DataFrame) -> float:
     """Copies written to a view delta for each copy of its net effect (C7)."""
     size = lambda df: df.agg(F.sum(F.abs("__w"))).first()[0] or 0
     return size(raw) / max(1, size(net))
+
+
+def lag(closed: int, hwm: int, mat: int) -> dict[str, int]:
+    """How far the view delta, and the view, are behind the newest closed commit (C5)."""
+    return {"propagation": closed - hwm, "apply": closed - mat}
+
+
+def physical(df: DataFrame) -> dict[str, int]:
+    """Scans, exchanges, joins and broadcasts of a frame's plan before it runs (C12)."""
+    text = df._jdf.queryExecution().sparkPlan().toString() + df._jdf.queryExecution().executedPlan().toString()
+    return {n: text.count(n) for n in ("FileScan", "Exchange hashpartitioning", "BroadcastExchange", "SortMergeJoin", "BroadcastHashJoin", "NestedLoop")}

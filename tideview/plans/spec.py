@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..operators.algebra import SEQ, W
+from ..operators.algebra import SEQ, W, net_effect
 from ..sources.changelog import ChangeLog
 
 _RANDOM = re.compile(r"\b(rand|randn|uuid|shuffle|current_timestamp|current_date|now|monotonically_increasing_id|input_file_name|spark_partition_id)\s*\(|\bcurrent_(timestamp|date)\b", re.I)
@@ -66,10 +66,11 @@ class ViewSpec:
 class BoundView:
     """A view with the change logs of its positions."""
 
-    def __init__(self, spec: ViewSpec, catalog, net_relations: bool = False) -> None:  # noqa: ANN001
+    def __init__(self, spec: ViewSpec, catalog, net_relations: bool = False, net_changes: bool = False) -> None:  # noqa: ANN001
         """net_relations: net a relation before it is joined. Results mean the same either way; it pays where a log has many rows
-        that cancel and no checkpoint, and costs a shuffle of the relation in every query."""
-        self.spec, self.net_relations = spec, net_relations
+        that cancel and no checkpoint, and costs a shuffle of the relation in every query. net_changes: the same for windows,
+        by commit; it pays for keys that change often within a commit."""
+        self.spec, self.net_relations, self.net_changes = spec, net_relations, net_changes
         self.logs: list[ChangeLog] = [catalog[r] for _, r in spec.positions]
         spec.validate(self.logs)
 
@@ -81,6 +82,11 @@ class BoundView:
         """A position's relation at commit t, with a null commit."""
         return (self.logs[i].as_of if self.net_relations else self.logs[i].signed_at)(t, self.spec.columns_for(i))
 
+    def changes(self, i: int, lo: int, hi: int) -> DataFrame:
+        """A position's changes of the commits in (lo, hi]."""
+        df = self.logs[i].window(lo, hi, self.spec.columns_for(i))
+        return net_effect(df, keep_seq=True) if self.net_changes else df
+
     def join(self, operands: dict[int, DataFrame], first: int) -> DataFrame:
         """All operands joined, beginning with the position `first` and going along the join graph, so that two whole
         relations never meet before a change does."""

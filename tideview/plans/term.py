@@ -55,8 +55,7 @@ class Term:
         """The query with each relation as of its own commit of tau."""
         frames, spec = {}, view.spec
         for i, o in enumerate(self.operands):
-            log, columns = view.logs[i], spec.columns_for(i)
-            frames[i] = view.relation(i, tau[i]) if o is None else log.window(o.lo, o.hi, columns)
+            frames[i] = view.relation(i, tau[i]) if o is None else view.changes(i, o.lo, o.hi)
         deltas = self.delta_positions()
         first = min(deltas, key=lambda i: view.logs[i].rows_in(self.operands[i].lo, self.operands[i].hi)) if deltas else 0
         joined = view.join(frames, first)
@@ -104,3 +103,30 @@ def is_synchronous(term: Term, tau: VectorTime, b: int) -> bool:
     """Whether the query can only run at b, not later."""
     found = realizable_range(term, tau)
     return found is not None and found[1] is not None and found[1] <= b
+
+
+def merge_terms(terms: list[Term]) -> list[Term]:
+    """Fewer queries of the same meaning: terms without relations, of one sign, that differ in one position only and there by adjacent
+    windows, become one (queries are linear in each operand); two that differ by sign alone cancel."""
+    todo, out = list(terms), []
+    while todo:
+        t, changed = todo.pop(0), True
+        while changed and t is not None:
+            changed = False
+            for k, other in enumerate(todo):
+                if t.base_positions() or other.base_positions() or t.n != other.n:
+                    continue
+                differ = [i for i in range(t.n) if t.operands[i] != other.operands[i]]
+                if not differ and t.sign == -other.sign:
+                    del todo[k]
+                    t, changed = None, True
+                    break
+                if len(differ) == 1 and t.sign == other.sign:
+                    i, (a, b) = differ[0], sorted((t.operands[differ[0]], other.operands[differ[0]]), key=lambda w: w.lo)
+                    if a.hi == b.lo:
+                        t, changed = t.with_window(i, a.lo, b.hi), True
+                        del todo[k]
+                        break
+        if t is not None:
+            out.append(t)
+    return out
