@@ -165,6 +165,10 @@ def test_forward_starts_from_the_change(spark):
     q = whole(2).with_window(1, 400, 402)
     plan = q.to_df(v, 2200)._jdf.queryExecution().optimizedPlan().toString()
     assert plan.index("o_orderkey") < plan.rindex("c_custkey")
+    physical = q.to_df(v, 2200)._jdf.queryExecution().sparkPlan().toString()
+    assert "BroadcastHashJoin" in physical and "SortMergeJoin" not in physical
+    v.broadcast_rows = 0
+    assert "ResolvedHint" not in q.to_df(v, 2200)._jdf.queryExecution().optimizedPlan().toString()
     assert "c_balance" not in plan and full_refresh(v, 400).columns[0] == "c_custkey"
 
 

@@ -66,10 +66,12 @@ class ViewSpec:
 class BoundView:
     """A view with the change logs of its positions."""
 
-    def __init__(self, spec: ViewSpec, catalog, net_relations: bool = False, net_changes: bool = False) -> None:  # noqa: ANN001
+    def __init__(self, spec: ViewSpec, catalog, net_relations: bool = False, net_changes: bool = False, broadcast_rows: int = 100_000) -> None:  # noqa: ANN001
         """net_relations: net a relation before it is joined. Results mean the same either way; it pays where a log has many rows
         that cancel and no checkpoint, and costs a shuffle of the relation in every query. net_changes: the same for windows,
-        by commit; it pays for keys that change often within a commit."""
+        by commit; it pays for keys that change often within a commit. broadcast_rows: a window of at most so many changes, by the manifest, is
+        broadcast, so that the relation that it meets is not shuffled; larger ones are left to the planner."""
+        self.broadcast_rows = broadcast_rows
         self.spec, self.net_relations, self.net_changes = spec, net_relations, net_changes
         self.logs: list[ChangeLog] = [catalog[r] for _, r in spec.positions]
         spec.validate(self.logs)
@@ -85,7 +87,8 @@ class BoundView:
     def changes(self, i: int, lo: int, hi: int) -> DataFrame:
         """A position's changes of the commits in (lo, hi]."""
         df = self.logs[i].window(lo, hi, self.spec.columns_for(i))
-        return net_effect(df, keep_seq=True) if self.net_changes else df
+        df = net_effect(df, keep_seq=True) if self.net_changes else df
+        return F.broadcast(df) if self.logs[i].rows_in(lo, hi) <= self.broadcast_rows else df
 
     def join(self, operands: dict[int, DataFrame], first: int) -> DataFrame:
         """All operands joined, beginning with the position `first` and going along the join graph, so that two whole
