@@ -8,6 +8,7 @@ each the regex library matches the notice with at most e errors. It gives the sp
 
 from __future__ import annotations
 
+from bisect import bisect
 from collections.abc import Iterator
 
 import ahocorasick
@@ -96,11 +97,12 @@ class NoticeFinder:
                 for m in self.patterns[name].finditer(low, begin, end):
                     found.append((sum(m.fuzzy_counts), m.start() - m.end(), name, m.start(), m.end()))
         found.sort()
-        kept: list[tuple[str, int, int, int]] = []
+        kept: list[tuple[int, int, str, int]] = []  # by place, and so without overlaps
         for edits, _, name, begin, end in found:
-            if all(end <= b or begin >= e for _, b, e, _ in kept):
-                kept.append((name, begin, end, edits))
-        return sorted(kept, key=lambda k: k[1])
+            at = bisect(kept, (begin,))
+            if (at == len(kept) or end <= kept[at][0]) and (at == 0 or kept[at - 1][1] <= begin):
+                kept.insert(at, (begin, end, name, edits))
+        return [(name, begin, end, edits) for begin, end, name, edits in kept]
 
 
 def scan(docs: DataFrame, notices: dict[str, str] | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
