@@ -97,12 +97,13 @@ def dedup_lines(docs: DataFrame, batches: int = BATCHES, fanout: int = FANOUT, i
         runs.keep_new(table.where(F.col("batch") == b).where("hash IS NOT NULL").select("hash", "doc_id", "line_no"))
     blank = table.where("hash IS NULL").select("doc_id", "line_no")
     keep = runs.all().select("doc_id", "line_no").unionByName(blank).groupBy("doc_id").agg(F.array_sort(F.collect_set("line_no")).alias("keep"))
-    left = docs.select(F.struct("*").alias("row"), F.col(id_col).cast("long").alias("doc_id"))
-    split = F.split(F.col("row")[text_col].cast("string"), "\n")
-    kept = F.filter("keep", lambda i: i < F.size(split))
-    new = F.when(F.col("doc_id").isNull() | F.col("row")[text_col].isNull(), F.col("row")[text_col]).otherwise(F.coalesce(F.array_join(F.transform(kept, lambda i: F.get(split, i)), "\n"), F.lit("")))
+    # the lines travel instead of the text, so that they are split once and each kept line is one lookup
+    others = [c for c in docs.columns if c != text_col]
+    left = docs.select(F.struct(*others).alias("row") if others else F.struct(F.lit(0)).alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.split(F.col(text_col).cast("string"), "\n").alias("parts"))
+    kept = F.array_join(F.transform(F.filter("keep", lambda i: i < F.size("parts")), lambda i: F.get("parts", i)), "\n")
+    new = F.when(F.col("doc_id").isNull() | F.col("parts").isNull(), F.array_join("parts", "\n")).otherwise(F.coalesce(kept, F.lit("")))
     joined = left.join(keep.hint("shuffle_hash"), "doc_id", "left")
-    return joined.select(*[(new if c == text_col else F.col("row")[c]).alias(c) for c in docs.columns])
+    return joined.select(*[(new.cast(docs.schema[c].dataType) if c == text_col else F.col("row")[c]).alias(c) for c in docs.columns])
 
 
 def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
