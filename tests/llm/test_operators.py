@@ -201,6 +201,46 @@ def test_near_duplicates(spark, rows):
     assert simhash.keep_one_of_each(table(spark, [(1, "same text"), (1, "same text"), (2, "other words here")])).count() == 2
 
 
+def test_wide_thresholds_miss_no_pair(monkeypatch):
+    """Thresholds of 16 bits and more, by all pairs of a group and by masks."""
+    rng = np.random.default_rng(5)
+    base = rng.integers(0, 2, (50, 128)).astype(np.uint8)
+    every = [base]
+    for _ in range(7):
+        flips = np.zeros_like(base)
+        for r in range(len(base)):
+            flips[r, rng.choice(128, rng.integers(0, 25), replace=False)] = 1
+        every.append(base ^ flips)
+    fp = np.packbits(np.concatenate(every), axis=1).view(np.uint64)
+    d = np.bitwise_count(fp[:, None] ^ fp[None]).sum(2)
+    for tau, small in ((20, 1024), (20, 12), (17, 12)):
+        monkeypatch.setattr(simhash, "_SMALL", small)
+        boxes = simhash.layout(tau)
+        box = np.repeat(np.arange(len(boxes)), len(fp))
+        ids = np.tile(np.arange(len(fp)), len(boxes))
+        found = [(int(ids[x]), int(ids[y])) for a, b in simhash.near_pairs(box, ids, fp[ids], tau) for x, y in zip(a, b)]
+        a, b = np.nonzero(np.triu(d <= tau, 1))
+        assert sorted((min(p), max(p)) for p in found) == sorted(zip(a.tolist(), b.tolist()))
+
+
+def test_near_copies_of_texts_are_grouped(spark):
+    """Texts with some words replaced, so that the Jaccard similarity of their trigrams is 0.7 to 0.9."""
+    rng = random.Random(21)
+    rows, near = [], 0
+    for i in range(150):
+        text = words(rng, 260).split()
+        copy = list(text)
+        for at in rng.sample(range(5, 255), rng.randint(6, 14)):
+            copy[at] = words(rng, 1) + "x"
+        a, b = ({tuple(t[k : k + 3]) for k in range(len(t) - 2)} for t in (text, copy))
+        near += 0.7 <= len(a & b) / len(a | b) <= 0.9
+        rows += [(2 * i, " ".join(text)), (2 * i + 1, " ".join(copy))]
+    assert near >= 140
+    got = {(r["keeper"], r["doc_id"]) for r in simhash.near_duplicates(table(spark, rows)).where("doc_id <> keeper").collect()}
+    want = {(2 * i, 2 * i + 1) for i in range(150)}
+    assert got <= want and len(got) >= 0.95 * len(want)
+
+
 def test_components(spark):
     rng = random.Random(8)
     pairs = [(i, i + 1) for i in range(100, 160)] + [(rng.randrange(60), rng.randrange(60)) for _ in range(40)]

@@ -1,15 +1,17 @@
 """Near-duplicate documents by SimHash, searched exactly with pigeonring filtering.
 
-A fingerprint has 128 bits in a ring of 16 boxes of 8 bits. If two fingerprints differ in
-at most `tau` bits, then some box begins a chain in which, for every length l, the first l
-boxes differ in at most l*tau/16 bits in all (the strong form of the pigeonhole principle
-on a ring). With tau < 16 the first box of that chain is equal, the first two differ in at
-most one bit, and so on, so that candidates come from
+A fingerprint has 128 bits in a ring of m boxes, 16 of 8 bits or, for a larger `tau`, tau + 1 of
+nearly equal size (`layout`). If two fingerprints differ in at most `tau` bits, then some box begins a
+chain in which, for every length l, the first l boxes differ in at most l*tau/m bits in all (the strong
+form of the pigeonhole principle on a ring). As tau < m, the first box of that chain is equal, the first
+two differ in at most one bit, and so on, so that candidates come from
 
 1. a shuffle by (box number, box value): equal first boxes meet;
-2. within it, a lookup of the next two boxes under each of the few bit masks that the
-   budgets of the chain's first three boxes allow (a binary search in sorted keys);
-3. the budgets of all longer chains, and only then the full distance.
+2. within it, all pairs of a small group; in a larger one a lookup of the chain's next boxes under each
+   of the bit masks that their budgets allow (a table of where each value of these boxes begins);
+3. the full distance, and the budgets of all longer chains.
+
+The threshold is set by what near copies of texts need (README has the recall against Jaccard similarity), not by the boxes.
 
 No pair within `tau` is missed, and no bucket is capped. Fingerprints that are equal are one
 entry from the start, so that thousands of copies cost as much as one. Each reducer passes on
@@ -20,17 +22,22 @@ leaves O(k) edges; connected components of those edges are the groups.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import cache
 from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import U, drop_shared, flat_bytes, hash_runs, mix, slices, text_column, token_bounds, write_shared
 
-BOXES, BOX_BITS = 16, 8
-TAU = 15
+BOXES = 16
+TAU = 20
+#: A chain is looked up by boxes of at least so many bits, the first included.
+_KEY_BITS = 23
+#: In a group of at most so many entries all pairs are compared.
+_SMALL = 1024
 #: Words looked at together when a slice is fingerprinted.
 _BLOCK = 1 << 17
 #: Pairs that are expanded at once.
@@ -78,53 +85,106 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     return own.where("doc_id IS NOT NULL AND text IS NOT NULL").mapInArrow(run, "doc_id long, h1 long, h2 long")
 
 
-def chain_masks(tau: int) -> np.ndarray:
-    """The differences of a chain's second and third box (16 bits) that its budgets allow."""
-    budget = [tau * n // BOXES for n in (1, 2, 3)]
-    one = [[sum(1 << b for b in c) for c in combinations(range(BOX_BITS), n)] for n in range(budget[2] + 1)]
-    return np.array(sorted(a << BOX_BITS | b for i in range(budget[1] + 1) for j in range(budget[2] - i + 1) for a in one[i] for b in one[j]), U)
+def layout(tau: int) -> list[tuple[int, int]]:
+    """(first bit, bits) of each box: more boxes than tau, so that a chain begins with an equal box."""
+    m = max(BOXES, tau + 1)
+    edges = [128 * b // m for b in range(m + 1)]
+    return [(lo, hi - lo) for lo, hi in zip(edges, edges[1:])]
+
+
+def box_values(fp: np.ndarray, lo: int, bits: int) -> np.ndarray:
+    """The value of bits lo .. lo+bits-1 of each fingerprint; bit 0 is the lowest of the first word."""
+    word, at = divmod(lo, 64)
+    value = fp[:, word] >> U(at)
+    if at + bits > 64:
+        value = value | fp[:, word + 1] << U(64 - at)
+    return value & U((1 << bits) - 1)
+
+
+def chain(box: int, tau: int) -> list[int]:
+    """The boxes after `box` that are looked up with it."""
+    boxes = layout(tau)
+    out, bits = [], boxes[box][1]
+    while bits < _KEY_BITS:
+        out.append((box + len(out) + 1) % len(boxes))
+        bits += boxes[out[-1]][1]
+    return out
+
+
+@cache
+def chain_masks(tau: int, box: int = 0) -> np.ndarray:
+    """The differences of the boxes after a chain's first that its budgets allow, the first of them uppermost."""
+    boxes = layout(tau)
+    masks = [(0, 0)]
+    for length, b in enumerate(chain(box, tau), 2):
+        bits = boxes[b][1]
+        masks = [(old << bits | sum(1 << i for i in c), used + n) for old, used in masks for n in range(min(bits, tau * length // len(boxes) - used) + 1) for c in combinations(range(bits), n)]
+    return np.array(sorted(m for m, _ in masks), np.int64)
 
 
 def viable_start(diff: np.ndarray, tau: int) -> np.ndarray:
-    """The first box that begins a chain within budget at every length, of rows of 16 box distances; 16 where there is none."""
+    """The first box that begins a chain within budget at every length, of rows of box distances; their number where there is none."""
+    m = diff.shape[1]
     ring = np.concatenate([diff, diff[:, :-1]], axis=1)
-    limits = np.array([tau * n // BOXES for n in range(1, BOXES + 1)], np.int32)
-    best = np.full(len(diff), BOXES, np.int64)
-    for start in range(BOXES - 1, -1, -1):
-        ok = (np.cumsum(ring[:, start : start + BOXES], axis=1, dtype=np.int32) <= limits).all(axis=1)
+    limits = np.array([tau * n // m for n in range(1, m + 1)], np.int32)
+    best = np.full(len(diff), m, np.int64)
+    for start in range(m - 1, -1, -1):
+        ok = (np.cumsum(ring[:, start : start + m], axis=1, dtype=np.int32) <= limits).all(axis=1)
         best[ok] = start
     return best
 
 
+def group_candidates(key: np.ndarray, masks: np.ndarray, bits: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Index pairs of sorted keys of so many bits that differ by one of the masks; a small group's are all its pairs."""
+    rows = np.arange(len(key))
+    if len(key) <= _SMALL:
+        yield from expand_all(rows, rows + 1, len(key) - 1 - rows)
+        return
+    begin = np.zeros((1 << bits) + 1, np.int64)
+    np.cumsum(np.bincount(key, minlength=1 << bits), out=begin[1:])
+    for mask in masks:
+        want = key ^ mask
+        lo = np.maximum(begin[want], rows + 1)  # each pair once; a mask finds both directions
+        yield from expand_all(rows, lo, begin[want + 1] - lo)
+
+
 def near_pairs(box: np.ndarray, ids: np.ndarray, fp: np.ndarray, tau: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Index pairs of entries of equal (box number, box value) whose chain from that box is viable and
     which lie within tau; each pair is given for the first of its viable boxes only."""
-    octets = fp.view(np.uint8).reshape(len(fp), BOXES)
-    rows = np.arange(len(fp))
-    chain = [octets[rows, (box + n) % BOXES].astype(U) for n in range(3)]
-    key = box.astype(U) << U(24) | chain[0] << U(16) | chain[1] << U(8) | chain[2]
-    order = np.argsort(key, kind="stable")
-    key, fp, box, octets, ids = key[order], fp[order], box[order], octets[order], ids[order]
-    for mask in chain_masks(tau):
-        want = key ^ mask
-        lo = np.searchsorted(key, want, "left")
-        hi = np.searchsorted(key, want, "right")
-        lo = np.maximum(lo, np.arange(len(key)) + 1)  # each pair once; a mask finds both directions
-        n = np.maximum(hi - lo, 0)
-        busy = np.flatnonzero(n)
-        at = 0
-        ends = np.cumsum(n[busy])
-        while at < len(busy):
-            base = ends[at - 1] if at else 0
-            to = max(at + 1, int(np.searchsorted(ends, base + _PAIRS, "right")))
-            part = busy[at:to]
-            at = to
-            for a, b in expand(part, lo[part], n[part]):
-                near = np.bitwise_count(fp[a] ^ fp[b]).sum(axis=1, dtype=np.int32) <= tau
-                a, b = a[near], b[near]
-                if len(a):
-                    mine = viable_start(np.bitwise_count(octets[a] ^ octets[b]).astype(np.int32), tau) == box[a]
-                    yield order[a[mine]], order[b[mine]]
+    boxes = layout(tau)
+    value, rest, bits = (np.zeros(len(fp), np.int64) for _ in range(3))
+    for b in np.unique(box):
+        mine = np.flatnonzero(box == b)
+        value[mine] = box_values(fp[mine], *boxes[b])
+        for c in chain(b, tau):
+            rest[mine] = rest[mine] << boxes[c][1] | box_values(fp[mine], *boxes[c]).astype(np.int64)
+            bits[mine] += boxes[c][1]
+    order = np.lexsort((rest, value, box))
+    box, value, rest, bits, fp = box[order], value[order], rest[order], bits[order], fp[order]
+    edges = np.flatnonzero(np.concatenate(([True], (box[1:] != box[:-1]) | (value[1:] != value[:-1]), [True]))) if len(box) else []
+    masks = {b: chain_masks(tau, b) for b in np.unique(box).tolist()}
+    for lo, hi in zip(edges[:-1], edges[1:]):
+        for a, b in group_candidates(rest[lo:hi], masks[int(box[lo])], int(bits[lo])):
+            a, b = a + lo, b + lo
+            near = np.bitwise_count(fp[a] ^ fp[b]).sum(axis=1, dtype=np.int32) <= tau
+            a, b = a[near], b[near]
+            if len(a):
+                gap = fp[a] ^ fp[b]
+                mine = viable_start(np.stack([np.bitwise_count(box_values(gap, *x)) for x in boxes], 1).astype(np.int32), tau) == box[a]
+                yield order[a[mine]], order[b[mine]]
+
+
+def expand_all(left: np.ndarray, lo: np.ndarray, n: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """`expand` of any number of pairs, in parts of about _PAIRS."""
+    busy = np.flatnonzero(n > 0)
+    ends = np.cumsum(n[busy])
+    at = 0
+    while at < len(busy):
+        base = ends[at - 1] if at else 0
+        to = max(at + 1, int(np.searchsorted(ends, base + _PAIRS, "right")))
+        part = busy[at:to]
+        at = to
+        yield from expand(left[part], lo[part], n[part])
 
 
 def expand(left: np.ndarray, lo: np.ndarray, n: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -176,9 +236,15 @@ def group_edges(entries: DataFrame, tau: int = TAU) -> DataFrame:
         child = np.flatnonzero(parent != np.arange(len(nodes)))
         yield pa.RecordBatch.from_arrays([pa.array(nodes[child]), pa.array(nodes[parent[child]])], names=["src", "dst"])
 
-    # box b is byte b of (h1, h2) in memory, the lowest first
-    octet = [F.shiftrightunsigned("h1" if b < 8 else "h2", 8 * (b % 8)).bitwiseAND(F.lit(255)) for b in range(BOXES)]
-    boxed = entries.select("doc_id", "h1", "h2", F.posexplode(F.array(*octet)).alias("box", "value"))
+    def value(lo: int, bits: int) -> Column:
+        """box_values in Spark."""
+        word, at = divmod(lo, 64)
+        out = F.shiftrightunsigned(("h1", "h2")[word], at)
+        if at + bits > 64:
+            out = out.bitwiseOR(F.shiftleft("h2", 64 - at))
+        return out.bitwiseAND(F.lit((1 << bits) - 1))
+
+    boxed = entries.select("doc_id", "h1", "h2", F.posexplode(F.array(*[value(*b) for b in layout(tau)])).alias("box", "value"))
     return boxed.repartition("box", "value").select("doc_id", "h1", "h2", "box").mapInArrow(run, "src long, dst long")
 
 
