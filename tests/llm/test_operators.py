@@ -91,6 +91,39 @@ def test_pivots_find_what_brute_force_finds(spark):
     assert pivots.near_vectors(df.where("false")).count() == 0
 
 
+def vector_table(spark, path, vectors):
+    import pyarrow.parquet as pq
+
+    ids = np.concatenate([np.arange(len(v)) + 1_000_000 * k for k, v in enumerate(vectors)])
+    pq.write_table(pa.table({"vec_id": ids, "embedding": pa.array([r for v in vectors for r in v.astype(np.float32)], pa.list_(pa.float32()))}), path)
+    return spark.read.parquet(str(path))
+
+
+def test_pivots_find_pairs_in_a_hot_cluster(spark, tmp_path):
+    """Pairs at the threshold among vectors that are all within 0.8 of each other, 30 % of the table."""
+    rng = np.random.default_rng(7)
+    unit = lambda v: v / np.linalg.norm(v, axis=-1, keepdims=True)
+    centre = unit(rng.normal(size=64))
+    hot = rng.normal(size=(6000, 64))
+    hot = unit(hot - (hot @ centre)[:, None] * centre)
+    other = unit(rng.normal(size=(500, 64)))
+    first = hot[:500]
+    other = unit(other - (other @ centre)[:, None] * centre - np.einsum("ij,ij->i", other, first)[:, None] * first)
+    hot[500:1000] = 0.51 * first + np.sqrt(1 - 0.51**2) * other
+    x = np.concatenate([np.sqrt(0.8) * centre + np.sqrt(0.2) * hot, unit(rng.normal(size=(14000, 64)))])
+    got = {tuple(r) for r in pivots.near_vectors(vector_table(spark, tmp_path / "hot.parquet", [x])).collect()}
+    assert sum((i, i + 500) in got for i in range(500)) >= 450
+
+
+def test_pivots_keep_dimensions_apart(spark, tmp_path):
+    rng = np.random.default_rng(8)
+    a, b = rng.normal(size=(300, 16)), rng.normal(size=(40, 24))
+    a[200:], b[20:] = a[:100] + 0.01, b[:20] + 0.01
+    got = {tuple(r) for r in pivots.near_vectors(vector_table(spark, tmp_path / "two.parquet", [a, b])).collect()}
+    assert {(i, i + 200) for i in range(100)} | {(1_000_000 + i, 1_000_020 + i) for i in range(20)} <= got
+    assert all((x < 1_000_000) == (y < 1_000_000) for x, y in got)
+
+
 def test_cascade_decides_like_all_rules(spark, rows):
     bad = [(30, "#### $$$$ %%%% &&&&"), (31, "ALL CAPITALS ARE HERE AND MORE OF THEM"), (32, "the " * 60), (33, "a | b | c | d | e | f | g | h"), (34, "x\n" * 20)]
     df = table(spark, rows + bad)
