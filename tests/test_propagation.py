@@ -231,3 +231,20 @@ def test_netting_first_changes_nothing(spark):
     plain = view_of(spark, h)
     netted = BoundView(plain.spec, {NAMES[i]: log for i, log in enumerate(plain.logs)}, net_relations=True, net_changes=True)
     assert net(delta_subset_expansion(plain, 0, 9), 0, 9) == net(delta_subset_expansion(netted, 0, 9), 0, 9) == truth(h, 0, 9)
+
+
+def test_event_views_reach_the_end_of_the_log(spark):
+    """Commits of events are their numbers and go on beyond any fixed interval."""
+    import duckdb
+
+    from tideview import queries
+
+    sf = "/root/testdata/sf0.01"
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW events AS SELECT * FROM '{sf}/events.parquet'")
+    for name, where in (("corrected_v1_whole", "event_type = 'purchase'"), ("selfjoin_v6_whole", None)):
+        got = queries.QUERIES[name](spark, sf)
+        want = con.execute(f"SELECT {', '.join(got.columns)} FROM ({queries.SQL[name]})").fetchall()
+        assert sorted(map(tuple, got.collect())) == sorted(want) and max(r[got.columns.index("seq")] for r in want) > 5000
+        if where:
+            assert len(want) == con.execute(f"SELECT count(*) FROM events WHERE {where}").fetchone()[0]

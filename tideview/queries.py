@@ -141,6 +141,17 @@ def delta_query(name: str, spec: ViewSpec, a: int, b: int, timed: bool = True) -
     return keep
 
 
+def to_the_end(name: str, spec: ViewSpec) -> None:
+    """Register the compensated delta of a view from 0 to the newest commit of its logs, read when the query runs, while commits go on."""
+
+    def run(spark: SparkSession, sf: str) -> DataFrame:
+        view = bind(spark, sf, spec)
+        end = max(log.closed_seq() for log in view.logs)
+        return shown(corrected(view, 0, end, ScriptedClock(end, cycle([7]), end + 35)).where((F.col(SEQ) > 0) & (F.col(SEQ) <= end)))
+
+    register(name, f"SELECT * FROM ({history(spec)}) WHERE seq > 0")(run)
+
+
 def corrected(view: BoundView, a: int, b: int, clock: CommitClock | None = None) -> DataFrame:
     sink = Sink(view, clock or CommitClock(b))
     delta_corrected(sink, whole(view.n), (a,) * view.n, b)
@@ -182,6 +193,9 @@ delta_query("staggered_vector_v4", V.V4, 1000, 1030)(lambda v: staggered(v, 1000
 delta_query("staggered_boxes_v3", V.V3, 400, 430)(lambda v: staggered(v, 400, 430, [30, 30, 15], "boxes", 0))
 delta_query("snowflake_v5", V.V5, 0, 2200)(lambda v: corrected(v, 0, 2200))
 delta_query("selfjoin_v6", V.V6, 0, 5000)(lambda v: corrected(v, 0, 5000))
+# event commits are numbers of events: the two above stop at fixed ones, these take the whole table
+to_the_end("corrected_v1_whole", V.V1)
+to_the_end("selfjoin_v6_whole", V.V6)
 delta_query("labels_v7", V.V7, 0, 600)(lambda v: staggered(v, 0, 600, [200, 100], step=0))
 delta_query("theta_v10", V.V10, 0, 2200)(lambda v: corrected(v, 0, 2200))
 delta_query("turns_v12", V.V12, 0, 450)(lambda v: corrected(v, 0, 450))
