@@ -401,6 +401,30 @@ def test_scores_of_odd_rows(spark, rows):
     assert lbl.score(empty, lbl.fit(empty, rounds=1)).count() == 0
 
 
+def test_every_word_has_a_probability_of_its_own(spark, monkeypatch):
+    """The vocabulary follows the counts; rarer words are spelled."""
+    monkeypatch.setattr(lbl, "VOCABULARY", 2 + lbl.CLASSES + 10)
+    rng = random.Random(9)
+    docs = [(i, words(rng, 400)) for i in range(60)] + [(100, "kansar kansat nornal"), (101, "zq#9x8 qqzzy7 x0x0kk"), (102, "misntor")]
+    df = table(spark, docs)
+    m = lbl.fit(df, dim=6, rounds=1)
+    counts = {}
+    for _, t in docs:
+        for w in tokens(t):
+            counts[w] = counts.get(w, 0) + 1
+    assert len(m.hashes) == max(10, sum(n >= lbl.LEAST for n in counts.values())) and len(m.hashes) < len(counts)
+    got = {r["doc_id"]: r for r in lbl.score(df, m).collect()}
+    assert got[101]["unknown_share"] == 1 and got[101]["mean_log_prob"] < got[100]["mean_log_prob"] - 3
+    # words of one class share its probability, and spellings are a distribution
+    for c in np.unique(m.ids):
+        assert abs(np.exp(m.log_share[m.ids == c].astype(float)).sum() - 1) < 1e-4
+    letters = np.array([lbl.END, *range(33, 256)])
+    for before in (0, ord("k"), ord("a") << 8 | ord("n")):
+        assert abs(np.exp(m.spelling.log_prob(before << 8 | letters)).sum() - 1) < 1e-9
+    again = lbl.score(table(spark, [(1, "zq#9x8"), (2, "vovnor"), (3, "zzqqx")]), m).collect()
+    assert len({r["log_prob"] for r in again}) == 3
+
+
 def test_bpe_equals_a_plain_encoder(spark, rows):
     import tiktoken
 

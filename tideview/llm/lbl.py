@@ -7,15 +7,20 @@ gradients are dense matrix products) and the results are averaged by tokens. All
 word counts and in every round.
 
 Scoring is exact. Since exp(q . out[w]) falls into a factor of a and one of b, the normalisers of all contexts
-are one matrix product E2 E1^T, and a token's log-probability is three lookups in tables whose size is that of the
-vocabulary squared, whatever the corpus. What is sent to the driver is the vocabulary and the parameters.
+are one matrix product E2 E1^T, and a unit's log-probability is three lookups in tables of 2,048 x 2,048.
+
+A unit is a word, a class of words or UNKNOWN. The most frequent words are units of their own. All other words from
+LEAST occurrences on, so more of them the larger the corpus, are in classes by their last letters and their length; such
+a word has the class's probability times its share of the class. The rest is UNKNOWN and spelled: a byte trigram model,
+counted over just these words, gives the spelling's probability, so that every token has one of its own. What is sent
+to the driver is the vocabulary (hash, class and count), trigram counts and the parameters.
 """
 
 from __future__ import annotations
 
 import pickle
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
@@ -23,13 +28,63 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import documents, drop_shared, slices, text_column, token_hashes, write_shared
+from .common import U, documents, drop_shared, flat_bytes, hash_runs, mix, slices, text_column, token_bounds, write_shared
 
 VOCABULARY, DIM, NOISE, BATCH, ROUNDS, RATE = 2048, 24, 128, 4096, 2, 0.05
 UNKNOWN, START = 0, 1
+#: Occurrences from which a word is in the vocabulary, and the classes for those that are no unit of their own.
+LEAST, CLASSES = 20, 512
+#: Ends a spelling, as no byte up to 32 is in a token; 0 is before its first byte.
+END = 1
+_LETTERS, _PRIOR, _SPELL_BLOCKS = 224, 8.0, 64
 _BLOCK_ROWS = 256
 
 
+@dataclass
+class Spelling:
+    """Counts of byte trigrams (before last << 16 | last << 8 | this) of words, each with an END; probabilities back off to shorter ones."""
+
+    codes: np.ndarray
+    counts: np.ndarray
+
+    def __post_init__(self) -> None:
+        pair = np.bincount(self.codes & 0xFFFF, self.counts, 1 << 16).reshape(256, 256)
+        self.before = np.bincount(self.codes >> 8, self.counts, 1 << 16)
+        one = (pair.sum(axis=0) + 1) / (pair.sum() + _LETTERS)
+        self.two = ((pair + _PRIOR * one) / (pair.sum(axis=1, keepdims=True) + _PRIOR)).ravel()
+
+    def log_prob(self, codes: np.ndarray) -> np.ndarray:
+        n = np.zeros(len(codes))
+        if len(self.codes):
+            at = np.minimum(np.searchsorted(self.codes, codes), len(self.codes) - 1)
+            n = np.where(self.codes[at] == codes, self.counts[at], 0)
+        return np.log((n + _PRIOR * self.two[codes & 0xFFFF]) / (self.before[codes >> 8] + _PRIOR))
+
+
+def spelled(data: np.ndarray, first: np.ndarray, last: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Trigram codes of the byte runs [first, last), each with its END, and where each run's codes begin."""
+    n = last - first + 1
+    begin = np.cumsum(n) - n
+    if not len(n):
+        return np.zeros(0, np.int64), begin
+    place = np.arange(int(n.sum())) + np.repeat(first - begin, n)
+    this = data[np.minimum(place, len(data) - 1)].astype(np.int64)
+    this[begin + n - 1] = END
+    before = np.concatenate(([0], this[:-1]))
+    before[begin] = 0
+    earlier = np.concatenate(([0], before[:-1]))
+    earlier[begin] = 0
+    return earlier << 16 | before << 8 | this, begin
+
+
+def shapes(data: np.ndarray, first: np.ndarray, last: np.ndarray) -> np.ndarray:
+    """The class of each token: its last two bytes and its length in steps of three."""
+    if not len(first):
+        return np.zeros(0, np.int32)
+    end = data[last - 1].astype(U) | np.where(last - first > 1, data[last - 2], 0).astype(U) << U(8)
+    return (mix(end | (np.minimum(last - first, 18) // 3).astype(U) << U(16)) % U(CLASSES)).astype(np.int32)
+
+
 @dataclass
 class Model:
     hashes: np.ndarray
@@ -43,14 +98,32 @@ class Model:
     bias: np.ndarray
     mix: np.ndarray
     """C1 above C2."""
+    log_share: np.ndarray | None = None
+    """Of each known word within its unit; None where every known word is a unit."""
+    spelling: Spelling | None = None
+    """Of the other words; None: they are one word."""
 
-    def words(self, h: np.ndarray) -> np.ndarray:
-        """Word numbers of token hashes."""
+    def places(self, h: np.ndarray) -> np.ndarray:
+        """Where token hashes are among the known words; -1 for other words."""
         h = h.view(np.int64)
         if not len(self.hashes):
-            return np.zeros(len(h), np.int64)
-        at = np.minimum(np.searchsorted(self.hashes, h), len(self.hashes) - 1)
-        return np.where(self.hashes[at] == h, self.ids[at], UNKNOWN)
+            return np.full(len(h), -1)
+        # hashes are evenly spread, so their upper bits say about where each of them is
+        bits = max(1, len(self.hashes).bit_length())
+        if getattr(self, "_begin", None) is None:
+            self._begin = np.searchsorted(self.hashes >> (64 - bits), np.arange(-1 << (bits - 1), 1 << (bits - 1)))
+            self._padded = np.append(self.hashes, np.iinfo(np.int64).max)
+        at = self._begin[(h >> (64 - bits)) + (1 << (bits - 1))]
+        open_ = np.flatnonzero(self._padded[at] < h)
+        while len(open_):
+            at[open_] += 1
+            open_ = open_[self._padded[at[open_]] < h[open_]]
+        return np.where((self._padded[at] == h) & (at < len(self.hashes)), at, -1)
+
+    def words(self, h: np.ndarray) -> np.ndarray:
+        """Unit numbers of token hashes."""
+        at = self.places(h)
+        return np.where(at >= 0, self.ids[at], UNKNOWN) if len(self.ids) else np.zeros(len(h), np.int64)
 
     def arrays(self) -> np.ndarray:
         """All parameters as rows of DIM numbers."""
@@ -60,7 +133,7 @@ class Model:
 
     def with_arrays(self, rows: np.ndarray) -> Model:
         v, d = self.into.shape
-        return Model(self.hashes, self.ids, self.noise, rows[:v].copy(), rows[v : 2 * v].copy(), rows[2 * v + 2 * d :].ravel()[:v].copy(), rows[2 * v : 2 * v + 2 * d].copy())
+        return replace(self, into=rows[:v].copy(), out=rows[v : 2 * v].copy(), bias=rows[2 * v + 2 * d :].ravel()[:v].copy(), mix=rows[2 * v : 2 * v + 2 * d].copy())
 
     def tables(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """near[a, w] + far[b, w] - norm[b, a] is log P(w | a, b)."""
@@ -162,57 +235,87 @@ def _own(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def word_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """(hash, n) of every word of the corpus."""
+    """(hash, n, shape) of every word of the corpus."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             col = text_column(batch, "text")
             for lo, hi in slices(col):
-                h, n = np.unique(token_hashes(col, lo, hi)[0].view(np.int64), return_counts=True)
-                yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(n)], names=["hash", "n"])
+                data, offsets = flat_bytes(col, lo, hi)
+                first, last, _ = token_bounds(data, offsets)
+                h, at, n = np.unique(hash_runs(data, first, last).view(np.int64), return_index=True, return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(h), pa.array(n), pa.array(shapes(data, first[at], last[at]))], names=["hash", "n", "shape"])
+
+    return docs.select(F.col(text_col).cast("string").alias("text")).where("text IS NOT NULL").mapInArrow(run, "hash long, n long, shape int").groupBy("hash").agg(F.sum("n").alias("n"), F.min("shape").alias("shape"))
 
-    return docs.select(F.col(text_col).cast("string").alias("text")).where("text IS NOT NULL").mapInArrow(run, "hash long, n long").groupBy("hash").agg(F.sum("n").alias("n"))
 
+def new_model(docs: DataFrame, vocabulary: int | None = None, dim: int = DIM, text_col: str = "text", seed: int = 5) -> Model:
+    """The vocabulary and noise shares from all documents; small random vectors.
 
-def new_model(docs: DataFrame, vocabulary: int = VOCABULARY, dim: int = DIM, text_col: str = "text", seed: int = 5) -> Model:
-    """The vocabulary (the corpus's most frequent words) and noise shares from all documents; small random vectors."""
+    With a number for the vocabulary, the most frequent words are units and all others one unit without a spelling.
+    """
+    own = VOCABULARY - 2 - CLASSES if vocabulary is None else vocabulary - 2
     counts, path = write_shared(word_counts(docs, text_col))
-    top = counts.orderBy(F.desc("n"), "hash").limit(vocabulary - 2)
-    rows = top.collect()
+    top = counts.orderBy(F.desc("n"), "hash").limit(own).toArrow()
     every = counts.agg(F.sum("n")).first()[0] or 0
+    h, n = top["hash"].to_numpy(), top["n"].to_numpy().astype(np.float64)
+    ids, unit_n, log_share = np.arange(len(h)) + 2, n, None
+    if vocabulary is None:
+        rest = counts.where(F.col("n") >= LEAST).toArrow()
+        new = ~np.isin(rest["hash"].to_numpy(), h)
+        more, more_n, shape = (rest[c].to_numpy()[new] for c in ("hash", "n", "shape"))
+        in_class = np.bincount(shape, more_n, CLASSES)
+        log_share = np.concatenate([np.zeros(len(h)), np.log(more_n / in_class[shape])]).astype(np.float32)
+        ids, unit_n, h = np.concatenate([ids, len(h) + 2 + shape]), np.concatenate([n, in_class]), np.concatenate([h, more])
     drop_shared(docs.sparkSession, path)
-    h = np.array([r["hash"] for r in rows], np.int64)
-    n = np.array([r["n"] for r in rows], np.float64)
     order = np.argsort(h)
-    share = np.concatenate([[max(1.0, every - n.sum()), 0.0], n]) / max(1.0, every)
+    share = np.concatenate([[max(1.0, every - unit_n.sum()), 0.0], unit_n]) / max(1.0, every)
     rng = np.random.default_rng(seed)
     v = len(share)
     eye = np.eye(dim, dtype=np.float32)
     bias = np.log(np.maximum(share, 1e-9)).astype(np.float32)
-    return Model(h[order], order + 2, share / share.sum(), rng.normal(0, 0.1, (v, dim)).astype(np.float32), rng.normal(0, 0.1, (v, dim)).astype(np.float32), bias, np.concatenate([eye, 0.5 * eye]).astype(np.float32))
+    return Model(h[order], ids[order].astype(np.int32), share / share.sum(), rng.normal(0, 0.1, (v, dim)).astype(np.float32), rng.normal(0, 0.1, (v, dim)).astype(np.float32), bias, np.concatenate([eye, 0.5 * eye]).astype(np.float32), None if log_share is None else log_share[order])
 
 
 def training_round(docs: DataFrame, m: Model, text_col: str = "text", seed: int = 0, noise: int = NOISE, batch: int = BATCH, rate: float = RATE) -> Model:
-    """Every partition trains on all its tokens from the same start; the mean of the results, by tokens."""
+    """Every partition trains on all its tokens from the same start; the mean of the results, by tokens.
+
+    A model of the whole vocabulary that has no spelling yet gets one from the same pass.
+    """
+    spell = m.log_share is not None and m.spelling is None
     shared = docs.sparkSession.sparkContext.broadcast(pickle.dumps(m))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         mine: Model = pickle.loads(shared.value)
         part = TaskContext.get().partitionId()
         rng, state, tokens = np.random.default_rng([seed, part]), {}, 0
+        codes, seen = np.zeros(0, np.int64), np.zeros(0, np.int64)
         for b in batches:
             col = text_column(b, "text")
             for lo, hi in slices(col):
-                h, rows = token_hashes(col, lo, hi)
-                w = mine.words(h)
+                data, offsets = flat_bytes(col, lo, hi)
+                first, last, rows = token_bounds(data, offsets)
+                w = mine.words(hash_runs(data, first, last))
+                if spell:
+                    other = w == UNKNOWN
+                    c, n = np.unique(spelled(data, first[other], last[other])[0], return_counts=True)
+                    codes, at = np.unique(np.concatenate([codes, c]), return_inverse=True)
+                    seen = np.bincount(at, np.concatenate([seen, n]), len(codes)).astype(np.int64)
                 train(mine, w, *contexts(w, rows), rng, state, noise, batch, rate)
                 tokens += len(w)
+        for block in np.unique(codes % _SPELL_BLOCKS).tolist():
+            here = codes % _SPELL_BLOCKS == block
+            yield pa.RecordBatch.from_arrays([pa.array([-1 - block], pa.int32()), pa.array([0], pa.int64()), pa.array([np.stack([codes[here], seen[here]], 1).tobytes()], pa.binary())], names=["block", "tokens", "rows"])
         if tokens:
             rows = mine.arrays()
             cut = [rows[at : at + _BLOCK_ROWS].astype(np.float32).tobytes() for at in range(0, len(rows), _BLOCK_ROWS)]
             yield pa.RecordBatch.from_arrays([pa.array(range(len(cut)), pa.int32()), pa.array([tokens] * len(cut), pa.int64()), pa.array(cut, pa.binary())], names=["block", "tokens", "rows"])
 
     def mean(t: pa.Table) -> pa.Table:
+        if t["block"][0].as_py() < 0:
+            pairs = np.frombuffer(b"".join(t["rows"].to_pylist()), np.int64).reshape(-1, 2)
+            c, at = np.unique(pairs[:, 0], return_inverse=True)
+            return pa.table({"block": t["block"].slice(0, 1), "rows": pa.array([np.stack([c, np.bincount(at, pairs[:, 1], len(c)).astype(np.int64)], 1).tobytes()], pa.binary())})
         total, weight = 0.0, 0
         for n, rows in zip(t["tokens"].to_pylist(), t["rows"].to_pylist()):
             total = total + n * np.frombuffer(rows, np.float32).astype(np.float64)
@@ -221,12 +324,17 @@ def training_round(docs: DataFrame, m: Model, text_col: str = "text", seed: int
 
     done = docs.select(F.col(text_col).cast("string").alias("text")).where("text IS NOT NULL").mapInArrow(run, "block int, tokens long, rows binary").groupBy("block").applyInArrow(mean, "block int, rows binary").collect()
     shared.unpersist()
+    if spell:
+        pairs = np.frombuffer(b"".join(r["rows"] for r in done if r["block"] < 0), np.int64).reshape(-1, 2)
+        pairs = pairs[np.argsort(pairs[:, 0])]
+        m = replace(m, spelling=Spelling(pairs[:, 0].copy(), pairs[:, 1].copy()))
+    done = [r for r in done if r["block"] >= 0]
     if not done:
         return m
     return m.with_arrays(np.frombuffer(b"".join(r["rows"] for r in sorted(done, key=lambda r: r["block"])), np.float32).reshape(-1, m.into.shape[1]))
 
 
-def fit(docs: DataFrame, vocabulary: int = VOCABULARY, dim: int = DIM, rounds: int = ROUNDS, text_col: str = "text") -> Model:
+def fit(docs: DataFrame, vocabulary: int | None = None, dim: int = DIM, rounds: int = ROUNDS, text_col: str = "text") -> Model:
     m = new_model(docs, vocabulary, dim, text_col)
     for r in range(rounds):
         m = training_round(docs, m, text_col, seed=r, rate=RATE / (r + 1))
@@ -238,7 +346,7 @@ def score(docs: DataFrame, m: Model, id_col: str = "doc_id", text_col: str = "te
 
     A null text gives nulls but for doc_id; a text without tokens has n_tokens 0, log_prob 0 and null means.
     Repeated rows, null ids and texts of any length are scored like others; an empty table gives an empty
-    result; other columns are not looked at.
+    result; other columns are not looked at. unknown_share is the share of tokens that are spelled.
     """
     shared = docs.sparkSession.sparkContext.broadcast(pickle.dumps(m))
     schema = "doc_id long, n_tokens long, log_prob double, mean_log_prob double, unknown_share double"
@@ -251,10 +359,19 @@ def score(docs: DataFrame, m: Model, id_col: str = "doc_id", text_col: str = "te
             near, far, norm = tables
             col, ids = text_column(batch, "text"), batch.column("doc_id")
             for lo, hi in slices(col):
-                h, rows = token_hashes(col, lo, hi)
-                w = mine.words(h)
+                data, offsets = flat_bytes(col, lo, hi)
+                first, last, rows = token_bounds(data, offsets)
+                at = mine.places(hash_runs(data, first, last))
+                w = np.where(at >= 0, mine.ids[at], UNKNOWN) if len(mine.ids) else np.full(len(at), UNKNOWN)
                 a, b = contexts(w, rows)
-                sums = np.concatenate(([0.0], np.cumsum((near[a, w] + far[b, w] - norm[b, a]).astype(np.float64))))
+                each = (near[a, w] + far[b, w] - norm[b, a]).astype(np.float64)
+                other = np.flatnonzero(at < 0)
+                if mine.log_share is not None and len(mine.log_share):
+                    each += np.where(at >= 0, mine.log_share[at], 0)
+                if mine.spelling is not None and len(other):
+                    codes, begin = spelled(data, first[other], last[other])
+                    each[other] += np.add.reduceat(mine.spelling.log_prob(codes), begin)
+                sums = np.concatenate(([0.0], np.cumsum(each)))
                 unknown = np.concatenate(([0], np.cumsum(w == UNKNOWN)))
                 n = np.diff(rows)
                 log_prob = sums[rows[1:]] - sums[rows[:-1]]
