@@ -77,7 +77,7 @@ def test_delete_meets_delete(spark):
     v = view_of(spark, h, net_relations=True)
     sink = Sink(v, CommitClock(9))
     delta_corrected(sink, whole(2), (0, 0), 8, skip_empty=False)
-    raw = [f.collect() for f in sink.frames]
+    raw = [f.collect() for f in sink.frames()]
     assert sorted(len(r) for r in raw) == [0, 0, 0, 1]
     assert [(r[W], r[SEQ]) for f in raw for r in f] == [(-1, 3)]
     assert net(sink.rows(), 0, 8) == {("x", 3): -1}
@@ -87,7 +87,7 @@ def test_insert_meets_insert(spark):
     v = view_of(spark, [[("x", 1, 3)], [("x", 1, 6)]])
     sink = Sink(v, CommitClock(9))
     delta_corrected(sink, whole(2), (0, 0), 8)
-    assert sorted((r[W], r[SEQ]) for f in sink.frames for r in f.collect()) == [(-1, 3), (1, 3), (1, 6)]
+    assert sorted((r[W], r[SEQ]) for f in sink.frames() for r in f.collect()) == [(-1, 3), (1, 3), (1, 6)]
     assert net(sink.rows(), 0, 8) == {("x", 6): 1}
 
 
@@ -111,6 +111,8 @@ def test_all_methods_agree_with_the_history_join(spark, n, seed):
     sink = Sink(v, ScriptedClock(14, (rng.randrange(3) for _ in range(200)), 20))
     delta_corrected(sink, whole(n), (3,) * n, 14)
     assert net(sink.rows(), 3, 14) == want
+    # one pass for all queries gives the rows of the queries one by one
+    assert bag_equal(sink.rows(), sink.rows(together=False), keep_seq=True) and net(sink.rows(together=False), 3, 14) == want
     uniform = UniformPacer(Sink(v, ScriptedClock(12, (rng.randrange(3) for _ in range(200)), 20)), 0, FixedPolicy(6))
     uniform.run_until(12)
     assert uniform.hwm >= 12 and net(uniform.sink.rows(), 0, uniform.hwm) == truth(h, 0, uniform.hwm)
@@ -242,7 +244,7 @@ def test_event_views_reach_the_end_of_the_log(spark):
     sf = "/root/testdata/sf0.01"
     con = duckdb.connect()
     con.execute(f"CREATE VIEW events AS SELECT * FROM '{sf}/events.parquet'")
-    for name, where in (("corrected_v1_whole", "event_type = 'purchase'"), ("selfjoin_v6_whole", None)):
+    for name, where in (("corrected_v1", "event_type = 'purchase'"), ("selfjoin_v6", None)):
         got = queries.QUERIES[name](spark, sf)
         want = con.execute(f"SELECT {', '.join(got.columns)} FROM ({queries.SQL[name]})").fetchall()
         assert sorted(map(tuple, got.collect())) == sorted(want) and max(r[got.columns.index("seq")] for r in want) > 5000

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .algebra import SEQ, W, negate, net_effect, plus
@@ -19,11 +19,15 @@ def capture_inline(changes: DataFrame, stamp: str) -> DataFrame:
     return changes.withColumn(SEQ, F.col(stamp).cast("long")).drop("txid", stamp)
 
 
-def capture_with_commit_hook(transactions: DataFrame, first: int = 1) -> DataFrame:
-    """commits for all transactions, also those that touch no view: numbered as they commit."""
-    numbered = transactions.select("txid", F.struct("commit_ts", "txid").alias("at"))
-    ordered = numbered.orderBy("at").select("txid", F.col("at.commit_ts").alias("commit_ts")).rdd.zipWithIndex().map(lambda x: (*x[0], x[1] + first))
-    return transactions.sparkSession.createDataFrame(ordered, "txid long, commit_ts timestamp, seq long")
+def capture_with_commit_hook(transactions: DataFrame, first: int = 1, slot_seconds: int = 3600) -> DataFrame:
+    """commits for all transactions, also those that touch no view: numbered as they commit, by (commit_ts, txid). Numbers are counted within slots of
+    time, in parallel, and begin where the slots before end; only the slots (a row for each hour) are counted in one place. A
+    transaction without a commit_ts has not committed."""
+    done = transactions.where("commit_ts IS NOT NULL").select("txid", "commit_ts", F.floor(F.unix_timestamp("commit_ts") / slot_seconds).alias("slot"))
+    sizes = done.groupBy("slot").agg(F.count("*").alias("n"))
+    before = sizes.select("slot", (F.sum("n").over(Window.orderBy("slot")) - F.col("n")).alias("before"))
+    place = F.row_number().over(Window.partitionBy("slot").orderBy("commit_ts", "txid"))
+    return done.join(before, "slot").select("txid", "commit_ts", (F.col("before") + place + F.lit(first - 1)).cast("long").alias("seq"))
 
 
 def relevant_commits(changes: DataFrame, commits: DataFrame) -> DataFrame:

@@ -2,28 +2,36 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..sources.changelog import hadoop_path, write_text
+from ..sources.control import ControlStore
+from ..sources.files import bytes_under, delete_path
 from .algebra import SEQ, W, payload
 
 
 def append_bucketed(df: DataFrame, path: str, width: int = 64) -> None:
     """Append changes to files by commit bucket."""
-    df.withColumn("__bucket", F.floor(F.col(SEQ) / width)).write.mode("append").partitionBy("__bucket").parquet(path)
+    df.withColumn("__bucket", F.floor((F.col(SEQ) - 1) / width)).write.mode("append").partitionBy("__bucket").parquet(path)
 
 
-def swap_version(df: DataFrame, path: str, version: int) -> None:
-    """Write a new version and then point to it: readers see the old or the new one."""
-    df.write.mode("overwrite").parquet(f"{path}/version={version}")
-    write_text(df.sparkSession, f"{path}/current", str(version))
+def swap_version(df: DataFrame, path: str) -> int:
+    """Write a new version and then point to it: readers see the old or the new one, and of two writers one fails. The version that was replaced
+    stays for readers that have begun; older ones go."""
+    control = ControlStore(df.sparkSession, f"{path}/control")
+    document, version = control.load("current")
+    folder = f"version={version + 1}-{uuid.uuid4().hex[:8]}"
+    df.write.parquet(f"{path}/{folder}")
+    control.put("current", {"folder": folder, "before": document.get("folder")}, version)
+    if document.get("before"):
+        delete_path(df.sparkSession, f"{path}/{document['before']}")
+    return version + 1
 
 
 def read_current(spark: SparkSession, path: str) -> DataFrame:
-    from ..sources.changelog import read_text
-
-    return spark.read.parquet(f"{path}/version={read_text(spark, f'{path}/current')}")
+    return spark.read.parquet(f"{path}/{ControlStore(spark, f'{path}/control').get('current')['folder']}")
 
 
 def equi_join(left: DataFrame, right: DataFrame, on: list[str], hint: str | None = None) -> DataFrame:
@@ -32,8 +40,7 @@ def equi_join(left: DataFrame, right: DataFrame, on: list[str], hint: str | None
 
 def broadcast_if_small(df: DataFrame, path: str, most_bytes: int = 64 << 20) -> DataFrame:
     """Broadcast hint if the table's files are small; else leave it to the planner."""
-    p, fs = hadoop_path(df.sparkSession, path)
-    return F.broadcast(df) if fs.getContentSummary(p).getLength() <= most_bytes else df
+    return F.broadcast(df) if 0 < bytes_under(df.sparkSession, path) <= most_bytes else df
 
 
 def theta_join(left: DataFrame, right: DataFrame, condition: Column) -> DataFrame:

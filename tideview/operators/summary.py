@@ -43,7 +43,7 @@ class AggView:
     def _grouped(self, df: DataFrame):  # noqa: ANN202
         return {"plain": df.groupBy, "rollup": df.rollup, "cube": df.cube}[self.grouping](*self.keys)
 
-    def _keys(self) -> list[str]:
+    def group_keys(self) -> list[str]:
         return [*self.keys, *(["grouping_id"] if self.grouping != "plain" else [])]
 
     def summary_delta(self, delta: DataFrame) -> DataFrame:
@@ -55,7 +55,7 @@ class AggView:
     def merge(self, groups: DataFrame, change: DataFrame) -> DataFrame:
         """Groups after a change; a group without rows vanishes."""
         both = groups.unionByName(change)
-        return both.groupBy(*self._keys()).agg(F.sum("n").alias("n"), *[F.sum(s).alias(s) for s in self.sums]).where("n <> 0")
+        return both.groupBy(*self.group_keys()).agg(F.sum("n").alias("n"), *[F.sum(s).alias(s) for s in self.sums]).where("n <> 0")
 
     def averages(self, groups: DataFrame) -> DataFrame:
         return groups.select("*", *[(F.col(s) / F.col("n")).alias(f"avg_{s}") for s in self.sums])

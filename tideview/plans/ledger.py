@@ -52,6 +52,16 @@ class Ledger:
         """Queries, their sizes and delay by view, method and kind (C1, C2, C11)."""
         return self.to_df(spark).groupBy("view", "method", "kind").agg(F.count("*").alias("n_queries"), F.avg("rows_in").alias("mean_rows_in"), F.max("rows_in").alias("max_rows_in"), F.sum("rows_out").alias("rows_out"), F.avg(F.col("t_exec") - F.col("t_new")).alias("delay"), F.max(F.array_max("widths")).alias("interval_width"), F.sum("wall_ms").alias("wall_ms"))
 
+    def measures(self, spark: SparkSession) -> DataFrame:
+        """By view and method, of queries that were run: how many, the largest, rows and copies written, the corrections' shares of
+        queries and of rows, the widest interval, the mean delay in commits, time (C1-C3, C8, C11)."""
+        fix = F.col("kind") == "correction"
+        rows = F.greatest(F.sum("rows_out"), F.lit(1))
+        return self.to_df(spark).groupBy("view", "method").agg(
+            F.count("*").alias("n_queries"), F.max("rows_in").alias("max_rows_in"), F.sum("rows_out").alias("rows_out"), F.sum("weight").alias("copies"), F.avg(fix.cast("int")).alias("correction_share"),
+            (F.coalesce(F.sum(F.when(fix, F.col("rows_out"))), F.lit(0)) / rows).alias("correction_row_share"), F.max(F.array_max("widths")).alias("widest"), F.avg(F.col("t_exec") - F.col("t_new")).alias("delay"), F.sum("wall_ms").alias("wall_ms"),
+        )
+
     def summary(self, spark: SparkSession) -> DataFrame:
         """By view and method: queries, largest query, and the corrections' share of queries and rows (C1, C2, C8)."""
         fix = F.col("kind") == "correction"
@@ -71,5 +81,10 @@ def lag(closed: int, hwm: int, mat: int) -> dict[str, int]:
 
 def physical(df: DataFrame) -> dict[str, int]:
     """Scans, exchanges, joins and broadcasts of a frame's plan before it runs (C12)."""
-    text = df._jdf.queryExecution().sparkPlan().toString() + df._jdf.queryExecution().executedPlan().toString()
+    text = df._jdf.queryExecution().executedPlan().toString()
     return {n: text.count(n) for n in ("FileScan", "Exchange hashpartitioning", "BroadcastExchange", "SortMergeJoin", "BroadcastHashJoin", "NestedLoop")}
+
+
+def tunables(pacer) -> int:  # noqa: ANN001
+    """Interval lengths that can be chosen (C4): one of a uniform loop, one for each relation of a staggered one."""
+    return len(getattr(pacer, "policies", [None]))

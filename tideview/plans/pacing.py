@@ -45,34 +45,58 @@ class RowBudgetPolicy:
         return min(lo, closed)
 
 
+class TimePolicy:
+    """Intervals of real time: up to the last commit within `seconds` after the interval's first commit."""
+
+    def __init__(self, commits, seconds: float):  # noqa: ANN001
+        self.commits, self.seconds = commits, seconds
+
+    def next(self, log, t: int, closed: int, ledger=None) -> int:  # noqa: ANN001
+        return self.commits.seq_within(t, self.seconds, closed)
+
+
 class RatePolicy:
-    """Widens or narrows the interval so that a query takes about target_ms, by how long the last ones took."""
+    """Widens or narrows the interval so that a query takes about target_ms, by how long the last one took. A query is reacted to once."""
 
     def __init__(self, target_ms: float, width: int = 16):
-        self.target_ms, self.width = target_ms, width
+        self.target_ms, self.width, self._seen = target_ms, width, 0
 
     def next(self, log, t: int, closed: int, ledger=None) -> int:  # noqa: ANN001
-        if ledger and ledger.rows and ledger.rows[-1].wall_ms > 0:
+        if ledger and len(ledger.rows) > self._seen and ledger.rows[-1].wall_ms > 0:
+            self._seen = len(ledger.rows)
             self.width = max(1, min(4 * self.width, math.floor(self.width * self.target_ms / ledger.rows[-1].wall_ms)))
         return min(closed, t + self.width)
 
 
+def suspended(sink: Sink) -> bool:
+    """Whether somebody has asked propagation to pause; asked before each step."""
+    control = getattr(sink, "control", None)
+    return bool(control) and control.paused(sink.name, "propagate")
+
+
 class UniformPacer:
-    """One interval for all relations: after every full step the delta is complete up to its end."""
+    """One interval for all relations: after every full step the delta is complete up to its end. A pacer over a stored delta goes on
+    where an earlier process stopped."""
 
     def __init__(self, sink: Sink, t0: int, policy):  # noqa: ANN001
-        self.sink, self.policy, self.hwm = sink, policy, t0
+        self.sink, self.policy = sink, policy
+        self.hwm: int = (sink.resume() or {"hwm": t0})["hwm"]
         self.trace: list[int] = []
 
     def step(self) -> bool:
-        closed = self.sink.clock.closed()
+        if suspended(self.sink):
+            return False
+        self.sink.begin_step()
+        closed = self.sink.journal("closed", self.sink.clock.closed)
         if self.hwm >= closed:
+            self.sink.end_step({"hwm": self.hwm})
             return False
-        self.sink.ledger.step += 1
-        to = self.policy.next(self.sink.view.logs[0], self.hwm, closed, self.sink.ledger)
+        # the busiest relation bounds the interval
+        to = self.sink.journal("to", lambda: min(self.policy.next(log, self.hwm, closed, self.sink.ledger) for log in self.sink.view.logs))
         delta_corrected(self.sink, whole(self.sink.view.n), (self.hwm,) * self.sink.view.n, to)
         self.hwm = to
         self.trace.append(to)
+        self.sink.end_step({"hwm": self.hwm})
         return True
 
     def run_until(self, t: int) -> None:
@@ -113,8 +137,15 @@ class StaggeredPacer:
         self.sink, self.policies, self.ownership = sink, policies, ownership
         self.progress, self.open = [t0] * n, []
         self.complete = [t0] * n
+        if state := sink.resume():
+            if state["ownership"] != ownership:
+                raise ValueError(f"the stored delta was propagated by {state['ownership']}, not {ownership}")
+            self.progress, self.complete, self.open = state["progress"], state["complete"], [Forward(*f) for f in state["open"]]
         self.trace: list[tuple] = []
 
+    def _state(self) -> dict:
+        return {"hwm": self.hwm, "ownership": self.ownership, "progress": self.progress, "complete": self.complete, "open": [[f.position, f.lo, f.hi, f.ran] for f in self.open]}
+
     @property
     def n(self) -> int:
         return len(self.progress)
@@ -138,16 +169,19 @@ class StaggeredPacer:
         return min((f.lo for f in self.open if f.position == j and f.ran >= t), default=self.progress[j])
 
     def step(self) -> bool:
+        if suspended(self.sink):
+            return False
         i = min(range(self.n), key=lambda k: (self.progress[k], k))
-        a, closed = self.progress[i], self.sink.clock.closed()
+        self.sink.begin_step()
+        a, closed = self.progress[i], self.sink.journal("closed", self.sink.clock.closed)
         if a >= closed:
+            self.sink.end_step(self._state())
             return False
-        self.sink.ledger.step += 1
         self.retire_forwards(a)
-        b = self.policies[i].next(self.sink.view.logs[i], a, closed, self.sink.ledger)
+        b = self.sink.journal("to", lambda: self.policies[i].next(self.sink.view.logs[i], a, closed, self.sink.ledger))
         forward = whole(self.n).with_window(i, a, b)
         empty = forward.is_empty(self.sink.view)
-        ran = self.sink.clock.closed() if empty else self.sink.run(forward, b)
+        ran = self.sink.journal("ran", self.sink.clock.closed) if empty else self.sink.run(forward, b)
         if not empty:
             getattr(self, f"_correct_{self.ownership}")(i, a, b, ran, forward)
         if self.ownership != "vector" and i < self.n - 1:
@@ -155,6 +189,7 @@ class StaggeredPacer:
         self.progress[i] = b
         self.retire_forwards(min(self.progress))
         self.trace.append((i, a, b, ran, self.hwm))
+        self.sink.end_step(self._state())
         return True
 
     def run_until(self, t: int) -> None:

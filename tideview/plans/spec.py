@@ -6,7 +6,7 @@ import re
 from dataclasses import dataclass
 from functools import cached_property
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -66,15 +66,29 @@ class ViewSpec:
 class BoundView:
     """A view with the change logs of its positions."""
 
-    def __init__(self, spec: ViewSpec, catalog, net_relations: bool = False, net_changes: bool = False, broadcast_rows: int = 100_000) -> None:  # noqa: ANN001
+    def __init__(self, spec: ViewSpec, catalog, net_relations: bool = False, net_changes: bool = False, broadcast_bytes: int = 32 << 20) -> None:  # noqa: ANN001
         """net_relations: net a relation before it is joined. Results mean the same either way; it pays where a log has many rows
         that cancel and no checkpoint, and costs a shuffle of the relation in every query. net_changes: the same for windows,
-        by commit; it pays for keys that change often within a commit. broadcast_rows: a window of at most so many changes, by the manifest, is
-        broadcast, so that the relation that it meets is not shuffled; larger ones are left to the planner."""
-        self.broadcast_rows = broadcast_rows
+        by commit; it pays for keys that change often within a commit. broadcast_bytes: a window of at most so many bytes, by the manifest's rows and
+        the planner's statistics of the columns that the view looks at, is broadcast, so that the relation that it meets is not
+        shuffled; larger ones are left to the planner."""
+        self.broadcast_bytes = broadcast_bytes
         self.spec, self.net_relations, self.net_changes = spec, net_relations, net_changes
         self.logs: list[ChangeLog] = [catalog[r] for _, r in spec.positions]
         spec.validate(self.logs)
+        self._row_bytes: dict[int, float] = {}
+
+    @property
+    def spark(self) -> SparkSession:
+        return self.logs[0].df.sparkSession
+
+    def row_bytes(self, i: int) -> float:
+        """Bytes of a row of a position's changes in memory, estimated high: four times what the planner says of its files."""
+        if i not in self._row_bytes:
+            frame = self.logs[i].df.select(*self.spec.columns_for(i), W, SEQ)
+            size = int(frame._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+            self._row_bytes[i] = 4 * size / max(1, sum(n for n, _, _ in self.logs[i].extents().values()))
+        return self._row_bytes[i]
 
     @property
     def n(self) -> int:
@@ -88,7 +102,12 @@ class BoundView:
         """A position's changes of the commits in (lo, hi]."""
         df = self.logs[i].window(lo, hi, self.spec.columns_for(i))
         df = net_effect(df, keep_seq=True) if self.net_changes else df
-        return F.broadcast(df) if self.logs[i].rows_in(lo, hi) <= self.broadcast_rows else df
+        return F.broadcast(df) if self.logs[i].rows_in(lo, hi) * self.row_bytes(i) <= self.broadcast_bytes else df
+
+    def history(self, i: int, t: int, since: int) -> DataFrame:
+        """A position's signed rows up to t with their commits; those before `since` may be netted."""
+        df = self.logs[i].history(t, self.spec.columns_for(i), since)
+        return net_effect(df, keep_seq=True) if self.net_relations else df
 
     def join(self, operands: dict[int, DataFrame], first: int) -> DataFrame:
         """All operands joined, beginning with the position `first` and going along the join graph, so that two whole

@@ -10,15 +10,20 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .operators import baselines, capture, ops
+from .operators.viewdelta import AggApplier, UnionDelta, ViewApplier, ViewDelta
 from .operators.algebra import SEQ, W, bag_except, bag_intersect, bag_union, concat, expand_copies, mismatches, minus, negate, net_effect, plus, split
 from .operators.summary import AggView, UnionView, minmax_merge
 from .plans import views as V
-from .plans.clock import CommitClock, ScriptedClock
+from .plans.clock import CommitClock, CommitLog, ScriptedClock
 from .plans.correct import Sink, delta_corrected
-from .plans.pacing import CascadeView, FixedPolicy, RowBudgetPolicy, StaggeredPacer, UniformPacer
+from .plans.ledger import cancellation_ratio, lag, physical, tunables
+from .plans.pacing import CascadeView, FixedPolicy, RowBudgetPolicy, StaggeredPacer, TimePolicy, UniformPacer
 from .plans.spec import BoundView, ViewSpec, delta_sql, history_join_sql, state_sql
 from .plans.sync import delta_subset_expansion, delta_telescoped, query_counts
 from .plans.term import whole
+from .shared import shared_folder
+from .sources.changelog import ChangeLog, StoredLog
+from .sources.control import ControlStore
 from .sources.fixtures import LAST, Catalog, load, log_sql
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -58,9 +63,9 @@ def bind(spark: SparkSession, sf: str, spec: ViewSpec) -> BoundView:
     return BoundView(spec, Catalog(spark, sf))
 
 
-def busy(b: int, step: int = 7) -> ScriptedClock:
+def busy(b: int, step: int = 7, last: int = LAST) -> ScriptedClock:
     """Commits go on while queries run: each query sees `step` more."""
-    return ScriptedClock(b, cycle([step]), LAST)
+    return ScriptedClock(b, cycle([step]), last)
 
 
 # logs and their algebra
@@ -89,14 +94,31 @@ def asof_orders(spark: SparkSession, sf: str) -> DataFrame:
 @register("stored_asof_orders", _orders_at(1000))
 def stored_asof_orders(spark: SparkSession, sf: str) -> DataFrame:
     """The same from files: a checkpoint and the buckets after it."""
-    from .shared import shared_folder
-    from .sources.changelog import StoredLog
-
     stored = StoredLog.create(spark, shared_folder(spark), Catalog(spark, sf)["orders"])
     stored.checkpoint(900)
     return stored.as_of(1000).drop(SEQ).withColumnRenamed(W, "cnt")
 
 
+@register("reopened_asof_orders", _orders_at(1000))
+def reopened_asof_orders(spark: SparkSession, sf: str) -> DataFrame:
+    """The same after a checkpoint at 900, a vacuum up to it, and another process that opens the folder: its manifest says it all."""
+    folder = shared_folder(spark)
+    first = StoredLog.create(spark, folder, Catalog(spark, sf)["orders"])
+    first.checkpoint(900)
+    first.vacuum(900)
+    return StoredLog(spark, folder, "orders").as_of(1000).drop(SEQ).withColumnRenamed(W, "cnt")
+
+
+def stored(spark: SparkSession, sf: str, spec: ViewSpec, checkpoint: int) -> BoundView:
+    """A view over stored logs, each with a checkpoint."""
+    cat, known = Catalog(spark, sf), {}
+    for _, name in spec.positions:
+        if name not in known:
+            known[name] = StoredLog.create(spark, f"{shared_folder(spark)}/{name}", cat[name])
+            known[name].checkpoint(checkpoint)
+    return BoundView(spec, known)
+
+
 @register("net_effect_orders", f"SELECT {_NET}, CAST(sum(__w) AS BIGINT) AS cnt FROM ({_ORDERS}) GROUP BY {_NET} HAVING sum(__w) <> 0")
 def net_effect_orders(spark: SparkSession, sf: str) -> DataFrame:
     return net_effect(Catalog(spark, sf)["orders"].df).drop(SEQ).withColumnRenamed(W, "cnt")
@@ -141,13 +163,13 @@ def delta_query(name: str, spec: ViewSpec, a: int, b: int, timed: bool = True) -
     return keep
 
 
-def to_the_end(name: str, spec: ViewSpec) -> None:
-    """Register the compensated delta of a view from 0 to the newest commit of its logs, read when the query runs, while commits go on."""
+def to_the_end(name: str, spec: ViewSpec, f: Callable[[BoundView, int], DataFrame]) -> None:
+    """Register a method's delta of a view from 0 to the newest commit of its logs, read when the query runs."""
 
     def run(spark: SparkSession, sf: str) -> DataFrame:
         view = bind(spark, sf, spec)
         end = max(log.closed_seq() for log in view.logs)
-        return shown(corrected(view, 0, end, ScriptedClock(end, cycle([7]), end + 35)).where((F.col(SEQ) > 0) & (F.col(SEQ) <= end)))
+        return shown(f(view, end).where((F.col(SEQ) > 0) & (F.col(SEQ) <= end)))
 
     register(name, f"SELECT * FROM ({history(spec)}) WHERE seq > 0")(run)
 
@@ -159,7 +181,7 @@ def corrected(view: BoundView, a: int, b: int, clock: CommitClock | None = None)
 
 
 def uniform(view: BoundView, a: int, b: int, width: int) -> DataFrame:
-    pacer = UniformPacer(Sink(view, busy(b)), a, FixedPolicy(width))
+    pacer = UniformPacer(Sink(view, busy(b, last=max(LAST, b + 35))), a, FixedPolicy(width))
     pacer.run_until(b)
     return pacer.sink.rows()
 
@@ -178,8 +200,13 @@ delta_query("sync_telescoped_v3", V.V3, 400, 1000, timed=False)(lambda v: delta_
 delta_query("telescoped_timed_v2", V.V2, 0, 2200)(lambda v: delta_telescoped(v, 0, 2200, timed=True))
 delta_query("telescoped_timed_v3", V.V3, 0, 2200)(lambda v: delta_telescoped(v, 0, 2200, timed=True))
 delta_query("telescoped_timed_v4", V.V4, 0, 2200)(lambda v: delta_telescoped(v, 0, 2200, timed=True))
-delta_query("corrected_v1", V.V1, 0, LAST)(lambda v: corrected(v, 0, LAST, busy(LAST)))
 delta_query("corrected_v2", V.V2, 400, 460)(lambda v: corrected(v, 400, 460, busy(470)))
+@register("corrected_stored_v3", delta_sql(history(V.V3), 400, 460))
+def corrected_stored_v3(spark: SparkSession, sf: str) -> DataFrame:
+    """Over stored logs with a checkpoint at the interval's beginning."""
+    return shown(corrected(stored(spark, sf, V.V3, 400), 400, 460, busy(470)).where((F.col(SEQ) > 400) & (F.col(SEQ) <= 460)))
+
+
 delta_query("corrected_v2_whole", V.V2, 0, 2200)(lambda v: corrected(v, 0, 2200))
 delta_query("corrected_v3", V.V3, 400, 460)(lambda v: corrected(v, 400, 460, busy(470)))
 delta_query("corrected_pinned_v3", V.V3, 0, 2200)(lambda v: corrected(v, 0, 2200))
@@ -188,14 +215,20 @@ delta_query("uniform_v2", V.V2, 400, 700)(lambda v: uniform(v, 400, 700, 100))
 delta_query("uniform_v3", V.V3, 400, 460)(lambda v: uniform(v, 400, 460, 30))
 delta_query("staggered_v2", V.V2, 400, 700)(lambda v: staggered(v, 400, 700, [50, 150]))
 delta_query("staggered_v2_swapped", V.V2, 400, 700)(lambda v: staggered(v, 400, 700, [150, 50]))
-delta_query("staggered_vector_v3", V.V3, 400, 460)(lambda v: staggered(v, 400, 460, [60, 60, 30], "vector", 0))
-delta_query("staggered_vector_v4", V.V4, 1000, 1030)(lambda v: staggered(v, 1000, 1030, [15, 30, 30, 30], "vector", 0))
-delta_query("staggered_boxes_v3", V.V3, 400, 430)(lambda v: staggered(v, 400, 430, [30, 30, 15], "boxes", 0))
+delta_query("staggered_vector_v3", V.V3, 400, 460)(lambda v: staggered(v, 400, 460, [60, 60, 30], "vector"))
+delta_query("staggered_vector_v4", V.V4, 1000, 1030)(lambda v: staggered(v, 1000, 1030, [15, 30, 30, 30], "vector"))
+delta_query("staggered_boxes_v3", V.V3, 400, 430)(lambda v: staggered(v, 400, 430, [30, 30, 15], "boxes"))
 delta_query("snowflake_v5", V.V5, 0, 2200)(lambda v: corrected(v, 0, 2200))
-delta_query("selfjoin_v6", V.V6, 0, 5000)(lambda v: corrected(v, 0, 5000))
-# event commits are numbers of events: the two above stop at fixed ones, these take the whole table
-to_the_end("corrected_v1_whole", V.V1)
-to_the_end("selfjoin_v6_whole", V.V6)
+delta_query("corrected_v4", V.V4, 1000, 1060)(lambda v: corrected(v, 1000, 1060, busy(1070)))
+# whole histories, while commits go on
+to_the_end("corrected_v1", V.V1, lambda v, end: corrected(v, 0, end, busy(end, last=end + 35)))
+to_the_end("selfjoin_v6", V.V6, lambda v, end: corrected(v, 0, end, busy(end, last=end + 35)))
+to_the_end("uniform_v2_whole", V.V2, lambda v, end: uniform(v, 0, end, 200))
+to_the_end("uniform_v3_whole", V.V3, lambda v, end: uniform(v, 0, end, 550))
+to_the_end("staggered_v2_whole", V.V2, lambda v, end: staggered(v, 0, end, [800, 200]))
+to_the_end("staggered_vector_v3_whole", V.V3, lambda v, end: staggered(v, 0, end, [2200, 1100, 550], "vector"))
+to_the_end("staggered_boxes_v3_whole", V.V3, lambda v, end: staggered(v, 0, end, [1100, 1100, 1100], "boxes"))
+to_the_end("cascade_v3_whole", V.V3, lambda v, end: cascaded(v, 0, end, [1100, 550]).window(0, end))
 delta_query("labels_v7", V.V7, 0, 600)(lambda v: staggered(v, 0, 600, [200, 100], step=0))
 delta_query("theta_v10", V.V10, 0, 2200)(lambda v: corrected(v, 0, 2200))
 delta_query("turns_v12", V.V12, 0, 450)(lambda v: corrected(v, 0, 450))
@@ -211,19 +244,26 @@ def _row_budget(v: BoundView) -> DataFrame:
     return pacer.sink.rows()
 
 
-@register("array_v11", f"SELECT vec_id, lang, CAST(len(embedding) AS BIGINT) AS dim, cnt, seq FROM ({delta_sql(history(V.V11), 0, 500)})")
+_MICRO = "array_to_string(list_transform(embedding, lambda x: CAST(CAST(trunc(CAST(x AS DOUBLE) * 1000000) AS BIGINT) AS VARCHAR)), ' ')"
+
+
+@register("array_v11", f"SELECT vec_id, lang, {_MICRO} AS micros, cnt, seq FROM ({delta_sql(history(V.V11), 0, 500)})")
 def array_v11(spark: SparkSession, sf: str) -> DataFrame:
-    """An array in the payload."""
+    """An array in the payload; all its elements are shown, in millionths."""
     net = shown(corrected(bind(spark, sf, V.V11), 0, 500))
-    return net.select("vec_id", "lang", F.size("embedding").cast("long").alias("dim"), "cnt", "seq")
+    micros = F.array_join(F.transform("embedding", lambda x: (x.cast("double") * 1000000).cast("long").cast("string")), " ")
+    return net.select("vec_id", "lang", micros.alias("micros"), "cnt", "seq")
+
+
+def cascaded(v: BoundView, a: int, b: int, widths: list[int]) -> ChangeLog:
+    """V3 as two levels of two positions."""
+    known = {name: log for (_, name), log in zip(v.spec.positions, v.logs)}
+    return CascadeView(list(V.CASCADE3), known, lambda view: Sink(view, CommitClock(b)), [FixedPolicy(w) for w in widths], t0=a).run_until(b)
 
 
 @register("cascade_v3", delta_sql(history(V.V3), 400, 460))
 def cascade_v3(spark: SparkSession, sf: str) -> DataFrame:
-    cat = Catalog(spark, sf)
-    known = {n: cat[n] for n in ("customer", "orders", "lineitem")}
-    out = CascadeView(list(V.CASCADE3), known, lambda v: Sink(v, CommitClock(460)), [FixedPolicy(60), FixedPolicy(30)], t0=400).run_until(460)
-    return shown(out.window(400, 460))
+    return shown(cascaded(bind(spark, sf, V.V3), 400, 460, [60, 30]).window(400, 460))
 
 
 @register("split_concat_v2", delta_sql(history(V.V2), 400, 700))
@@ -305,25 +345,74 @@ def rollup_v9(spark: SparkSession, sf: str) -> DataFrame:
 # apply
 
 
-def applied(spark: SparkSession, sf: str, spec: ViewSpec, a: int, b: int, target: int, back: int | None = None) -> DataFrame:
-    """Materialize at a, propagate to b while commits go on, apply to a target, and perhaps go back."""
-    from .operators.viewdelta import ViewApplier, ViewDelta
-    from .shared import shared_folder
-    from .sources.control import ControlStore
-
-    root, v = shared_folder(spark), bind(spark, sf, spec)
+def followed(spark: SparkSession, sf: str, spec: ViewSpec, commits: DataFrame | None = None, b: int = 0) -> tuple[ViewDelta, ViewApplier]:
+    """A stored view delta whose clock stands at b, and the view that follows it."""
+    root = shared_folder(spark)
     control = ControlStore(spark, f"{root}/control")
     control.register(spec.name, spec, root)
-    delta = ViewDelta(v, CommitClock(b), spark, f"{root}/delta", control)
-    applier = ViewApplier(spark, delta, f"{root}/view", control)
-    applier.materialize(a)
-    pacer = UniformPacer(delta, a, FixedPolicy(b - a))
-    pacer.run_until(b)
-    control.set_hwm(spec.name, pacer.hwm)
-    applier.advance_to(target)
+    delta = ViewDelta(bind(spark, sf, spec), CommitClock(b), spark, f"{root}/delta", control, commits=commits, together=True)
+    return delta, ViewApplier(spark, delta, f"{root}/view", control)
+
+
+def applied(spark: SparkSession, sf: str, spec: ViewSpec, a: int, b: int, target: int, back: int | None = None) -> DataFrame:
+    """Materialize at a, propagate to b, apply to a target, and perhaps go back."""
+    delta, view = followed(spark, sf, spec, b=b)
+    view.materialize(a)
+    UniformPacer(delta, a, FixedPolicy(b - a)).run_until(b)
+    view.advance_to(target)
     if back is not None:
-        applier.rewind_to(back)
-    return applier.read().withColumnRenamed(W, "cnt")
+        view.rewind_to(back)
+    return view.read().withColumnRenamed(W, "cnt")
+
+
+def days(spark: SparkSession) -> CommitLog:
+    """The fixtures' commits and their times: commit s is the end of the day s + 365 days after the first of 1995."""
+    return CommitLog(spark.range(LAST + 1).select(F.col("id").alias("seq"), F.expr("timestampadd(HOUR, 23, timestampadd(DAY, cast(id as int) + 365, timestamp_ntz'1995-01-01 00:00:00'))").alias("commit_ts")))
+
+
+@register("apply_v2_at_time", f"SELECT *, CAST((SELECT count(*) FROM ({history(V.V2)}) WHERE seq > 400 AND seq <= 460) AS BIGINT) AS timed FROM ({state_sql(V.V2, history(V.V2), 460)})")
+def apply_v2_at_time(spark: SparkSession, sf: str) -> DataFrame:
+    """The view as it was at noon of a day, propagated in intervals of 30 days of real time; and how many changes it took whose times lie in between."""
+    log = days(spark)
+    delta, view = followed(spark, sf, V.V2, log.commits, 500)
+    view.materialize(400)
+    UniformPacer(delta, 400, TimePolicy(log, 30 * 86400)).run_until(500)
+    noon = log.ts_of(461).replace(hour=12)
+    view.advance_to_time(log, noon)
+    timed = net_effect(delta.window(400, 500, times=True).where((F.col("__ts") > F.lit(log.ts_of(400))) & (F.col("__ts") <= F.lit(noon))).drop("__ts"), keep_seq=True).count()
+    return view.read().withColumnRenamed(W, "cnt").withColumn("timed", F.lit(timed).cast("long"))
+
+
+class _Stop(Exception):
+    pass
+
+
+def interrupted(delta: ViewDelta, most: int, run: Callable[[ViewDelta], None]) -> bool:
+    """Run, and die when so many new queries have been written and another is to begin; whether it died."""
+    write, begun = delta.write, len(delta.terms)
+
+    def dying(term, pin):  # noqa: ANN001, ANN202
+        if len(delta.terms) - begun == most:
+            raise _Stop
+        return write(term, pin)
+
+    delta.write = dying
+    try:
+        run(delta)
+        return False
+    except _Stop:
+        return True
+
+
+@register("restart_v2", delta_sql(history(V.V2), 400, 500))
+def restart_v2(spark: SparkSession, sf: str) -> DataFrame:
+    """Staggered propagation that dies after each single query and starts again, each time at a later commit."""
+    root, v = shared_folder(spark), bind(spark, sf, V.V2)
+    for life in range(100):
+        delta = ViewDelta(v, CommitClock(500 + 11 * life), spark, f"{root}/delta", ControlStore(spark, f"{root}/control"))
+        if not interrupted(delta, 1, lambda d: StaggeredPacer(d, 400, [FixedPolicy(100), FixedPolicy(50)]).run_until(500)):
+            break
+    return shown(delta.window(400, 500))
 
 
 register("apply_v2_at_460", state_sql(V.V2, history(V.V2), 460))(lambda spark, sf: applied(spark, sf, V.V2, 400, 500, 460))
@@ -345,6 +434,66 @@ def propagate_then_apply_v2(spark: SparkSession, sf: str) -> DataFrame:
     return baselines.propagate_then_apply(v, baselines.full_refresh(v, 400), 400, 460, 430).drop(SEQ).withColumnRenamed(W, "cnt")
 
 
+@register("union_applied_v8", f"SELECT {_P2}, CAST(sum(cnt) AS BIGINT) AS cnt FROM ({_U8}) WHERE seq <= 460 GROUP BY {_P2} HAVING sum(cnt) <> 0")
+def union_applied_v8(spark: SparkSession, sf: str) -> DataFrame:
+    """A union view, kept by the deltas of its parts."""
+    root, cat = shared_folder(spark), Catalog(spark, sf)
+    control = ControlStore(spark, f"{root}/control")
+    both = UnionDelta("v8", [ViewDelta(BoundView(s, cat), CommitClock(500), spark, f"{root}/{s.name}", control, together=True) for s in V.V8])
+    view = ViewApplier(spark, both, f"{root}/view", control)
+    view.materialize(400)
+    for k, part in enumerate(both.parts):
+        StaggeredPacer(part, 400, [FixedPolicy(100), FixedPolicy(50 + 50 * k)]).run_until(500)
+    view.advance_to(460)
+    return view.read().withColumnRenamed(W, "cnt")
+
+
+@register("agg_applied_v9", " UNION ALL ".join(f"SELECT CAST({t} AS BIGINT) AS at_seq, c_mktsegment, o_orderstatus, CAST(sum(cnt) AS BIGINT) AS n, CAST(sum(cnt * l_cents) AS BIGINT) AS cents FROM ({_V3H}) WHERE seq <= {t} GROUP BY 2, 3 HAVING sum(cnt) <> 0" for t in _DAYS))
+def agg_applied_v9(spark: SparkSession, sf: str) -> DataFrame:
+    """Groups that are kept by the view delta, as they are at every 30th commit."""
+    root = shared_folder(spark)
+    control = ControlStore(spark, f"{root}/control")
+    delta = ViewDelta(bind(spark, sf, V.V3), CommitClock(_DAYS[-1]), spark, f"{root}/delta", control, together=True)
+    groups = AggApplier(spark, V9, delta, f"{root}/groups", control)
+    groups.materialize(400)
+    UniformPacer(delta, 400, FixedPolicy(_DAYS[-1] - 400)).run_until(_DAYS[-1])
+    out = []
+    for t in _DAYS:
+        groups.advance_to(t)
+        path = shared_folder(spark)  # results outlive the versions that they were read from
+        groups.read().withColumn("at_seq", F.lit(t).cast("long")).write.parquet(path)
+        out.append(spark.read.parquet(path))
+    return plus(*out)
+
+
+_SLICES = [(400, 430), (430, 460), (460, 500)]
+
+
+@register("apply_costs_v2", " UNION ALL ".join(f"SELECT CAST({a} AS BIGINT) AS from_seq, CAST({b} AS BIGINT) AS to_seq, count(*) AS slice_rows FROM (SELECT {_P2} FROM ({history(V.V2)}) WHERE seq > {a} AND seq <= {b} GROUP BY {_P2} HAVING sum(cnt) <> 0)" for a, b in _SLICES))
+def apply_costs_v2(spark: SparkSession, sf: str) -> DataFrame:
+    """What each apply writes: a slice's net rows. (Buckets and rows rewritten, and times, are in `ViewApplier.cost_rows`.)"""
+    delta, view = followed(spark, sf, V.V2, b=500)
+    view.materialize(400)
+    UniformPacer(delta, 400, FixedPolicy(100)).run_until(500)
+    for _, t in _SLICES:
+        view.advance_to(t)
+    return view.cost_rows().select("from_seq", "to_seq", "slice_rows")
+
+
+@register("lag_v2", "SELECT CAST(k AS BIGINT) AS step, CAST(100 - 25 * k AS BIGINT) AS propagation, CAST(100 - 50 * ((k) // 2) AS BIGINT) AS apply FROM unnest(range(1, 5)) t(k)")
+def lag_v2(spark: SparkSession, sf: str) -> DataFrame:
+    """How far the view delta and the view are behind after each step of 25 commits, with an apply after every second one (C5)."""
+    delta, view = followed(spark, sf, V.V2, b=500)
+    view.materialize(400)
+    pacer, rows = UniformPacer(delta, 400, FixedPolicy(25)), []
+    for step in range(1, 5):
+        pacer.step()
+        if step % 2 == 0:
+            view.advance_to(pacer.hwm)
+        rows.append((step, *lag(500, pacer.hwm, view.mat).values()))
+    return spark.createDataFrame(rows, "step long, propagation long, apply long")
+
+
 # capture
 
 
@@ -391,7 +540,7 @@ def capture_snapshots(spark: SparkSession, sf: str) -> DataFrame:
     return capture.capture_from_snapshots(one(400), one(460), 460).withColumnsRenamed({W: "cnt", SEQ: "seq"})
 
 
-@register("capture_footprint")
+@register("capture_footprint", f"SELECT n AS changed, CAST(1 AS DOUBLE) AS inline_in_transaction, r / n AS log_extra, c / n AS hook_extra FROM (SELECT count(*) AS n FROM {_CH} WHERE v_cents % 3 = 0), (SELECT count(*) AS r FROM {_CO} WHERE txid IN (SELECT txid FROM {_CH} WHERE v_cents % 3 = 0)), (SELECT count(*) AS c FROM {_CO})")
 def capture_footprint(spark: SparkSession, sf: str) -> DataFrame:
     changes = _changes(spark, sf)
     return capture.capture_footprint(changes.where("v_cents % 3 = 0"), _commits(changes))
@@ -500,21 +649,129 @@ def least_commit_ablation(spark: SparkSession, sf: str) -> DataFrame:
     return spark.createDataFrame([(rule, mismatches(delta_subset_expansion(v, 400, 1000, rule), truth).isEmpty()) for rule in ("min", "max")], "rule string, timed boolean")
 
 
-@register("check_intervals_v2", "SELECT CAST(NULL AS BIGINT) AS lo, CAST(NULL AS BIGINT) AS hi, CAST(NULL AS BIGINT) AS wrong WHERE false")
+def wrong_intervals(v: BoundView, delta: DataFrame, grid: list[int]) -> DataFrame:
+    """(lo, hi, wrong): rows by which the net effect of each sub-interval of a grid misses the difference of the two states; the states come from the
+    view's own query, not from a propagation method. One aggregation for all intervals."""
+    parts = []
+    for i, lo in enumerate(grid):
+        for hi in grid[i + 1 :]:
+            tag = lambda df, w=1, lo=lo, hi=hi: df.select(F.lit(lo).cast("long").alias("lo"), F.lit(hi).cast("long").alias("hi"), *v.spec.select, (F.col(W) * w).alias(W))
+            parts += [tag(delta.where((F.col(SEQ) > lo) & (F.col(SEQ) <= hi))), tag(whole(v.n).evaluate(v, (lo,) * v.n)), tag(whole(v.n).evaluate(v, (hi,) * v.n), -1)]
+    return plus(*parts).groupBy("lo", "hi", *v.spec.select).agg(F.sum(W).alias(W)).where(F.col(W) != 0).groupBy("lo", "hi").agg(F.count("*").alias("wrong"))
+
+
+_NO_INTERVAL = "SELECT CAST(NULL AS BIGINT) AS lo, CAST(NULL AS BIGINT) AS hi, CAST(NULL AS BIGINT) AS wrong WHERE false"
+
+
+@register("check_intervals_v2", _NO_INTERVAL)
 def check_intervals_v2(spark: SparkSession, sf: str) -> DataFrame:
     """Sub-intervals of a compensated delta whose net effect is not that between the two states: none."""
     v = bind(spark, sf, V.V2)
-    delta, grid, out = corrected(v, 400, 700), [400, 450, 560, 700], []
-    states = {t: whole(2).evaluate(v, (t, t)) for t in grid}
-    for i, lo in enumerate(grid):
-        for hi in grid[i + 1 :]:
-            part = net_effect(delta.where((F.col(SEQ) > lo) & (F.col(SEQ) <= hi)))
-            wrong = net_effect(minus(plus(states[lo], part), states[hi].select(part.columns)))
-            out.append(wrong.groupBy().agg(F.count("*").alias("wrong")).select(F.lit(lo).cast("long").alias("lo"), F.lit(hi).cast("long").alias("hi"), "wrong"))
-    every = out[0]
-    for o in out[1:]:
-        every = every.unionByName(o)
-    return every.where("wrong > 0")
+    return wrong_intervals(v, corrected(v, 400, 700, busy(700)), [400, 450, 560, 700])
+
+
+@register("check_intervals_staggered_v2", _NO_INTERVAL)
+def check_intervals_staggered_v2(spark: SparkSession, sf: str) -> DataFrame:
+    v = bind(spark, sf, V.V2)
+    return wrong_intervals(v, staggered(v, 400, 700, [50, 150]), [400, 520, 700])
+
+
+@register("check_intervals_v3", _NO_INTERVAL)
+def check_intervals_v3(spark: SparkSession, sf: str) -> DataFrame:
+    v = bind(spark, sf, V.V3)
+    return wrong_intervals(v, corrected(v, 400, 460, busy(470)), [400, 425, 460])
+
+
+def executed(spark: SparkSession, sf: str, spec: ViewSpec, a: int, b: int, width: int, widths: list[int]) -> dict[str, tuple]:
+    """Uniform and staggered propagation to the same mark, each query run and stored."""
+    out = {}
+    for method in ("uniform", "staggered"):
+        root = shared_folder(spark)
+        v = bind(spark, sf, spec)
+        delta = ViewDelta(v, ScriptedClock(b, cycle([5]), b + 50), spark, f"{root}/delta", ControlStore(spark, f"{root}/control"), method=method)
+        pacer = UniformPacer(delta, a, FixedPolicy(width)) if method == "uniform" else StaggeredPacer(delta, a, [FixedPolicy(w) for w in widths])
+        pacer.run_until(b)
+        out[method] = (delta, pacer)
+    return out
+
+
+@register("pacers_executed_v2", f"SELECT m AS method, net_rows, CAST(0 AS BIGINT) AS wrong, m = 'staggered' AS fewer_queries, tunables FROM (SELECT count(*) AS net_rows FROM ({history(V.V2)}) WHERE seq > 400 AND seq <= 700), (VALUES ('uniform', CAST(1 AS BIGINT)), ('staggered', CAST(2 AS BIGINT))) t(m, tunables)")
+def pacers_executed_v2(spark: SparkSession, sf: str) -> DataFrame:
+    """Both loops, run query by query: the same net delta, and fewer queries where the relation that changes little has long intervals."""
+    done = executed(spark, sf, V.V2, 400, 700, 50, [300, 50])
+    truth = delta_telescoped(bind(spark, sf, V.V2), 400, 700, timed=True)
+    most = max(d.ledger.n_queries() for d, _ in done.values())
+    rows = []
+    for method, (delta, pacer) in done.items():
+        net = shown(delta.window(400, 700))
+        rows.append((method, net.count(), mismatches(delta.window(400, 700), truth).count(), delta.ledger.n_queries() < most, tunables(pacer)))
+    return spark.createDataFrame(rows, "method string, net_rows long, wrong long, fewer_queries boolean, tunables long")
+
+
+@register("ledger_executed_v2")
+def ledger_executed_v2(spark: SparkSession, sf: str) -> DataFrame:
+    """What the two loops cost, measured: queries, rows and copies that they wrote by kind, the corrections' share, copies written for one of the net
+    effect, the widest interval, the mean delay, and time (C1-C3, C7, C8, C11)."""
+    out = []
+    for method, (delta, _) in executed(spark, sf, V.V2, 400, 700, 50, [300, 50]).items():
+        raw = delta.window(400, 700)
+        out.append(delta.ledger.measures(spark).withColumn("copies_for_one", F.lit(cancellation_ratio(raw, net_effect(raw, keep_seq=True)))))
+    return plus(*out)
+
+
+@register("ledger_physical_v3")
+def ledger_physical_v3(spark: SparkSession, sf: str) -> DataFrame:
+    """Scans and joins in the plans of one delta (400, 460]: query by query, together, telescoped; and of a full refresh (C12)."""
+    v, rows = bind(spark, sf, V.V3), []
+    sink = Sink(v, busy(470))
+    delta_corrected(sink, whole(3), (400,) * 3, 460)
+    for name, df in (("separate", sink.rows(together=False)), ("together", sink.rows()), ("telescoped", delta_telescoped(v, 400, 460, timed=True)), ("full_refresh", baselines.full_refresh(v, 460))):
+        found = physical(df)
+        rows.append((name, found["FileScan"], found["Exchange hashpartitioning"], found["BroadcastExchange"], found["SortMergeJoin"] + found["BroadcastHashJoin"]))
+    return spark.createDataFrame(rows, "plan string, scans long, shuffles long, broadcasts long, joins long")
+
+
+# signed aggregates and joins for users
+
+
+@register("weighted_totals", f"SELECT o_orderstatus, CAST(sum(o_cents * __w) AS BIGINT) AS total, CAST(sum(__w) AS BIGINT) AS n, sum(o_cents * __w) / sum(__w) AS mean FROM ({_ORDERS}) GROUP BY 1 HAVING sum(__w) <> 0")
+def weighted_totals(spark: SparkSession, sf: str) -> DataFrame:
+    return ops.weighted_avg(Catalog(spark, sf)["orders"].df, ["o_orderstatus"], "o_cents").where("n <> 0")
+
+
+@register("weighted_values", f"SELECT o_custkey FROM ({_ORDERS}) WHERE __seq <= 1000 GROUP BY 1 HAVING sum(__w) > 0")
+def weighted_values(spark: SparkSession, sf: str) -> DataFrame:
+    return ops.weighted_distinct(Catalog(spark, sf)["orders"].as_of(1000, ["o_custkey"]).drop(SEQ), ["o_custkey"])
+
+
+@register("weighted_rollups", f"SELECT o_custkey, o_orderstatus, CAST(grouping_id(o_custkey, o_orderstatus) AS BIGINT) AS grouping_id, CAST(sum(o_cents * __w) AS BIGINT) AS total, CAST(sum(__w) AS BIGINT) AS n FROM ({_ORDERS}) GROUP BY ROLLUP (o_custkey, o_orderstatus)")
+def weighted_rollups(spark: SparkSession, sf: str) -> DataFrame:
+    return ops.weighted_rollup(Catalog(spark, sf)["orders"].df, ["o_custkey", "o_orderstatus"], "o_cents")
+
+
+@register("json_values", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")
+def json_values(spark: SparkSession, sf: str) -> DataFrame:
+    return load(spark, sf, "events").select("event_id", ops.json_k("props").alias("k"))
+
+
+@register("touched_v2", f"SELECT {_P2}, cnt FROM ({state_sql(V.V2, history(V.V2), 400)}) WHERE c_custkey IN (SELECT c_custkey FROM ({history(V.V2)}) WHERE seq > 400 AND seq <= 420)")
+def touched_v2(spark: SparkSession, sf: str) -> DataFrame:
+    """The view's rows whose key an interval touches."""
+    v = bind(spark, sf, V.V2)
+    return ops.touched(state(baselines.full_refresh(v, 400)), net_effect(delta_telescoped(v, 400, 420, timed=True), keep_seq=True), ["c_custkey"])
+
+
+@register("equi_joined", "SELECT o_orderkey, c_mktsegment, n_name FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey")
+def equi_joined(spark: SparkSession, sf: str) -> DataFrame:
+    nation = ops.broadcast_if_small(load(spark, sf, "nation").withColumnRenamed("n_nationkey", "c_nationkey"), f"{sf}/nation.parquet")
+    named = ops.equi_join(load(spark, sf, "customer"), nation, ["c_nationkey"]).withColumnRenamed("c_custkey", "o_custkey")
+    return ops.equi_join(load(spark, sf, "orders"), named, ["o_custkey"]).select("o_orderkey", "c_mktsegment", "n_name")
+
+
+@register("theta_joined", "SELECT s_suppkey, c_custkey FROM supplier JOIN customer ON s_nationkey = c_nationkey AND s_acctbal < c_acctbal")
+def theta_joined(spark: SparkSession, sf: str) -> DataFrame:
+    s, c = load(spark, sf, "supplier"), load(spark, sf, "customer")
+    return ops.theta_join(s, c, (s["s_nationkey"] == c["c_nationkey"]) & (s["s_acctbal"] < c["c_acctbal"])).select("s_suppkey", "c_custkey")
 
 
 @register("ledger_methods")

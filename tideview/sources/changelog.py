@@ -2,15 +2,29 @@
 
 from __future__ import annotations
 
-import json
+import uuid
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..operators.algebra import SEQ, W, net_effect, payload
+from .control import ControlStore
+from .files import delete_path
 
 BUCKET = "__bucket"
+WIDTH = 64
+
+
+def bucket_of(seq, width: int):  # noqa: ANN001, ANN201
+    """The bucket of a commit (a number or a column): the initial load at commit 0 has one of its own, then `width` commits each."""
+    return (seq - 1) // width if isinstance(seq, int) else F.floor((seq - 1) / width)
+
+
+def buckets_of(a: int, b: int, width: int) -> tuple[int, int]:
+    """First and last bucket of the commits in (a, b]."""
+    return bucket_of(a + 1, width), bucket_of(b, width)
 
 
 @dataclass
@@ -20,6 +34,7 @@ class ChangeLog:
     df: DataFrame
     name: str = "log"
     _extents: dict | None = field(default=None, repr=False)
+    bucket_width: int = WIDTH
 
     @property
     def columns(self) -> list[str]:
@@ -32,12 +47,17 @@ class ChangeLog:
     def as_of(self, t: int, columns: list[str] | None = None) -> DataFrame:
         """The bag of rows at commit t, net, with a null commit. A projection before the net effect changes nothing in
         what a view of these columns sees (the laws of the net effect), and keeps unneeded columns out of the shuffle."""
-        return net_effect(self._pick(self.df, columns).where(F.col(SEQ) <= t))
+        return net_effect(self.signed_at(t, columns))
 
     def signed_at(self, t: int, columns: list[str] | None = None) -> DataFrame:
         """The same bag as as_of, as signed rows that are not yet netted, with a null commit. A join is linear, so the net effect of its
         result is the same, and nothing of the relation is shuffled before it meets a change."""
-        return self._pick(self.df, columns).where(F.col(SEQ) <= t).withColumn(SEQ, F.lit(None).cast("long"))
+        return self.history(t, columns).withColumn(SEQ, F.lit(None).cast("long"))
+
+    def history(self, t: int, columns: list[str] | None = None, since: int = -1) -> DataFrame:
+        """Signed rows whose sum up to any commit of [since, t] is the bag at that commit. A log that keeps checkpoints may
+        give rows of commits before `since` netted, at the commit of the checkpoint."""
+        return self._pick(self.df, columns).where(F.col(SEQ) <= t)
 
     def _pick(self, df: DataFrame, columns: list[str] | None) -> DataFrame:
         return df.select(*(columns or self.columns), W, SEQ)
@@ -45,18 +65,12 @@ class ChangeLog:
     def extents(self) -> dict[int, tuple[int, int, int]]:
         """Rows, first and last commit by bucket; one aggregation, as many rows as buckets."""
         if self._extents is None:
-            width = self.bucket_width
-            rows = self.df.groupBy(F.floor(F.col(SEQ) / width).alias("b")).agg(F.count("*").alias("n"), F.min(SEQ).alias("lo"), F.max(SEQ).alias("hi")).collect()
-            self._extents = {int(r["b"]): (r["n"], r["lo"], r["hi"]) for r in rows}
+            self._extents = extents_of(self.df, self.bucket_width)
         return self._extents
 
-    bucket_width: int = 64
-
     def is_empty(self, a: int, b: int) -> bool:
         """Whether (a, b] surely has no change; from the manifest, so it runs no query."""
-        w = self.bucket_width
-        found = self.extents()
-        return a >= b or all(k not in found or found[k][1] > b or found[k][2] <= a for k in range(int((a + 1) // w), int(b // w) + 1))
+        return a >= b or all(lo > b or hi <= a for _, lo, hi in self.extents().values())
 
     def rows_in(self, a: int, b: int) -> int:
         """Estimate of the changes in (a, b], by share of the buckets' extents."""
@@ -70,112 +84,163 @@ class ChangeLog:
     def closed_seq(self) -> int:
         return max((hi for _, _, hi in self.extents().values()), default=0)
 
-    def multiplicity(self) -> DataFrame:
-        return self.df
+
+def extents_of(df: DataFrame, width: int) -> dict[int, tuple[int, int, int]]:
+    rows = df.groupBy(bucket_of(F.col(SEQ), width).alias("b")).agg(F.count("*").alias("n"), F.min(SEQ).alias("lo"), F.max(SEQ).alias("hi")).collect()
+    return {int(r["b"]): (r["n"], r["lo"], r["hi"]) for r in rows}
 
 
 class StoredLog(ChangeLog):
-    """A log in files: changes/bucket=<seq div width>, state/upto=<seq>, and a manifest that says what is visible."""
+    """A log in files: changes/part=<append>/__bucket=<k>, state/upto=<commit>, and a versioned manifest that says what is visible.
 
-    def __init__(self, spark: SparkSession, root: str, name: str, width: int = 64):
-        self.spark, self.root, self.name, self.bucket_width = spark, root.rstrip("/"), name, width
-        self._extents = None
-        self.checkpoints: list[int] = []
-        self._manifest = f"{self.root}/manifest.json"
+    The manifest has the schema, the extents of every append by bucket, the checkpoints, the closed commit and the vacuum mark. Readers go by
+    it alone: files of an append that failed are not seen, and a log that is opened again knows all that it knew.
+    """
+
+    def __init__(self, spark: SparkSession, root: str, name: str, width: int = WIDTH):
+        self.spark, self.root, self.name = spark, root.rstrip("/"), name
+        self.control = ControlStore(spark, f"{self.root}/manifest")
+        self.refresh()
+        self.bucket_width = self.manifest.get("width", width)
 
     @classmethod
-    def create(cls, spark: SparkSession, root: str, log: ChangeLog, width: int = 64) -> StoredLog:
+    def create(cls, spark: SparkSession, root: str, log: ChangeLog, width: int = WIDTH) -> StoredLog:
         out = cls(spark, root, log.name, width)
         out.append(log.df)
         return out
 
+    def refresh(self) -> None:
+        """See what other processes have appended."""
+        self.manifest, self._version = self.control.load("log")
+
+    def _publish(self, **fields) -> None:  # noqa: ANN003
+        self.control.put("log", self.manifest | {"width": self.bucket_width} | fields, self._version)
+        self.refresh()
+
+    @property
+    def checkpoints(self) -> list[int]:
+        return sorted(int(t) for t in self.manifest.get("checkpoints", {}))
+
+    @property
+    def vacuumed(self) -> int:
+        """Changes up to this commit are gone."""
+        return self.manifest.get("vacuumed", -1)
+
+    def extents(self) -> dict[int, tuple[int, int, int]]:
+        out: dict[int, tuple[int, int, int]] = {}
+        for part in self.manifest.get("parts", {}).values():
+            for k, (n, lo, hi) in part.items():
+                m = out.get(int(k), (0, lo, hi))
+                out[int(k)] = (m[0] + n, min(m[1], lo), max(m[2], hi))
+        return out
+
+    def closed_seq(self) -> int:
+        return self.manifest.get("closed", super().closed_seq())
+
+    @property
+    def _schema(self) -> T.StructType:
+        if "schema" not in self.manifest:
+            raise ValueError(f"{self.name}: nothing has been appended to {self.root}")
+        return T.StructType.fromJson(self.manifest["schema"])
+
+    @property
+    def columns(self) -> list[str]:
+        return [f.name for f in self._schema.fields if f.name not in (W, SEQ)]
+
+    def _parts(self, lo: int, hi: int) -> DataFrame:
+        """Rows of the appends that have one of these buckets; others are not even listed."""
+        schema = self._schema
+        some = [f"{self.root}/changes/part={p}" for p, found in self.manifest.get("parts", {}).items() if any(lo <= int(k) <= hi for k in found)]
+        if not some:
+            return self.spark.createDataFrame([], T.StructType([*schema.fields, T.StructField(BUCKET, T.LongType())]))
+        every = T.StructType([*schema.fields, T.StructField("part", T.StringType()), T.StructField(BUCKET, T.LongType())])
+        df = self.spark.read.schema(every).option("basePath", f"{self.root}/changes").parquet(*some)
+        return df.where((F.col(BUCKET) >= lo) & (F.col(BUCKET) <= hi)).drop("part")
+
     @property
     def df(self) -> DataFrame:  # type: ignore[override]
-        return self.spark.read.parquet(f"{self.root}/changes").drop(BUCKET)
+        """All changes that are kept."""
+        return self.window(self.vacuumed, 1 << 62)
 
     @df.setter
     def df(self, _: DataFrame) -> None:
         pass
 
-    def extents_known(self) -> bool:
-        """Whether anything has been appended."""
-        return bool(self._extents) or read_text(self.spark, self._manifest) is not None
-
-    def append(self, changes: DataFrame) -> None:
-        """Add changes of closed commits. Rows of a bucket go together, in as many tasks as their
-        size asks for (AQE rebalancing), sorted by commit, so that row groups have narrow ranges."""
-        bucketed = changes.withColumn(BUCKET, F.floor(F.col(SEQ) / self.bucket_width))
-        bucketed.hint("rebalance", BUCKET).sortWithinPartitions(BUCKET, SEQ).write.mode("append").partitionBy(BUCKET).parquet(f"{self.root}/changes")
-        self._extents = None
-        write_text(self.spark, self._manifest, json.dumps({str(k): v for k, v in self.extents().items()}))
+    def append(self, changes: DataFrame, part: str | None = None, closed: int | None = None) -> bool:
+        """Add changes. Rows of a bucket go together, in as many tasks as their size asks for (AQE rebalancing), sorted by commit, so that
+        row groups have narrow ranges. part: a name that makes the append idempotent; False if it has been made before. closed: the commit up
+        to which the log is now complete; by default the greatest one that it has. Only the appended rows are measured."""
+        part = part or uuid.uuid4().hex
+        known = self.manifest.get("parts", {})
+        if part in known:
+            return False
+        path = f"{self.root}/changes/part={part}"
+        changes.withColumn(BUCKET, bucket_of(F.col(SEQ), self.bucket_width)).hint("rebalance", BUCKET).sortWithinPartitions(BUCKET, SEQ).write.mode("overwrite").partitionBy(BUCKET).parquet(path)
+        schema = changes.schema
+        there = self.spark.read.schema(T.StructType([*schema.fields, T.StructField(BUCKET, T.LongType())])).parquet(path)
+        found = extents_of(there, self.bucket_width)
+        # nullability as Parquet gives it back
+        fields = {"schema": T.StructType([T.StructField(f.name, f.dataType) for f in schema.fields]).jsonValue()} if "schema" not in self.manifest else {}
+        self._publish(parts=known | {part: {str(k): list(v) for k, v in found.items()}}, **fields, **({} if closed is None else {"closed": closed}))
+        return True
+
+    def close_to(self, commit: int) -> None:
+        """Say that the log is complete up to a commit."""
+        self._publish(closed=commit)
+
+    def _window(self, a: int, b: int, columns: list[str] | None) -> DataFrame:
+        return self._pick(self._parts(*buckets_of(a, b, self.bucket_width)), columns).where((F.col(SEQ) > a) & (F.col(SEQ) <= b))
 
     def window(self, a: int, b: int, columns: list[str] | None = None) -> DataFrame:
-        w = self.bucket_width
-        df = self.spark.read.parquet(f"{self.root}/changes").where((F.col(BUCKET) >= (a + 1) // w) & (F.col(BUCKET) <= b // w))
-        return self._pick(df, columns).where((F.col(SEQ) > a) & (F.col(SEQ) <= b))
+        if a < self.vacuumed:
+            raise ValueError(f"{self.name}: changes up to {self.vacuumed} are gone, ({a}, {b}] can't be read")
+        return self._window(a, b, columns)
 
     def checkpoint(self, t: int) -> None:
         """Keep the state at t, so that later states read it and the changes after it."""
-        self.as_of(t).drop(SEQ).write.mode("overwrite").parquet(f"{self.root}/state/upto={t}")
-        self.checkpoints = sorted({*self.checkpoints, t})
-
-    def as_of(self, t: int, columns: list[str] | None = None) -> DataFrame:
-        return net_effect(self.signed_at(t, columns))
+        path = f"upto={t}-{uuid.uuid4().hex[:8]}"
+        self.as_of(t).drop(SEQ).write.parquet(f"{self.root}/state/{path}")
+        self._publish(checkpoints=self.manifest.get("checkpoints", {}) | {str(t): path})
+
+    def history(self, t: int, columns: list[str] | None = None, since: int | None = None) -> DataFrame:
+        """The nearest checkpoint (net already, as of its commit) and the changes after it."""
+        since = t if since is None else since
+        base = max((c for c in self.checkpoints if c <= min(since, t)), default=None)
+        if base is None:
+            if self.vacuumed >= 0:
+                raise ValueError(f"{self.name}: changes up to {self.vacuumed} are gone and no checkpoint up to {since} is left")
+            return self._window(-1, t, columns)
+        schema = T.StructType([f for f in self._schema.fields if f.name != SEQ])
+        state = self.spark.read.schema(schema).parquet(f"{self.root}/state/{self.manifest['checkpoints'][str(base)]}").withColumn(SEQ, F.lit(base).cast("long"))
+        return self._pick(state, columns).unionByName(self._window(base, t, columns))
 
     def signed_at(self, t: int, columns: list[str] | None = None) -> DataFrame:
-        """The nearest checkpoint (net already) and the changes after it."""
-        base = max((c for c in self.checkpoints if c <= t), default=None)
-        tail = self.window(-1 if base is None else base, t, columns).withColumn(SEQ, F.lit(None).cast("long"))
-        if base is None:
-            return tail
-        state = self.spark.read.parquet(f"{self.root}/state/upto={base}").withColumn(SEQ, F.lit(None).cast("long"))
-        return self._pick(state, columns).unionByName(tail)
+        return self.history(t, columns).withColumn(SEQ, F.lit(None).cast("long"))
 
     def vacuum(self, before: int) -> None:
-        """Forget changes up to a commit that a checkpoint holds (no reader may need windows that begin before it)."""
+        """Forget changes up to a commit that a checkpoint holds, and checkpoints before it. Windows and states that would need them are refused
+        from then on. Files go after the manifest that leaves them out is published."""
         if before not in self.checkpoints:
             raise ValueError("vacuum needs a checkpoint at that commit")
-        for b in [k for k in self.extents() if (k + 1) * self.bucket_width - 1 <= before]:
-            delete_path(self.spark, f"{self.root}/changes/{BUCKET}={b}")
-        self._extents = None
-
-
-def hadoop_path(spark: SparkSession, path: str):  # noqa: ANN201
-    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-    return p, p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
-
-
-def write_text(spark: SparkSession, path: str, text: str, overwrite: bool = True) -> bool:
-    """Write a small file under a temporary name and rename it; False if it exists and may not be replaced."""
-    p, fs = hadoop_path(spark, path)
-    tmp, _ = hadoop_path(spark, f"{path}.tmp")
-    out = fs.create(tmp, True)
-    out.write(bytearray(text.encode("utf-8")))
-    out.close()
-    if fs.exists(p):
-        if not overwrite:
-            fs.delete(tmp, False)
-            return False
-        fs.delete(p, False)
-    return bool(fs.rename(tmp, p))
-
-
-def read_text(spark: SparkSession, path: str) -> str | None:
-    p, fs = hadoop_path(spark, path)
-    if not fs.exists(p):
-        return None
-    stream = fs.open(p)
-    try:
-        return bytes(stream.readAllBytes()).decode("utf-8")
-    finally:
-        stream.close()
-
-
-def list_names(spark: SparkSession, path: str) -> list[str]:
-    p, fs = hadoop_path(spark, path)
-    return sorted(x.getPath().getName() for x in fs.listStatus(p)) if fs.exists(p) else []
-
-
-def delete_path(spark: SparkSession, path: str) -> None:
-    p, fs = hadoop_path(spark, path)
-    fs.delete(p, True)
+        last = bucket_of(before + 1, self.bucket_width) - 1  # buckets up to this one end at `before` or earlier
+        parts = {p: {k: v for k, v in found.items() if int(k) > last} for p, found in self.manifest["parts"].items()}
+        gone = [(p, k) for p, found in self.manifest["parts"].items() for k in found if int(k) <= last]
+        old = {t: path for t, path in self.manifest["checkpoints"].items() if int(t) < before}
+        self._publish(parts=parts, checkpoints={t: p for t, p in self.manifest["checkpoints"].items() if t not in old}, vacuumed=max(before, self.vacuumed))
+        for p, k in gone:
+            delete_path(self.spark, f"{self.root}/changes/part={p}/{BUCKET}={k}")
+        for path in old.values():
+            delete_path(self.spark, f"{self.root}/state/{path}")
+
+    def compact(self) -> None:
+        """All appends as one, net by commit: fewer files, and fewer rows where changes of a commit cancel."""
+        known = self.manifest.get("parts", {})
+        part = f"compact-{uuid.uuid4().hex[:12]}"
+        path = f"{self.root}/changes/part={part}"
+        net = net_effect(self._pick(self._parts(-(1 << 60), 1 << 60), None), keep_seq=True)
+        net.withColumn(BUCKET, bucket_of(F.col(SEQ), self.bucket_width)).hint("rebalance", BUCKET).sortWithinPartitions(BUCKET, SEQ).write.partitionBy(BUCKET).parquet(path)
+        found = extents_of(self.spark.read.schema(T.StructType([*self._schema.fields, T.StructField(BUCKET, T.LongType())])).parquet(path), self.bucket_width)
+        # names of batches stay, without buckets, so that none of them is appended again
+        self._publish(parts={p: {} for p in known} | {part: {str(k): list(v) for k, v in found.items()}}, closed=self.closed_seq())
+        for p in known:
+            delete_path(self.spark, f"{self.root}/changes/part={p}")

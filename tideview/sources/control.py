@@ -1,7 +1,4 @@
-"""Control documents: versioned JSON, each version written under a temporary name and renamed.
-
-A reader takes the highest version. A writer creates the next one only if nobody has, so of two writers one fails.
-"""
+"""Control documents: versioned JSON. A reader takes the highest version; a writer publishes the next one, which succeeds for one of several only."""
 
 from __future__ import annotations
 
@@ -9,7 +6,7 @@ import json
 
 from pyspark.sql import SparkSession
 
-from .changelog import delete_path, list_names, read_text, write_text
+from .files import delete_path, list_names, publish_once, read_text
 
 
 class ControlStore:
@@ -19,23 +16,34 @@ class ControlStore:
     def _versions(self, name: str) -> list[int]:
         return sorted(int(x[:-5]) for x in list_names(self.spark, f"{self.root}/{name}") if x.endswith(".json"))
 
+    def load(self, name: str) -> tuple[dict, int]:
+        """The newest document and its version; {} and 0 before the first. A version that was pruned meanwhile is looked for again."""
+        for _ in range(100):
+            versions = self._versions(name)
+            if not versions:
+                return {}, 0
+            text = read_text(self.spark, f"{self.root}/{name}/{versions[-1]:09d}.json")
+            if text is not None:
+                return json.loads(text), versions[-1]
+        raise RuntimeError(f"{name}: documents vanish faster than they can be read")
+
     def get(self, name: str) -> dict:
-        versions = self._versions(name)
-        return json.loads(read_text(self.spark, f"{self.root}/{name}/{versions[-1]:09d}.json")) if versions else {}
+        return self.load(name)[0]
 
     def put(self, name: str, document: dict, expect: int | None = None) -> int:
-        """Write the next version; `expect` is the version that the change is based on."""
+        """Publish the next version; `expect` is the version that the change is based on."""
         versions = self._versions(name)
         now = versions[-1] if versions else 0
-        if expect is not None and expect != now or not write_text(self.spark, f"{self.root}/{name}/{now + 1:09d}.json", json.dumps(document), overwrite=False):
+        if expect is not None and expect != now or not publish_once(self.spark, f"{self.root}/{name}/{now + 1:09d}.json", json.dumps(document)):
             raise RuntimeError(f"{name}: another writer was first")
         for old in versions[: -self.keep]:
             delete_path(self.spark, f"{self.root}/{name}/{old:09d}.json")
         return now + 1
 
     def update(self, name: str, **fields) -> int:  # noqa: ANN003
-        versions = self._versions(name)
-        return self.put(name, self.get(name) | fields, versions[-1] if versions else 0)
+        """Change some fields of the newest document; fails if another writer comes between."""
+        document, version = self.load(name)
+        return self.put(name, document | fields, version)
 
     def register(self, view: str, spec, root: str) -> None:  # noqa: ANN001
         """View, its relations and where its delta is."""
@@ -44,14 +52,12 @@ class ControlStore:
     def set_hwm(self, view: str, hwm: int) -> None:
         self.update(view, hwm=hwm)
 
-    def set_mat(self, view: str, mat: int) -> None:
-        self.update(view, mat=mat)
-
     def pause(self, view: str, process: str) -> None:
-        self.update(view, **{f"paused_{process}": True})
+        """Flags have a document of their own, so that setting one does not collide with the process that it stops."""
+        self.update(f"{view}.flags", **{process: True})
 
     def resume(self, view: str, process: str) -> None:
-        self.update(view, **{f"paused_{process}": False})
+        self.update(f"{view}.flags", **{process: False})
 
     def paused(self, view: str, process: str) -> bool:
-        return bool(self.get(view).get(f"paused_{process}"))
+        return bool(self.get(f"{view}.flags").get(process))

@@ -17,33 +17,40 @@ def _big(x: str) -> str:
     return f"CAST({x} AS BIGINT)"
 
 
-def _log(branches: list[str]) -> str:
-    return " UNION ALL ".join(branches)
+def _log(dialect: str, table: str, same: str, changes: list[tuple[str, str, str, str]]) -> str:
+    """The log of a table: columns that never change, and for each change (columns, weight, commit, condition). In Spark a row is
+    read once and becomes the rows of its changes; DuckDB gets a union."""
+    if dialect == "duckdb":
+        return " UNION ALL ".join(f"SELECT {same}, {cols}{', ' if cols else ''}{_big(w)} AS __w, {_big(at)} AS __seq FROM {table}" + (f" WHERE {where}" if where else "") for cols, w, at, where in changes)
+
+    def struct(cols: str, w: str, at: str, where: str) -> str:
+        every = f"struct({cols}{', ' if cols else ''}{_big(w)} AS __w, {_big(at)} AS __seq)"
+        return f"if({where}, {every}, NULL)" if where else every
+
+    return f"SELECT * FROM (SELECT {same}, inline(array({', '.join(struct(*c) for c in changes)})) FROM {table}) WHERE __w IS NOT NULL"
 
 
 def log_sql(name: str, dialect: str, table: str | None = None) -> str:
     """The SELECT of a log; `table` is what the base table is called there."""
     day = lambda c: _DAY[dialect].format(c)
     if name == "orders":
-        cols, t = "o_orderkey, o_custkey, {s} AS o_orderstatus, CAST(round(o_totalprice * 100) AS BIGINT) AS o_cents", table or "orders"
-        s = f"greatest(CAST(0 AS BIGINT), {day('o_orderdate')} - 365)"
-        pick = lambda status, w, at, where: f"SELECT {cols.format(s=status)}, {_big(w)} AS __w, {at} AS __seq FROM {t}{where}"
-        changed = " WHERE o_orderkey % 5 = 0 AND o_orderkey % 7 <> 0"
-        return _log([pick("o_orderstatus", "1", s, ""), pick("o_orderstatus", "-1", f"{s} + 30 + o_orderkey % 60", " WHERE o_orderkey % 7 = 0"), pick("o_orderstatus", "-1", f"{s} + 15", changed), pick("'U'", "1", f"{s} + 15", changed)])
+        s, changed = f"greatest(CAST(0 AS BIGINT), {day('o_orderdate')} - 365)", "o_orderkey % 5 = 0 AND o_orderkey % 7 <> 0"
+        cents = "CAST(round(o_totalprice * 100) AS BIGINT) AS o_cents"
+        is_now = "o_orderstatus AS o_orderstatus"
+        changes = [(is_now, "1", s, ""), (is_now, "-1", f"{s} + 30 + o_orderkey % 60", "o_orderkey % 7 = 0"), (is_now, "-1", f"{s} + 15", changed), ("'U' AS o_orderstatus", "1", f"{s} + 15", changed)]
+        return f"SELECT o_orderkey, o_custkey, o_orderstatus, o_cents, __w, __seq FROM ({_log(dialect, table or 'orders', f'o_orderkey, o_custkey, {cents}', changes)})"
     if name == "lineitem":
-        t, s = table or "lineitem", f"greatest(CAST(0 AS BIGINT), {day('l_shipdate')} - 365)"
-        cols = "l_orderkey, l_partkey, l_suppkey, l_linenumber, CAST(round(l_extendedprice * 100) AS BIGINT) AS l_cents"
-        return _log([f"SELECT {cols}, {_big('1')} AS __w, {s} AS __seq FROM {t}", f"SELECT {cols}, {_big('-1')} AS __w, {s} + 20 AS __seq FROM {t} WHERE (l_orderkey + l_linenumber) % 13 = 0"])
+        s = f"greatest(CAST(0 AS BIGINT), {day('l_shipdate')} - 365)"
+        return _log(dialect, table or "lineitem", "l_orderkey, l_partkey, l_suppkey, l_linenumber, CAST(round(l_extendedprice * 100) AS BIGINT) AS l_cents", [("", "1", s, ""), ("", "-1", f"{s} + 20", "(l_orderkey + l_linenumber) % 13 = 0")])
     moved = {
-        "customer": ("c_custkey", "c_custkey, c_nationkey, c_acctbal, {x}", "c_mktsegment", "'MOVED' AS c_mktsegment", 11, 37),
-        "supplier": ("s_suppkey", "s_suppkey, s_acctbal, {x}", "s_nationkey", "CAST((s_nationkey + 1) % 25 AS INT) AS s_nationkey", 5, 53),
-        "part": ("p_partkey", "p_partkey, {x}", "p_brand", "'Brand#99' AS p_brand", 17, 41),
+        "customer": ("c_custkey", "c_custkey, c_nationkey, CAST(round(c_acctbal * 100) AS BIGINT) AS c_balance", "c_mktsegment", "'MOVED'", 11, 37),
+        "supplier": ("s_suppkey", "s_suppkey, CAST(round(s_acctbal * 100) AS BIGINT) AS s_balance", "s_nationkey", "CAST((s_nationkey + 1) % 25 AS INT)", 5, 53),
+        "part": ("p_partkey", "p_partkey", "p_brand", "'Brand#99'", 17, 41),
     }
     if name in moved:
-        key, cols, old, new, every, step = moved[name]
-        t, at, where = table or name, f"1 + ({key} * {step}) % 2000", f" WHERE {key} % {every} = 0"
-        cols = cols.replace("c_acctbal", "CAST(round(c_acctbal * 100) AS BIGINT) AS c_balance").replace("s_acctbal", "CAST(round(s_acctbal * 100) AS BIGINT) AS s_balance")
-        return _log([f"SELECT {cols.format(x=old)}, {_big('1')} AS __w, {_big('0')} AS __seq FROM {t}", f"SELECT {cols.format(x=old)}, {_big('-1')} AS __w, {_big(at)} AS __seq FROM {t}{where}", f"SELECT {cols.format(x=new)}, {_big('1')} AS __w, {_big(at)} AS __seq FROM {t}{where}"])
+        key, same, column, new, every, step = moved[name]
+        at, where = f"1 + ({key} * {step}) % 2000", f"{key} % {every} = 0"
+        return _log(dialect, table or name, same, [(f"{column} AS {column}", "1", "0", ""), (f"{column} AS {column}", "-1", at, where), (f"{new} AS {column}", "1", at, where)])
     plain = {
         "region": ("r_regionkey, r_name", "0"),
         "nation": ("n_nationkey, n_name, n_regionkey", "0"),
@@ -60,12 +67,12 @@ def log_sql(name: str, dialect: str, table: str | None = None) -> str:
         return f"SELECT {cols}, {_big('1')} AS __w, {_big(at)} AS __seq FROM {t}"
     deleted = {"documents": ("doc_id, lang, source, n_chars", "doc_id % 400", "doc_id % 9 = 0", 60), "embeddings": ("vec_id, embedding, label", "vec_id % 100", "vec_id % 10 = 0", 40)}
     cols, at, where, later = deleted[name]
-    t = table or name
-    return _log([f"SELECT {cols}, {_big('1')} AS __w, {_big(at)} AS __seq FROM {t}", f"SELECT {cols}, {_big('-1')} AS __w, {_big(f'{at} + {later}')} AS __seq FROM {t} WHERE {where}"])
+    return _log(dialect, table or name, cols, [("", "1", at, ""), ("", "-1", f"{at} + {later}", where)])
 
 
 RELATIONS = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "labels", "conversations", "embeddings", "pages", "benchmark", "document_texts")
-#: Newest commit of the fixtures of these relations; a pin at or above it reads everything.
+#: At or above the newest commit of the fixtures of customer, orders, lineitem, supplier and part, whose commits are days; a pin there reads all of
+#: them. Commits of events are their numbers: their end is read from the log.
 LAST = 2200
 
 

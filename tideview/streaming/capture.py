@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Callable, Iterator
 
 import pandas as pd
@@ -26,26 +27,33 @@ def close_commits(changes: DataFrame, commits: DataFrame, delay: str) -> DataFra
     return once.join(known, near).withColumn(SEQ, F.col("seq")).drop("commit_txid", "commit_ts", "seq", "txid", "op_no", "change_ts")
 
 
-def append_and_pace(stream: DataFrame, log: StoredLog, pacer_step: Callable[[int], None], checkpoint: str, late: Callable[[DataFrame], None] | None = None) -> StreamingQuery:
-    """Each batch is appended to the log, and propagation may take a step up to the newest closed commit. Changes of commits that are already closed
-    would make finished deltas wrong: they go to `late`. A batch that runs again after a failure appends nothing twice."""
-    done: set[int] = set()
+def append_and_pace(stream: DataFrame, log: StoredLog, pacer_step: Callable[[int], None], checkpoint: str, late: Callable[[DataFrame], None] | None = None, open_commits: int = 0) -> StreamingQuery:
+    """Each batch is appended to the log, and propagation may take a step up to the newest closed commit.
+
+    open_commits: changes of this many commits behind the newest may still come (a commit may be split over batches, and commit records may come out of
+    order); the log is closed up to there only. Changes of commits that are closed already would make finished deltas wrong: they go to
+    `late`. A batch is an append of its own name in the log's manifest, so one that runs again, in this process or another, appends nothing twice;
+    `late` may then see its rows again.
+    """
+    stream_id = hashlib.sha256(checkpoint.encode()).hexdigest()[:8]
 
     def batch(df: DataFrame, batch_id: int) -> None:
-        if batch_id in done:
-            return
-        closed = log.closed_seq() if log.extents_known() else -1
-        df = df.persist()
-        try:
-            fresh = df.where(F.col(SEQ) > closed)
-            if late:
-                late(df.where(F.col(SEQ) <= closed))
-            if not fresh.isEmpty():
-                log.append(fresh)
-                pacer_step(log.closed_seq())
-        finally:
-            df.unpersist()
-        done.add(batch_id)
+        log.refresh()
+        part = f"batch-{stream_id}-{batch_id}"
+        if part not in log.manifest.get("parts", {}):
+            closed = log.manifest.get("closed", -1)
+            df = df.persist()
+            try:
+                if late:
+                    late(df.where(F.col(SEQ) <= closed))
+                fresh = df.where(F.col(SEQ) > closed)
+                newest = fresh.agg(F.max(SEQ)).first()[0]
+                if newest is None:
+                    return
+                log.append(fresh, part, max(closed, newest - open_commits, max((hi for _, _, hi in log.extents().values()), default=-1) - open_commits))
+            finally:
+                df.unpersist()
+        pacer_step(log.closed_seq())
 
     return stream.writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
