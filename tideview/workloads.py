@@ -2,24 +2,25 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .operators import baselines
-from .operators.algebra import SEQ, W, mismatches, net_effect
+from .operators import baselines, capture
+from .operators.algebra import SEQ, W, mismatches, negate, net_effect, plus
+from .operators.viewdelta import ViewApplier, ViewDelta
 from .plans import views as V
 from .plans.clock import CommitClock, ScriptedClock
 from .plans.correct import Sink, delta_corrected
-from .plans.ledger import Ledger
 from .plans.pacing import FixedPolicy, StaggeredPacer, UniformPacer
-from .plans.spec import BoundView, ViewSpec
+from .plans.spec import BoundView, ViewSpec, delta_sql, history_join_sql
 from .plans.sync import delta_telescoped
 from .plans.term import whole
 from .queries import applied, bind, queries, shown
-from .sources.changelog import ChangeLog
-from .sources.fixtures import LAST, Catalog
+from .shared import shared_folder
+from .sources.changelog import ChangeLog, StoredLog
+from .sources.control import ControlStore
+from .sources.fixtures import LAST, Catalog, load
+from .streaming import capture as capture_stream
 
 
 def _tiny(spark: SparkSession, one: list, two: list) -> BoundView:
@@ -51,35 +52,54 @@ def insert_meets_insert(spark: SparkSession, sf: str) -> DataFrame:
     return shown(sink.rows())
 
 
-def _ledger(spark: SparkSession, sf: str, spec: ViewSpec, run: Callable[[Sink], object], clock: CommitClock) -> DataFrame:
-    sink = Sink(bind(spark, sf, spec), clock)
-    sink.write = lambda term, pin: {}
-    run(sink)
-    return sink.ledger.to_df(spark)
+def _delta(spark: SparkSession, sf: str, spec: ViewSpec, clock: CommitClock, **options) -> ViewDelta:  # noqa: ANN003
+    root = shared_folder(spark)
+    return ViewDelta(bind(spark, sf, spec), clock, spark, f"{root}/delta", ControlStore(spark, f"{root}/control"), **options)
+
+
+def wrong_rows(delta: ViewDelta, sf: str, a: int, b: int) -> int:
+    """Rows by which a stored delta misses the history join."""
+    spec = delta.view.spec
+    base = {name: ChangeLog(delta.view.logs[i].df, name) for i, (_, name) in enumerate(spec.positions)}
+    for name, log in base.items():
+        log.df.createOrReplaceTempView(f"history_{spec.name}_{name}")
+    truth = delta.spark.sql(delta_sql(history_join_sql(spec, lambda r: f"SELECT * FROM history_{spec.name}_{r}"), a, b)).withColumnsRenamed({"cnt": W, "seq": SEQ})
+    return mismatches(delta.window(a, b), truth).count()
 
 
 def plane(spark: SparkSession, sf: str) -> DataFrame:
-    """W5. The rectangles of one delta of two relations, run while commits go on."""
-    return _ledger(spark, sf, V.V2, lambda s: delta_corrected(s, whole(2), (400, 400), 460, skip_empty=False), ScriptedClock(470, iter(range(3, 99)), LAST))
+    """W5. The rectangles of one delta of two relations, run one by one while commits go on, with what each wrote; `wrong` is by how many rows
+    their sum misses the history join."""
+    delta = _delta(spark, sf, V.V2, ScriptedClock(470, iter(range(3, 99)), LAST))
+    delta_corrected(delta, whole(2), (400, 400), 460, skip_empty=False)
+    return delta.ledger.to_df(spark).withColumn("wrong", F.lit(wrong_rows(delta, sf, 400, 460)))
 
 
 def three_uniform_steps(spark: SparkSession, sf: str) -> DataFrame:
-    """W6. Three intervals of 100 commits."""
-    return _ledger(spark, sf, V.V2, lambda s: UniformPacer(s, 400, FixedPolicy(100)).run_until(700), ScriptedClock(700, iter([9] * 99), 760))
+    """W6. Three intervals of 100 commits, run query by query."""
+    delta = _delta(spark, sf, V.V2, ScriptedClock(700, iter([9] * 99), 760))
+    UniformPacer(delta, 400, FixedPolicy(100)).run_until(700)
+    return delta.ledger.to_df(spark).withColumn("wrong", F.lit(wrong_rows(delta, sf, 400, 700)))
 
 
 def two_widths(spark: SparkSession, sf: str) -> DataFrame:
     """W7. The steps, and the mark after each, of two relations with intervals of their own."""
-    sink = Sink(bind(spark, sf, V.V2), ScriptedClock(700, iter([5] * 99), 800))
-    sink.write = lambda term, pin: {}
-    pacer = StaggeredPacer(sink, 400, [FixedPolicy(50), FixedPolicy(150)])
+    delta = _delta(spark, sf, V.V2, ScriptedClock(700, iter([5] * 99), 800))
+    pacer = StaggeredPacer(delta, 400, [FixedPolicy(50), FixedPolicy(150)])
     pacer.run_until(700)
-    return spark.createDataFrame([(k, *t) for k, t in enumerate(pacer.trace)], "step long, position long, lo long, hi long, ran long, hwm long")
+    steps = spark.createDataFrame([(k, *t) for k, t in enumerate(pacer.trace)], "step long, position long, lo long, hi long, ran long, hwm long")
+    return steps.withColumn("wrong", F.lit(wrong_rows(delta, sf, 400, 700)))
 
 
 def star(spark: SparkSession, sf: str) -> DataFrame:
-    """W8. Short intervals for facts and long ones for dimensions, against one interval for all."""
-    return queries()["ledger_pacers_star"](spark, sf)
+    """W8. Short intervals for facts and long ones for dimensions, against one interval for all, run query by query: the measures of both."""
+    out = []
+    for method in ("uniform", "staggered"):
+        delta = _delta(spark, sf, V.V4, CommitClock(600), method=method)
+        pacer = UniformPacer(delta, 400, FixedPolicy(50)) if method == "uniform" else StaggeredPacer(delta, 400, [FixedPolicy(w) for w in (50, 100, 200, 200)])
+        pacer.run_until(600)
+        out.append(delta.ledger.measures(spark).withColumn("wrong", F.lit(wrong_rows(delta, sf, 400, 600))))
+    return out[0].unionByName(out[1])
 
 
 def growth(spark: SparkSession, sf: str) -> DataFrame:
@@ -98,35 +118,69 @@ def busy_updates(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def suspended(spark: SparkSession, sf: str) -> DataFrame:
-    """W11. Propagation stops at a mark; apply goes on to it, and not beyond."""
-    sink = Sink(bind(spark, sf, V.V2), CommitClock(LAST))
-    pacer = UniformPacer(sink, 400, FixedPolicy(30))
+    """W11. Propagation is asked to pause after two steps: it stays at its mark, apply goes on to it and not beyond; then apply is asked to
+    pause, and propagation goes on. Rows of (mark, mat, moved_on, wrong)."""
+    root, rows = shared_folder(spark), []
+    control = ControlStore(spark, f"{root}/control")
+    delta = ViewDelta(bind(spark, sf, V.V2), CommitClock(LAST), spark, f"{root}/delta", control, together=True)
+    view = ViewApplier(spark, delta, f"{root}/view", control)
+    view.materialize(400)
+    pacer = UniformPacer(delta, 400, FixedPolicy(30))
+
+    def note() -> None:
+        truth = baselines.full_refresh(delta.view, view.mat).drop(SEQ)
+        wrong = net_effect(plus(view.read(), negate(truth)).withColumn(SEQ, F.lit(None).cast("long"))).count()
+        rows.append((pacer.hwm, view.mat, wrong))
+
+    pacer.step()
     pacer.step()
+    control.pause(delta.name, "propagate")
+    pacer.run_until(700)
+    view.advance_to(delta.hwm())
+    note()
+    control.resume(delta.name, "propagate")
+    control.pause(view.name, "apply")
     pacer.step()
-    mark = pacer.hwm
-    state = baselines.full_refresh(sink.view, 400)
-    done = net_effect(state.unionByName(sink.rows().where(F.col(SEQ) <= mark)))
-    return net_effect(done.unionByName(baselines.full_refresh(sink.view, mark).withColumn(W, -F.col(W)))).select(F.lit(mark).alias("mark"), W)
+    view.advance_to(delta.hwm())
+    note()
+    control.resume(view.name, "apply")
+    view.advance_to(delta.hwm())
+    note()
+    return spark.createDataFrame(rows, "mark long, mat long, wrong long")
 
 
 def late_commits(spark: SparkSession, sf: str) -> DataFrame:
-    """W12. Commit records come after the changes and out of order."""
-    return queries()["capture_uow"](spark, sf)
+    """W12. Commit records come after the changes and out of order, in batches of a stream. Rows by which the log that it leaves misses the one that a batch
+    join gives: none."""
+    root = shared_folder(spark)
+    changes = load(spark, sf, "events").select(F.expr("event_id div 10").alias("txid"), F.col("event_id").alias("op_no"), F.expr("timestampadd(SECOND, cast(event_id as int), timestamp'2024-01-01 00:00:00')").alias("change_ts"), F.expr("cast(round(value * 100) as bigint)").alias("v_cents"), F.lit(1).cast("long").alias(W))
+    commits = changes.select("txid").distinct().select("txid", F.expr("1 + (txid * 7919) % 1000003").alias("seq"), F.expr("timestampadd(SECOND, cast(txid * 10 + (txid * 37) % 50 as int), timestamp'2024-01-01 00:00:00')").alias("commit_ts"))
+    changes.repartition(4, "txid").write.parquet(f"{root}/changes")
+    commits.repartition(3, F.xxhash64("seq")).write.parquet(f"{root}/commits")
+    c = capture_stream.load_stream(spark, f"{root}/changes", changes.schema, 2)
+    m = capture_stream.load_stream(spark, f"{root}/commits", commits.schema, 1)
+    log = StoredLog(spark, f"{root}/log", "events")
+    q = capture_stream.append_and_pace(capture_stream.close_commits(c, m, "2 hours"), log, lambda closed: None, f"{root}/ck", open_commits=1_000_003)
+    q.awaitTermination()
+    if q.exception():
+        raise q.exception()
+    return mismatches(log.df, capture.capture_from_log(changes.select("txid", "v_cents", W), commits.select("txid", "seq")))
 
 
 def every_interval(spark: SparkSession, sf: str) -> DataFrame:
-    """W13. Sub-intervals that are wrong: none."""
-    return queries()["check_intervals_v2"](spark, sf)
+    """W13. Sub-intervals that are wrong, of two and of three relations, also under the staggered loop: none."""
+    return plus(*[queries()[f"check_intervals_{n}"](spark, sf) for n in ("v2", "staggered_v2", "v3")])
 
 
 def many_views(spark: SparkSession, sf: str) -> DataFrame:
-    """W14. Several views over the same logs: the ledger of one delta of each."""
-    cat, ledger = Catalog(spark, sf), Ledger()
+    """W14. Several views over the same logs, each propagated by itself: queries, what they wrote, rows that are wrong."""
+    cat, rows = Catalog(spark, sf), []
     for spec in (V.V2, V.V3, V.V4, V.V5):
-        sink = Sink(BoundView(spec, cat), CommitClock(460), ledger)
-        sink.write = lambda term, pin: {}
-        delta_corrected(sink, whole(spec.n), (400,) * spec.n, 460)
-    return ledger.by_kind(spark)
+        root = shared_folder(spark)
+        delta = ViewDelta(BoundView(spec, cat), CommitClock(460), spark, f"{root}/delta", ControlStore(spark, f"{root}/control"), together=True)
+        UniformPacer(delta, 400, FixedPolicy(60)).run_until(460)
+        rows.append((spec.name, spec.n, delta.ledger.n_queries(), sum(m["rows"] for m in delta.terms.values()), wrong_rows(delta, sf, 400, 460)))
+    return spark.createDataFrame(rows, "view string, relations long, n_queries long, rows_out long, wrong long")
 
 
 def check_timed_delta(view: BoundView, delta: DataFrame, a: int, b: int) -> DataFrame:
