@@ -21,6 +21,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         lbl.op8_lm_scores,
         bpe.op9_bpe_encode,
         suffixes.op10_repeated_passages,
+        chat.chat_typed_parts,
     ]
     return {f.__name__: f for f in found}
 
@@ -31,5 +32,6 @@ def oracle_sql() -> dict[str, str]:
         "op2_pivot_near_vectors": pivots.OP2_SQL,
         "op3_quality_cascade": cascade.OP3_SQL,
         "op6_chat_format": chat.OP6_SQL,
+        "chat_typed_parts": chat.TYPED_SQL,
         "op7_line_dedup": linededup.OP7_SQL,
     }
