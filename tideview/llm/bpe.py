@@ -5,12 +5,14 @@ broadcast. Every way to put a token together from two others is a pair key (left
 keys are searched for all neighbours of all words at once. A slice of documents is split into words, and its
 distinct words lie as symbols in one flat array. In each round every word that can still merge applies its
 lowest-rank pair wherever that occurs in it (from the left, where occurrences overlap), and only those words go
-on. A word of n symbols is done after at most as many rounds as it has distinct merges.
+on. A word of n symbols is done after at most as many rounds as it has distinct merges, each over what is left of it; for a word of
+thousands of symbols that would be quadratic, so words of more than LONG bytes take their merges from a heap instead.
 """
 
 from __future__ import annotations
 
 import base64
+import heapq
 from collections.abc import Iterator
 
 import numpy as np
@@ -25,6 +27,7 @@ from .common import documents, slices, text_column
 VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 _NONE = np.int64(1) << 40
+LONG = 1024
 
 
 class Vocabulary:
@@ -42,6 +45,7 @@ class Vocabulary:
                     keys.append(left << 32 | right)
                     merged.append(rank)
         order = np.argsort(np.array(keys, np.int64))
+        self._pairs: dict[int, int] | None = None
         self.keys, self.merged = np.array(keys, np.int64)[order], np.array(merged, np.int64)[order]
         by_id = sorted((rank, token) for token, rank in ranks.items())
         lengths = np.zeros(by_id[-1][0] + 2, np.int64)
@@ -56,6 +60,40 @@ class Vocabulary:
         at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
         return np.where(self.keys[at] == key, self.merged[at], _NONE)
 
+    def merge_long(self, symbols: np.ndarray) -> list[int]:
+        """Tokens of one long word: neighbours in a linked list, candidates in a heap by rank and place."""
+        if self._pairs is None:
+            self._pairs = dict(zip(self.keys.tolist(), self.merged.tolist()))
+        pairs, ids, n = self._pairs, symbols.tolist(), len(symbols)
+        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
+        rank = [*self.ranks_of(symbols[:-1], symbols[1:]).tolist(), int(_NONE)]
+        none = int(_NONE)
+        heap = [(r, i) for i, r in enumerate(rank) if r != none]
+        heapq.heapify(heap)
+        while heap:
+            r, i = heapq.heappop(heap)
+            if rank[i] != r:
+                continue  # merged away or changed meanwhile
+            gone = after[i]
+            ids[i], after[i], rank[gone] = r, after[gone], -1
+            if after[i] < n:
+                before[after[i]] = i
+                rank[i] = pairs.get(r << 32 | ids[after[i]], none)
+                if rank[i] != none:
+                    heapq.heappush(heap, (rank[i], i))
+            else:
+                rank[i] = none
+            left = before[i]
+            if left >= 0:
+                rank[left] = pairs.get(ids[left] << 32 | r, none)
+                if rank[left] != none:
+                    heapq.heappush(heap, (rank[left], left))
+        out, i = [], 0
+        while i < n:
+            out.append(ids[i])
+            i = after[i]
+        return out
+
     def encode_words(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """Token ids of all words in one array, and where each word's begin (len(words) + 1 long)."""
         lengths = np.fromiter(map(len, words), np.int64, len(words))
@@ -63,6 +101,15 @@ class Vocabulary:
         word = np.repeat(np.arange(len(words)), lengths)
         done_ids, done_words, done_at = [], [], []
         at = np.arange(len(symbols))  # orders the symbols of a word
+        if (lengths > LONG).any():
+            begins = np.cumsum(lengths) - lengths
+            for k in np.flatnonzero(lengths > LONG):
+                ids = np.array(self.merge_long(symbols[begins[k] : begins[k] + lengths[k]]), np.int64)
+                done_ids.append(ids)
+                done_words.append(np.full(len(ids), k))
+                done_at.append(begins[k] + np.arange(len(ids)))
+            stay = np.repeat(lengths <= LONG, lengths)
+            symbols, word, at = symbols[stay], word[stay], at[stay]
         while len(symbols):
             rank = np.full(len(symbols), _NONE)
             inner = np.flatnonzero(word[1:] == word[:-1])
