@@ -5,81 +5,125 @@ merge-anti-joined with the runs so far, and what is left is new: it becomes a ru
 level has `fanout` runs they are merged into one run of the next level, so there are never more than
 (fanout - 1) * log(batches) runs to look into and a hash is rewritten once per level.
 
-A run is a table in the shared folder, bucketed and sorted by hash: looking into it does not shuffle it.
-A run also holds the place (document, line) that brought the hash in, so the runs at the end are
-exactly the lines to keep, and no line ever has to meet all its copies in one task.
+A run is a table in the shared folder, bucketed and sorted by hash, one file a bucket. Looking into it neither shuffles nor
+sorts it, and merging runs is a merge join of buckets, as no two runs have a hash in common. Runs in a folder of one's own stay
+there, with a manifest of the levels, and the next batch, in whatever process, goes on from them.
+
+What a batch adds is also exactly what it keeps (document, line), so no line ever has to meet all its copies in one task.
 """
 
 from __future__ import annotations
 
+import hashlib
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import documents, drop_shared, shared_folder
+from ..sources.control import ControlStore
+from .common import documents, drop_shared, shared_folder, write_shared
 
 BATCHES = 4
 FANOUT = 2
+_ORDERED = "spark.sql.legacy.bucketedTableScan.outputOrdering"
+
+
+@contextmanager
+def ordered_buckets(spark: SparkSession) -> Iterator[None]:
+    """Scans of sorted buckets keep their order, which is so where a bucket is one file."""
+    before = spark.conf.get(_ORDERED)
+    spark.conf.set(_ORDERED, "true")
+    try:
+        yield
+    finally:
+        spark.conf.set(_ORDERED, before)
 
 
 class LineRuns:
-    """The runs, by level. `keep_new` is one batch's turn."""
+    """The runs, by level. `keep_new` is one batch's turn. With a root, an earlier process's runs are there again."""
 
-    def __init__(self, spark: SparkSession, fanout: int = FANOUT, buckets: int | None = None):
-        self.spark, self.fanout = spark, fanout
-        self.buckets = buckets or int(spark.conf.get("spark.sql.shuffle.partitions"))
-        self.levels: list[list[str]] = []
-        self.paths: dict[str, str] = {}
+    def __init__(self, spark: SparkSession, fanout: int = FANOUT, buckets: int | None = None, root: str | None = None):
+        self.spark, self.root, self.fanout = spark, (root or shared_folder(spark)).rstrip("/"), fanout
+        self.control = ControlStore(spark, f"{self.root}/manifest") if root else None
+        known = self.control.get("runs") if self.control else {}
+        self.buckets = known.get("buckets") or buckets or int(spark.conf.get("spark.sql.shuffle.partitions"))
+        self.levels: list[list[str]] = known.get("levels", [])
+        self.retired: list[str] = []
+
+    def table(self, run: str) -> DataFrame:
+        """A run's rows. The session's catalog has its table until `close`."""
+        self.spark.sql(f"CREATE TABLE IF NOT EXISTS {self._name(run)} (hash BIGINT, doc_id BIGINT, line_no INT) USING parquet CLUSTERED BY (hash) SORTED BY (hash) INTO {self.buckets} BUCKETS LOCATION '{self.root}/{run}'")
+        return self.spark.table(self._name(run))
+
+    def _name(self, run: str) -> str:
+        return f"line_run_{hashlib.sha256(f'{self.root}/{run}'.encode()).hexdigest()[:24]}"
 
     def _write(self, rows: DataFrame) -> str:
-        name, path = f"line_run_{uuid.uuid4().hex[:16]}", shared_folder(self.spark)
-        rows.repartition(self.buckets, "hash").write.bucketBy(self.buckets, "hash").sortBy("hash").option("path", path).saveAsTable(name)
-        self.paths[name] = path
-        return name
+        run = f"run-{uuid.uuid4().hex[:16]}"
+        with ordered_buckets(self.spark):
+            rows.write.bucketBy(self.buckets, "hash").sortBy("hash").option("path", f"{self.root}/{run}").saveAsTable(self._name(run))
+        return run
+
+    def _merged(self, runs: list[str]) -> DataFrame:
+        """Runs that share no hash as one, in their order: an outer merge join, bucket by bucket."""
 
-    def _add(self, name: str) -> None:
+        def pair(a: DataFrame, b: DataFrame) -> DataFrame:
+            b = b.withColumnsRenamed({c: f"{c}_b" for c in b.columns}).hint("merge")
+            return a.join(b, F.col("hash") == F.col("hash_b"), "full_outer").select(*[F.coalesce(c, f"{c}_b").alias(c) for c in a.columns])
+
+        return reduce(pair, [self.table(r) for r in runs])
+
+    def _add(self, run: str) -> None:
         level = 0
         while True:
             if level == len(self.levels):
                 self.levels.append([])
             runs = self.levels[level]
-            runs.append(name)
+            runs.append(run)
             if len(runs) < self.fanout:
                 return
-            merged = self.spark.table(runs[0])
-            for other in runs[1:]:
-                merged = merged.unionByName(self.spark.table(other))
-            name = self._write(merged)
-            self.drop(*runs)
+            run = self._write(self._merged(runs))
+            self.retired += runs
             runs.clear()
             level += 1
 
-    def keep_new(self, lines: DataFrame) -> None:
-        """lines: (hash, doc_id, line_no) of one batch; hashes that no run has are added with their first place."""
+    def keep_new(self, lines: DataFrame) -> DataFrame:
+        """lines: (hash, doc_id, line_no) of one batch; hashes that no run has are added with their first place. They are returned, and can be
+        read until `close`."""
         fresh = lines.groupBy("hash").agg(F.min(F.struct("doc_id", "line_no")).alias("at")).select("hash", "at.doc_id", "at.line_no")
         for runs in self.levels:
             for run in runs:
-                fresh = fresh.hint("merge").join(self.spark.table(run).select("hash"), "hash", "left_anti")
-        self._add(self._write(fresh))
+                fresh = fresh.hint("merge").join(self.table(run).select("hash"), "hash", "left_anti")
+        run = self._write(fresh.repartition(self.buckets, "hash"))
+        added = self.table(run)
+        self._add(run)
+        return added
 
     def all(self) -> DataFrame:
-        runs = [self.spark.table(r) for level in self.levels for r in level]
-        out = runs[0]
-        for other in runs[1:]:
-            out = out.unionByName(other)
-        return out
-
-    def drop(self, *names: str) -> None:
-        for name in names:
-            self.spark.sql(f"DROP TABLE {name}")
-            drop_shared(self.spark, self.paths.pop(name))
-
-
-def dedup_lines(docs: DataFrame, batches: int = BATCHES, fanout: int = FANOUT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+        return reduce(DataFrame.unionByName, [self.table(r) for level in self.levels for r in level])
+
+    def close(self) -> None:
+        """Publish the levels, if they are to stay, and remove what is not needed any more, in files and in the catalog."""
+        live = [r for level in self.levels for r in level]
+        if self.control:
+            self.control.update("runs", levels=self.levels, buckets=self.buckets)
+        for run in [*self.retired, *live]:
+            self.spark.sql(f"DROP TABLE IF EXISTS {self._name(run)}")
+        drop_shared(self.spark, *[f"{self.root}/{r}" for r in self.retired])
+        self.retired = []
+        if not self.control:
+            drop_shared(self.spark, self.root)
+            self.levels = []
+
+
+def dedup_lines(docs: DataFrame, batches: int = BATCHES, fanout: int = FANOUT, id_col: str = "doc_id", text_col: str = "text", runs_root: str | None = None) -> DataFrame:
     """All columns of docs; of every line (less the spaces around it) only the first in the corpus, by
     (document id, line number), stays in text_col.
 
+    runs_root: a folder of runs that earlier calls left and that this one adds to: lines of earlier calls' documents are repeats, too.
     Lines that are empty or of spaces only are layout and stay. Documents with a null id or text come back as they
     are and take no part; an empty text stays empty; a text whose lines are all repeats becomes ''. Rows that repeat
     an id are one document: a line number that is kept in one is kept in all. An empty table gives an empty result.
@@ -92,18 +136,20 @@ def dedup_lines(docs: DataFrame, batches: int = BATCHES, fanout: int = FANOUT, i
     path = shared_folder(spark)
     lines.select("batch", "doc_id", "line_no", F.when(F.col("line") != "", F.xxhash64("line")).alias("hash")).write.partitionBy("batch").parquet(path)
     table = spark.read.schema("doc_id long, line_no int, hash long, batch int").parquet(path)
-    runs = LineRuns(spark, fanout)
-    for b in range(len(set(cuts)) + 1):
-        runs.keep_new(table.where(F.col("batch") == b).where("hash IS NOT NULL").select("hash", "doc_id", "line_no"))
+    runs = LineRuns(spark, fanout, root=runs_root)
+    new = [runs.keep_new(table.where(F.col("batch") == b).where("hash IS NOT NULL").select("hash", "doc_id", "line_no")) for b in range(len(set(cuts)) + 1)]
     blank = table.where("hash IS NULL").select("doc_id", "line_no")
-    keep = runs.all().select("doc_id", "line_no").unionByName(blank).groupBy("doc_id").agg(F.array_sort(F.collect_set("line_no")).alias("keep"))
+    kept_lines = reduce(DataFrame.unionByName, [n.select("doc_id", "line_no") for n in new]).unionByName(blank)
+    keep, _ = write_shared(kept_lines.groupBy("doc_id").agg(F.array_sort(F.collect_set("line_no")).alias("keep")))
+    runs.close()
+    drop_shared(spark, path)
     # the lines travel instead of the text, so that they are split once and each kept line is one lookup
     others = [c for c in docs.columns if c != text_col]
     left = docs.select(F.struct(*others).alias("row") if others else F.struct(F.lit(0)).alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.split(F.col(text_col).cast("string"), "\n").alias("parts"))
     kept = F.array_join(F.transform(F.filter("keep", lambda i: i < F.size("parts")), lambda i: F.get("parts", i)), "\n")
-    new = F.when(F.col("doc_id").isNull() | F.col("parts").isNull(), F.array_join("parts", "\n")).otherwise(F.coalesce(kept, F.lit("")))
+    new_text = F.when(F.col("doc_id").isNull() | F.col("parts").isNull(), F.array_join("parts", "\n")).otherwise(F.coalesce(kept, F.lit("")))
     joined = left.join(keep.hint("shuffle_hash"), "doc_id", "left")
-    return joined.select(*[(new.cast(docs.schema[c].dataType) if c == text_col else F.col("row")[c]).alias(c) for c in docs.columns])
+    return joined.select(*[(new_text.cast(docs.schema[c].dataType) if c == text_col else F.col("row")[c]).alias(c) for c in docs.columns])
 
 
 def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
