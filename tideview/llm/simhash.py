@@ -6,7 +6,8 @@ chain in which, for every length l, the first l boxes differ in at most l*tau/m
 form of the pigeonhole principle on a ring). As tau < m, the first box of that chain is equal, the first
 two differ in at most one bit, and so on, so that candidates come from
 
-1. a shuffle by (box number, box value): equal first boxes meet;
+1. a shuffle by (box number, box value): equal first boxes meet. For a large corpus upper bits of the next box join the key, so that groups
+   grow in number and not in size; an entry also goes to the keys that differ in one of these bits, as the chain's budget allows;
 2. within it, all pairs of a small group; in a larger one a lookup of the chain's next boxes under each
    of the bit masks that their budgets allow (a table of where each value of these boxes begins);
 3. the full distance, and the budgets of all longer chains.
@@ -38,6 +39,8 @@ TAU = 20
 _KEY_BITS = 23
 #: In a group of at most so many entries all pairs are compared.
 _SMALL = 1024
+#: Entries that a group of the shuffle may have on average before its key takes another bit.
+GROUP_ENTRIES = 1 << 20
 #: Words looked at together when a slice is fingerprinted.
 _BLOCK = 1 << 17
 #: Pairs that are expanded at once.
@@ -148,10 +151,11 @@ def group_candidates(key: np.ndarray, masks: np.ndarray, bits: int) -> Iterator[
         yield from expand_all(rows, lo, begin[want + 1] - lo)
 
 
-def near_pairs(box: np.ndarray, ids: np.ndarray, fp: np.ndarray, tau: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+def near_pairs(box: np.ndarray, ids: np.ndarray, fp: np.ndarray, tau: int, sub: np.ndarray | None = None) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Index pairs of entries of equal (box number, box value) whose chain from that box is viable and
-    which lie within tau; each pair is given for the first of its viable boxes only."""
+    which lie within tau; each pair is given for the first of its viable boxes only. sub: a further part of the group's key."""
     boxes = layout(tau)
+    sub = np.zeros(len(fp), np.int64) if sub is None else sub
     value, rest, bits = (np.zeros(len(fp), np.int64) for _ in range(3))
     for b in np.unique(box):
         mine = np.flatnonzero(box == b)
@@ -159,9 +163,9 @@ def near_pairs(box: np.ndarray, ids: np.ndarray, fp: np.ndarray, tau: int) -> It
         for c in chain(b, tau):
             rest[mine] = rest[mine] << boxes[c][1] | box_values(fp[mine], *boxes[c]).astype(np.int64)
             bits[mine] += boxes[c][1]
-    order = np.lexsort((rest, value, box))
-    box, value, rest, bits, fp = box[order], value[order], rest[order], bits[order], fp[order]
-    edges = np.flatnonzero(np.concatenate(([True], (box[1:] != box[:-1]) | (value[1:] != value[:-1]), [True]))) if len(box) else []
+    order = np.lexsort((rest, sub, value, box))
+    box, value, sub, rest, bits, fp = box[order], value[order], sub[order], rest[order], bits[order], fp[order]
+    edges = np.flatnonzero(np.concatenate(([True], (box[1:] != box[:-1]) | (value[1:] != value[:-1]) | (sub[1:] != sub[:-1]), [True]))) if len(box) else []
     masks = {b: chain_masks(tau, b) for b in np.unique(box).tolist()}
     for lo, hi in zip(edges[:-1], edges[1:]):
         for a, b in group_candidates(rest[lo:hi], masks[int(box[lo])], int(bits[lo])):
@@ -216,9 +220,18 @@ def forest(parent: np.ndarray, a: np.ndarray, b: np.ndarray) -> None:
             np.minimum.at(parent, np.maximum(a, b), np.minimum(a, b))
 
 
-def group_edges(entries: DataFrame, tau: int = TAU) -> DataFrame:
+def key_bits(entries: int, tau: int = TAU, group_entries: int = GROUP_ENTRIES) -> int:
+    """Bits of the next box in the shuffle's key, so that groups have about `group_entries` of so many entries at most."""
+    boxes = layout(tau)
+    bits, narrow = 0, min(b for _, b in boxes)
+    while bits < narrow and (1 + bits) * entries / (1 << narrow + bits) > group_entries:
+        bits += 1
+    return bits
+
+
+def group_edges(entries: DataFrame, tau: int = TAU, sub_bits: int = 0) -> DataFrame:
     """entries: (doc_id, h1, h2), distinct fingerprints. Edges (src, dst), dst < src, that connect
-    exactly what pairs within tau connect."""
+    exactly what pairs within tau connect. sub_bits: upper bits of the next box that are part of the shuffle's key."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = pa.Table.from_batches(batches, schema=None) if (batches := list(batches)) else None
@@ -229,7 +242,7 @@ def group_edges(entries: DataFrame, tau: int = TAU) -> DataFrame:
         # entries appear once for each box; give them one node each
         nodes, node = np.unique(ids, return_inverse=True)
         parent = np.arange(len(nodes))
-        for a, b in near_pairs(box, ids, fp, tau):
+        for a, b in near_pairs(box, ids, fp, tau, table["sub"].to_numpy().astype(np.int64)):
             forest(parent, node[a], node[b])
         while (parent != parent[parent]).any():
             parent = parent[parent]
@@ -244,22 +257,31 @@ def group_edges(entries: DataFrame, tau: int = TAU) -> DataFrame:
             out = out.bitwiseOR(F.shiftleft("h2", 64 - at))
         return out.bitwiseAND(F.lit((1 << bits) - 1))
 
-    boxed = entries.select("doc_id", "h1", "h2", F.posexplode(F.array(*[value(*b) for b in layout(tau)])).alias("box", "value"))
-    return boxed.repartition("box", "value").select("doc_id", "h1", "h2", "box").mapInArrow(run, "src long, dst long")
-
-
-def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+    boxes = layout(tau)
+    values = [value(*b) for b in boxes]
+    if not sub_bits:
+        boxed = entries.select("doc_id", "h1", "h2", F.posexplode(F.array(*values)).alias("box", "value")).withColumn("sub", F.lit(0))
+    else:
+        # a chain's first two boxes may differ in 2 * tau // m bits, which is one at most
+        flips = [0, *(1 << i for i in range(sub_bits))] if 2 * tau // len(boxes) else [0]
+        upper = [F.shiftright(values[(b + 1) % len(boxes)], boxes[(b + 1) % len(boxes)][1] - sub_bits) for b in range(len(boxes))]
+        keys = F.array(*[F.struct(F.lit(b).alias("box"), v.alias("value"), u.bitwiseXOR(F.lit(flip)).cast("int").alias("sub")) for b, (v, u) in enumerate(zip(values, upper)) for flip in flips])
+        boxed = entries.select("doc_id", "h1", "h2", F.inline(keys))
+    return boxed.repartition("box", "value", "sub").select("doc_id", "h1", "h2", "box", "sub").mapInArrow(run, "src long, dst long")
+
+
+def components(edges: DataFrame) -> DataFrame:
     """(node, root) of every node of the edges (src, dst): root is the least node of its component.
 
     Alternating star contraction: every round links the larger neighbours of a node, then the
     smaller ones, to its least neighbour; the number of rounds grows with the logarithm of a
-    component's length. Each round is written to the shared folder, so that nothing is
+    component's length, and the last one finds nothing to move. Each round is written to the shared folder, so that nothing is
     recomputed when an executor is lost.
     """
     spark = edges.sparkSession
     old: list[str] = []
     now, path = write_shared(edges.where("src <> dst").select("src", "dst").distinct())
-    for _ in range(max_rounds):
+    while True:
         both = now.select("src", "dst").unionByName(now.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
         least = both.groupBy("src").agg(F.least(F.min("dst"), F.col("src")).alias("low"))
         large = both.join(least, "src").where("dst > src").select(F.col("dst").alias("src"), F.col("low").alias("dst")).distinct()
@@ -273,7 +295,6 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         if not moved:
             drop_shared(spark, *old)
             return now.select(F.col("src").alias("node"), F.col("dst").alias("root"))
-    raise RuntimeError(f"components: not settled after {max_rounds} rounds")
 
 
 def near_duplicates(docs: DataFrame, tau: int = TAU, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -285,7 +306,7 @@ def near_duplicates(docs: DataFrame, tau: int = TAU, id_col: str = "doc_id", tex
     """
     fps, _ = write_shared(fingerprints(docs, id_col, text_col))
     entries = fps.groupBy("h1", "h2").agg(F.min("doc_id").alias("doc_id"))
-    roots = components(group_edges(entries, tau))
+    roots = components(group_edges(entries, tau, key_bits(fps.count(), tau)))
     lead = entries.withColumnRenamed("doc_id", "node").join(roots, "node", "left").select("h1", "h2", F.coalesce("root", "node").alias("keeper"))
     members = fps.join(lead, ["h1", "h2"]).select("doc_id", "keeper").distinct()
     # a copy of a lone fingerprint has another id than its keeper; a keeper is shown if it keeps something
