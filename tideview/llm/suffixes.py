@@ -11,8 +11,10 @@ fingerprints, whose bits grow with the number of buckets).
 * Pass 2, within a bucket: order by the rest of the first digit; suffixes that are alone leave.
 * Pass 3: order each remaining group by the second digit; suffixes that are alone leave.
 
+A document is (id, hash of its text): rows that are equal in both are one document, rows that share an id only are two.
+
 The groups that are left are the repeated windows. In each, the window that comes first by
-(document id, position) is the original, the others are copies that point to it. Copies go back
+(document id, hash of the text, position) is the original, the others are copies that point to it. Copies go back
 to their documents in one more shuffle and runs of copies with one source become a span.
 The number of buckets follows the corpus, so a bucket has about `bucket_keys` suffixes at any size.
 """
@@ -32,7 +34,7 @@ THRESHOLD = 50
 BUCKET_KEYS = 2 << 20
 _B = 0xD1342543DE82EF95
 _B_INV = pow(_B, -1, 1 << 64)
-SPAN = "doc_id long, begin_word int, end_word int, first_doc_id long, first_begin_word int"
+SPAN = "doc_id long, mark long, begin_word int, end_word int, first_doc_id long, first_begin_word int"
 
 
 def window_hashes(h: np.ndarray, widths: tuple[int, ...]) -> list[np.ndarray]:
@@ -86,7 +88,7 @@ def scatter(docs: DataFrame, threshold: int, bits: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            col, doc_ids = text_column(batch, "text"), batch.column("doc_id").to_numpy(zero_copy_only=False)
+            col, doc_ids = text_column(batch, "text"), np.stack([batch.column(c).to_numpy(zero_copy_only=False) for c in ("doc_id", "mark")], 1)
             for lo, hi in slices(col):
                 h, rows = token_hashes(col, lo, hi)
                 n = np.maximum(np.diff(rows) - threshold + 1, 0)  # windows of each row
@@ -130,6 +132,10 @@ def refine(table: pa.Table, back: int) -> pa.Table:
         return np.concatenate([np.frombuffer(x.as_buffer(), kind) for x in table[name]])
 
     schema = pa.schema([("part", pa.int32())] + [(x, pa.binary()) for x in ("ids", "counts", "gaps", "firsts", "shifts")])
+
+    def of_runs(column: int) -> np.ndarray:
+        return np.concatenate([np.repeat(np.frombuffer(i.as_buffer(), np.int64)[column::2], np.frombuffer(c.as_buffer(), np.int32)) for i, c in zip(table["ids"], table["counts"])])[index]
+
     n = sum(len(x.as_buffer()) for x in table["rest1"]) // 4
     key = joined("rest1", np.uint32).astype(U) << U(32) | np.arange(n, dtype=U)
     key.sort()
@@ -142,67 +148,92 @@ def refine(table: pa.Table, back: int) -> pa.Table:
     index = index[order[keep]]
     if not len(index):
         return schema.empty_table()
-    doc = np.concatenate([np.repeat(np.frombuffer(i.as_buffer(), np.int64), np.frombuffer(c.as_buffer(), np.int32)) for i, c in zip(table["ids"], table["counts"])])[index]
+    doc, mark = of_runs(0), of_runs(1)
     pos = np.concatenate([undo_gaps(np.frombuffer(c.as_buffer(), np.int32), unplanes(g.as_py(), np.int32)) for g, c in zip(table["gaps"], table["counts"])])[index]
-    order = np.lexsort((pos, doc, group))
-    doc, pos, group = doc[order], pos[order], group[order]
+    order = np.lexsort((pos, mark, doc, group))
+    doc, mark, pos, group = doc[order], mark[order], pos[order], group[order]
+    new = np.ones(len(doc), bool)  # a row that is there twice is one document
+    new[1:] = (doc[1:] != doc[:-1]) | (mark[1:] != mark[:-1]) | (pos[1:] != pos[:-1]) | (group[1:] != group[:-1])
+    doc, mark, pos, group = doc[new], mark[new], pos[new], group[new]
     starts, counts = runs_of(group)
     first, shift = np.repeat(doc[starts], counts), np.repeat(pos[starts], counts) - pos
     copy = np.ones(len(doc), bool)
     copy[starts] = False
-    doc, pos, first, shift = doc[copy], pos[copy], first[copy], shift[copy].astype(np.int32)
+    doc, mark, pos, first, shift = doc[copy], mark[copy], pos[copy], first[copy], shift[copy].astype(np.int32)
+    if not len(doc):
+        return schema.empty_table()
     part = (mix(doc.view(U)) % U(back)).astype(np.int64)
-    order = np.lexsort((pos, doc, part))
-    doc, pos, first, shift, part = doc[order], pos[order], first[order], shift[order], part[order]
+    order = np.lexsort((pos, mark, doc, part))
+    doc, mark, pos, first, shift, part = doc[order], mark[order], pos[order], first[order], shift[order], part[order]
+    new = np.ones(len(doc), bool)
+    new[1:] = (doc[1:] != doc[:-1]) | (mark[1:] != mark[:-1])
+    row = np.cumsum(new)
     out: list[list] = [[] for _ in schema]
     for i, m in zip(*runs_of(part)):
         cut = slice(i, i + m)
-        starts, counts = runs_of(doc[cut])
+        starts, counts = runs_of(row[cut])
         begin = starts[:1]
-        for to, value in zip(out, (part[i], doc[cut][starts].tobytes(), counts.tobytes(), planes(gaps_within(starts, pos[cut].astype(np.int32))), planes(gaps_within(begin, first[cut])), planes(gaps_within(begin, shift[cut])))):
+        for to, value in zip(out, (part[i], np.stack([doc[cut][starts], mark[cut][starts]], 1).tobytes(), counts.tobytes(), planes(gaps_within(starts, pos[cut].astype(np.int32))), planes(gaps_within(begin, first[cut])), planes(gaps_within(begin, shift[cut])))):
             to.append(value)
     return pa.table([pa.array(x, f.type) for x, f in zip(out, schema)], schema=schema)
 
 
 def spans_of(table: pa.Table, threshold: int) -> pa.Table:
     """Runs of copies of one source, of one group of documents."""
-    doc, pos, first, shift = [], [], [], []
+    doc, mark, pos, first, shift = [], [], [], [], []
     for row in table.select(["ids", "counts", "gaps", "firsts", "shifts"]).to_pylist():
         counts = np.frombuffer(row["counts"], np.int32)
-        doc.append(np.repeat(np.frombuffer(row["ids"], np.int64), counts))
+        for to, own in zip((doc, mark), np.frombuffer(row["ids"], np.int64).reshape(-1, 2).T):
+            to.append(np.repeat(own, counts))
         pos.append(undo_gaps(counts, unplanes(row["gaps"], np.int32)))
         first.append(np.cumsum(unplanes(row["firsts"], np.int64)))
         shift.append(np.cumsum(unplanes(row["shifts"], np.int32), dtype=np.int32))
-    d, p, f, s = map(np.concatenate, (doc, pos, first, shift))
-    order = np.lexsort((p, d))
-    d, p, f, s = d[order], p[order], f[order], s[order]
+    d, m, p, f, s = map(np.concatenate, (doc, mark, pos, first, shift))
+    order = np.lexsort((p, m, d))
+    d, m, p, f, s = d[order], m[order], p[order], f[order], s[order]
     new = np.ones(len(d), bool)
-    new[1:] = (d[1:] != d[:-1]) | (p[1:] != p[:-1] + 1) | (f[1:] != f[:-1]) | (s[1:] != s[:-1])
+    new[1:] = (d[1:] != d[:-1]) | (m[1:] != m[:-1]) | (p[1:] != p[:-1] + 1) | (f[1:] != f[:-1]) | (s[1:] != s[:-1])
     at = np.flatnonzero(new)
     last = np.append(at[1:], len(d)) - 1
-    return pa.table({"doc_id": d[at], "begin_word": p[at].astype(np.int32), "end_word": (p[last] + threshold).astype(np.int32), "first_doc_id": f[at], "first_begin_word": (p + s)[at].astype(np.int32)})
-
+    return pa.table({"doc_id": d[at], "mark": m[at], "begin_word": p[at].astype(np.int32), "end_word": (p[last] + threshold).astype(np.int32), "first_doc_id": f[at], "first_begin_word": (p + s)[at].astype(np.int32)})
 
-def repeated_passages(docs: DataFrame, threshold: int = THRESHOLD, bucket_keys: int = BUCKET_KEYS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Spans of words [begin_word, end_word) of doc_id in which every window of `threshold` words also occurs
-    earlier, in first_doc_id at the same distance from first_begin_word. "Earlier" is by (document id, word).
 
-    A text of fewer words than the threshold, an empty or null text, and a document without an id have no span.
-    A window that repeats within its own text is a copy of that text's first one. Rows that repeat an id take
-    part one by one. An empty table gives an empty result; other columns are not looked at.
-    """
+def marked_passages(docs: DataFrame, threshold: int, bucket_keys: int, id_col: str, text_col: str) -> DataFrame:
+    """repeated_passages, with each document's mark (the hash of its text)."""
     own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).where("doc_id IS NOT NULL AND text IS NOT NULL")
     size = own.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     bits = max(0, int(size / 6 / bucket_keys).bit_length())
     buckets = 1 << bits
+    own = own.withColumn("mark", F.xxhash64("text"))
     copies = scatter(own, threshold, bits).groupBy("bucket").applyInArrow(lambda t: refine(t, buckets), "part int, ids binary, counts binary, gaps binary, firsts binary, shifts binary")
     return copies.groupBy("part").applyInArrow(lambda t: spans_of(t, threshold), SPAN)
 
 
-def cut_spans(docs: DataFrame, spans: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(all columns of docs, with text_col less the words that the spans cover). Bytes between two kept words stay as they are."""
-    place, key = fresh(docs, "spans"), fresh(docs, "span_id")
-    lists = spans.groupBy(F.col("doc_id").alias(key)).agg(F.array_sort(F.collect_list(F.struct("begin_word", "end_word"))).alias(place))
+def repeated_passages(docs: DataFrame, threshold: int = THRESHOLD, bucket_keys: int = BUCKET_KEYS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """Spans of words [begin_word, end_word) of doc_id in which every window of `threshold` words also occurs
+    earlier, in first_doc_id at the same distance from first_begin_word. "Earlier" is by (document id, word).
+
+    A text of fewer words than the threshold, an empty or null text, and a document without an id have no span.
+    A window that repeats within its own text is a copy of that text's first one. Equal rows are one document; of different
+    texts of one id one is earlier, by a hash. An empty table gives an empty result; other columns are not looked at.
+    """
+    return marked_passages(docs, threshold, bucket_keys, id_col, text_col).drop("mark")
+
+
+def cut_repeats(docs: DataFrame, threshold: int = THRESHOLD, bucket_keys: int = BUCKET_KEYS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """docs, all columns and rows, less every span of repeated_passages in its text. Of each passage one occurrence stays, also where rows repeat an id:
+    spans belong to a text, not only to an id, and equal rows stay equal."""
+    mark = fresh(docs, "mark")
+    spans = marked_passages(docs, threshold, bucket_keys, id_col, text_col)
+    return cut_spans(docs.withColumn(mark, F.xxhash64(F.col(text_col).cast("string"))), spans, id_col, text_col, mark).drop(mark)
+
+
+def cut_spans(docs: DataFrame, spans: DataFrame, id_col: str = "doc_id", text_col: str = "text", mark_col: str | None = None) -> DataFrame:
+    """(all columns of docs, with text_col less the words that the spans cover). Bytes between two kept words stay as they are.
+    mark_col: a column of docs that a span's mark must equal."""
+    place, key, own = fresh(docs, "spans"), fresh(docs, "span_id"), fresh(docs, "span_mark")
+    names = [F.col("doc_id").alias(key), *([F.col("mark").alias(own)] if mark_col else [])]
+    lists = spans.groupBy(*names).agg(F.array_sort(F.collect_list(F.struct("begin_word", "end_word"))).alias(place))
     fields = docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -214,7 +245,8 @@ def cut_spans(docs: DataFrame, spans: DataFrame, id_col: str = "doc_id", text_co
                     new[i] = without_words(new[i], [(x["begin_word"], x["end_word"]) for x in spans[int(i)].as_py()])
             yield pa.RecordBatch.from_arrays([pa.array(new, texts.type) if c == text_col else batch.column(c) for c in fields], names=fields)
 
-    joined = docs.join(lists, F.col(id_col) == F.col(key), "left").drop(key)
+    same = F.col(id_col) == F.col(key)
+    joined = docs.join(lists, same & (F.col(mark_col) == F.col(own)) if mark_col else same, "left").drop(key, own)
     return joined.mapInArrow(run, docs.schema)
 
 
