@@ -8,15 +8,14 @@ token's polynomial hash as one difference, which a 64-bit mixer then spreads.
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
+from ..shared import shared_folder
+
 U = np.uint64
 _R = 0x9E3779B97F4A7C15 | 1
 _R_INV = pow(_R, -1, 1 << 64)
@@ -110,17 +109,6 @@ def token_hashes(col: pa.Array, lo: int, hi: int) -> tuple[np.ndarray, np.ndarra
     return hash_runs(data, first, last), rows
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """A new path in the folder that all executors share: spark.checkpoint.dir, or where
-    that is unset (tests on one machine) a temporary folder that then becomes the setting."""
-    sc = spark.sparkContext
-    base = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
-    if not base:
-        base = tempfile.mkdtemp(prefix="tideview-")
-        sc.setCheckpointDir(base)
-    return f"{base.rstrip('/')}/tideview-{os.getpid()}-{uuid.uuid4().hex[:12]}"
-
-
 def write_shared(df: DataFrame, **options: str) -> tuple[DataFrame, str]:
     """Write the frame in the shared folder and read it again; the written table has no lineage."""
     spark = df.sparkSession
