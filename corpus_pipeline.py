@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tideview.llm import cascade, linededup, packing, simhash, suffixes
-from tideview.llm.common import documents, write_shared
+from tideview.llm.common import documents, drop_shared, write_shared
 
 
 def _tidy(docs: DataFrame) -> DataFrame:
@@ -24,22 +24,27 @@ def _tidy(docs: DataFrame) -> DataFrame:
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that no quality rule rejects, unchanged. Null and empty texts go."""
     return cascade.keep_good(docs)
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of every line the first in the corpus stays; documents of which nothing visible is left go. Null ids and texts take no part."""
     return _tidy(linededup.dedup_lines(docs))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near duplicates, unchanged. Null ids, null texts and texts without a word stay."""
     return simhash.keep_one_of_each(docs)
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return _tidy(suffixes.cut_spans(docs, suffixes.repeated_passages(docs)))
+    """Of every passage of 50 words or more one occurrence stays; documents of which nothing visible is left go."""
+    return _tidy(suffixes.cut_repeats(docs))
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of documents in bins of 2,048 words. Texts without a word have no piece."""
     return packing.harmonic_pack(docs)
 
 
@@ -57,7 +62,11 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = documents(spark, sf_dir)
+    """The pieces of the documents that the stages keep. A stage's table goes when the next one is written; the last one stays for the result."""
+    docs, before = documents(spark, sf_dir), None
     for _, stage in STAGES[:-1]:
-        docs, _path = write_shared(stage(spark, docs, sf_dir))
+        docs, path = write_shared(stage(spark, docs, sf_dir))
+        if before:
+            drop_shared(spark, before)
+        before = path
     return STAGES[-1][1](spark, docs, sf_dir)
