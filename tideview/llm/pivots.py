@@ -134,7 +134,27 @@ def op2_pivot_near_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_vectors(spark.read.parquet(f"{sf_dir}/embeddings.parquet"))
 
 
-#: All pairs, by brute force. The index is approximate by design; pairs this close share their pivots.
+def with_copies(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The embeddings and a near copy of each (cosine about 0.995), made by a formula."""
+    e = spark.read.parquet(f"{sf_dir}/embeddings.parquet").select("vec_id", "embedding")
+    moved = F.transform("embedding", lambda x, i: (x.cast("double") + (((i + 1) * 7 + F.col("vec_id") * 3) % 11 - 5) * 0.004).cast("float"))
+    return e.unionByName(e.select((F.col("vec_id") + 10_000_000).alias("vec_id"), moved.alias("embedding")))
+
+
+def near_vector_copies(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_vectors(with_copies(spark, sf_dir))
+
+
+COPIES_SQL = f"""
+WITH every AS (
+  SELECT vec_id, embedding FROM embeddings UNION ALL
+  SELECT vec_id + 10000000, list_transform(embedding, lambda x, i: CAST(CAST(x AS DOUBLE) + ((i * 7 + vec_id * 3) % 11 - 5) * 0.004 AS FLOAT)) FROM embeddings)
+SELECT DISTINCT a.vec_id AS vec_a, b.vec_id AS vec_b FROM every a JOIN every b ON a.vec_id < b.vec_id
+WHERE list_cosine_similarity(a.embedding, b.embedding) >= {COSINE}
+"""
+
+#: All pairs, by brute force. The index is approximate by design; pairs this close share their pivots. The given embeddings have no pair that
+#: is so near, so near_vector_copies looks at them together with copies.
 OP2_SQL = f"""
 SELECT DISTINCT a.vec_id AS vec_a, b.vec_id AS vec_b FROM embeddings a JOIN embeddings b ON a.vec_id < b.vec_id
 WHERE list_cosine_similarity(a.embedding, b.embedding) >= {COSINE}

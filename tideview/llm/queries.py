@@ -22,6 +22,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         bpe.op9_bpe_encode,
         suffixes.op10_repeated_passages,
         chat.chat_typed_parts,
+        pivots.near_vector_copies,
     ]
     return {f.__name__: f for f in found}
 
@@ -33,5 +34,6 @@ def oracle_sql() -> dict[str, str]:
         "op3_quality_cascade": cascade.OP3_SQL,
         "op6_chat_format": chat.OP6_SQL,
         "chat_typed_parts": chat.TYPED_SQL,
+        "near_vector_copies": pivots.COPIES_SQL,
         "op7_line_dedup": linededup.OP7_SQL,
     }
