@@ -250,3 +250,13 @@ def test_event_views_reach_the_end_of_the_log(spark):
         assert sorted(map(tuple, got.collect())) == sorted(want) and max(r[got.columns.index("seq")] for r in want) > 5000
         if where:
             assert len(want) == con.execute(f"SELECT count(*) FROM events WHERE {where}").fetchone()[0]
+
+
+def test_queries_of_changes_alone_are_merged(spark):
+    """In one pass, adjacent windows of queries without relations are one query; the rows are the same."""
+    h = [[("x", 1, 0), ("x", 1, 4), ("x", -1, 6)], [("x", 1, 2), ("x", -1, 5)]]
+    sink = Sink(view_of(spark, h), CommitClock(9))
+    for lo, hi in ((0, 3), (3, 5), (5, 9)):
+        sink.run(Term((Window(lo, hi), Window(0, 9)), -1), 9)
+    sink.run(whole(2).with_window(0, 0, 9), 9)
+    assert bag_equal(sink.rows(), sink.rows(together=False), keep_seq=True)

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from ..operators.algebra import SEQ, net_effect, plus
 from ..plans.clock import CommitClock
 from ..plans.correct import Sink, delta_corrected
+from ..plans.fuse import fused
 from ..plans.ledger import Ledger
 from ..plans.pacing import FixedPolicy, StaggeredPacer, UniformPacer
 from ..plans.spec import BoundView
@@ -37,13 +38,9 @@ def refresh_atomic(view: BoundView, state: DataFrame, a: int, b: int, method: st
 
 
 def refresh_per_commit(view: BoundView, a: int, b: int, fuse: int = 1) -> DataFrame:
-    """A delta inside every transaction: as many subset expansions as commits. fuse > 1 takes that many commits at once."""
-    out = []
-    for s in range(a, b, fuse):
-        to = min(b, s + fuse)
-        if any(not log.is_empty(s, to) for log in view.logs):
-            out.append(delta_subset_expansion(view, s, to))
-    return plus(*out) if out else delta_subset_expansion(view, a, a)
+    """A delta inside every transaction: as many subset expansions as commits, read here in one pass. fuse > 1 takes that many commits at once."""
+    runs = [(t, min(b, s + fuse)) for s in range(a, b, fuse) for t in subset_terms(view.n, s, min(b, s + fuse)) if not t.is_empty(view)]
+    return fused(view, runs) if runs else delta_subset_expansion(view, a, a)
 
 
 def propagate_then_apply(view: BoundView, state: DataFrame, a: int, b: int, apply_at: int) -> DataFrame:

@@ -4,7 +4,8 @@ A query takes, of every log, the rows of an interval of commits: a change window
 log rows that joins is a result of exactly those queries in whose intervals its commits lie. All combinations with a change after the
 first window's beginning are joined once, split by the first position that has such a change (n joins for an n-way view,
 each beginning with changes), and then meet the list of queries, which is small and broadcast. Rows are those of the separate
-queries, also those that cancel; only queries of the same operands are one, with the sum of their signs.
+queries, also those that cancel, but that queries of the same operands are one, with the sum of their signs, and so are
+queries of changes alone whose windows are adjacent.
 """
 
 from __future__ import annotations
@@ -16,10 +17,12 @@ from pyspark.sql import functions as F
 
 from ..operators.algebra import SEQ, W, plus
 from .spec import BoundView
-from .term import Term, combine_seq
+from .term import Term, combine_seq, merge_terms
 
 #: Below every commit.
 _BEGIN = -1
+#: Merging looks at all pairs of queries; longer lists are left as they are.
+_MERGED = 200
 
 
 def fused(view: BoundView, runs: list[tuple[Term, int]], rule: str = "min") -> DataFrame:
@@ -28,7 +31,10 @@ def fused(view: BoundView, runs: list[tuple[Term, int]], rule: str = "min") -> D
     begin = min(o.lo for t, _ in runs for o in t.operands if o is not None)
     reach = [max(t.operands[i].hi if t.operands[i] else pin for t, pin in runs) for i in range(n)]
     merged: dict[tuple, int] = {}
-    for t, pin in runs:
+    # queries of changes alone do not depend on when they run: adjacent ones are one
+    alone = [t for t, _ in runs if not t.base_positions()]
+    alone = [(t, 0) for t in (merge_terms(alone) if len(alone) <= _MERGED else alone)]
+    for t, pin in [*alone, *((t, pin) for t, pin in runs if t.base_positions())]:
         key = tuple(x for o in t.operands for x in ((o.lo, o.hi, True) if o else (_BEGIN, pin, False)))
         merged[key] = merged.get(key, 0) + t.sign
     fields = ", ".join(f"__lo{i} long, __hi{i} long, __d{i} boolean" for i in range(n))

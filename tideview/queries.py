@@ -235,6 +235,7 @@ delta_query("turns_v12", V.V12, 0, 450)(lambda v: corrected(v, 0, 450))
 delta_query("pages_v13", V.V13, 0, 200)(lambda v: corrected(v, 0, 200))
 delta_query("contains_v14", V.V14, 0, 400)(lambda v: corrected(v, 0, 400))
 delta_query("per_commit_v2", V.V2, 400, 412)(lambda v: baselines.refresh_per_commit(v, 400, 412))
+to_the_end("per_commit_v2_whole", V.V2, lambda v, end: baselines.refresh_per_commit(v, 0, end))
 delta_query("row_budget_v2", V.V2, 400, 700)(lambda v: _row_budget(v))
 
 

@@ -13,7 +13,6 @@ from .plans.clock import CommitClock, ScriptedClock
 from .plans.correct import Sink, delta_corrected
 from .plans.pacing import FixedPolicy, StaggeredPacer, UniformPacer
 from .plans.spec import BoundView, ViewSpec, delta_sql, history_join_sql
-from .plans.sync import delta_telescoped
 from .plans.term import whole
 from .queries import applied, bind, queries, shown
 from .shared import shared_folder
@@ -34,8 +33,8 @@ def late_decision(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def daily_results(spark: SparkSession, sf: str) -> DataFrame:
-    """W2. Revenue by segment at every 30th commit, from one delta."""
-    return queries()["agg_daily_v9"](spark, sf)
+    """W2. Revenue by segment and status at every 30th commit: groups that are kept, moved by applying the delta at each of them."""
+    return queries()["agg_applied_v9"](spark, sf)
 
 
 def delete_meets_delete(spark: SparkSession, sf: str) -> DataFrame:
@@ -59,12 +58,7 @@ def _delta(spark: SparkSession, sf: str, spec: ViewSpec, clock: CommitClock, **o
 
 def wrong_rows(delta: ViewDelta, sf: str, a: int, b: int) -> int:
     """Rows by which a stored delta misses the history join."""
-    spec = delta.view.spec
-    base = {name: ChangeLog(delta.view.logs[i].df, name) for i, (_, name) in enumerate(spec.positions)}
-    for name, log in base.items():
-        log.df.createOrReplaceTempView(f"history_{spec.name}_{name}")
-    truth = delta.spark.sql(delta_sql(history_join_sql(spec, lambda r: f"SELECT * FROM history_{spec.name}_{r}"), a, b)).withColumnsRenamed({"cnt": W, "seq": SEQ})
-    return mismatches(delta.window(a, b), truth).count()
+    return check_timed_delta(delta.view, delta.window(a, b), a, b).count()
 
 
 def plane(spark: SparkSession, sf: str) -> DataFrame:
@@ -184,9 +178,12 @@ def many_views(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def check_timed_delta(view: BoundView, delta: DataFrame, a: int, b: int) -> DataFrame:
-    """Rows in which a delta is wrong by commit (C10): against the telescoped one with histories."""
-    part = delta.where((F.col(SEQ) > a) & (F.col(SEQ) <= b))
-    return mismatches(part, delta_telescoped(view, a, b, timed=True))
+    """Rows in which a delta is wrong by commit (C10): against the join of the complete logs, which no propagation method takes part in."""
+    named = {name: f"history_{view.spec.name}_{name}" for _, name in view.spec.positions}
+    for i, (_, name) in enumerate(view.spec.positions):
+        view.logs[i].df.createOrReplaceTempView(named[name])
+    truth = view.spark.sql(delta_sql(history_join_sql(view.spec, lambda r: f"SELECT * FROM {named[r]}"), a, b)).withColumnsRenamed({"cnt": W, "seq": SEQ})
+    return mismatches(delta.where((F.col(SEQ) > a) & (F.col(SEQ) <= b)), truth)
 
 
 WORKLOADS = {f"W{i}": f for i, f in enumerate((late_decision, daily_results, delete_meets_delete, insert_meets_insert, plane, three_uniform_steps, two_widths, star, growth, busy_updates, suspended, late_commits, every_interval, many_views), 1)}
