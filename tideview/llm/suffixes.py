@@ -11,10 +11,11 @@ fingerprints, whose bits grow with the number of buckets).
 * Pass 2, within a bucket: order by the rest of the first digit; suffixes that are alone leave.
 * Pass 3: order each remaining group by the second digit; suffixes that are alone leave.
 
-A document is (id, hash of its text): rows that are equal in both are one document, rows that share an id only are two.
+A document is its id and, where rows repeat an id, the hash of its text (the mark): rows that are equal in both are one document, rows that
+share an id only are two. Where ids are unique marks are not sent at all.
 
 The groups that are left are the repeated windows. In each, the window that comes first by
-(document id, hash of the text, position) is the original, the others are copies that point to it. Copies go back
+(document id, mark, position) is the original, the others are copies that point to it. Copies go back
 to their documents in one more shuffle and runs of copies with one source become a span.
 The number of buckets follows the corpus, so a bucket has about `bucket_keys` suffixes at any size.
 """
@@ -28,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U, documents, flat_bytes, fresh, mix, powers, slices, text_column, token_bounds, token_hashes
+from .common import U, documents, drop_shared, flat_bytes, fresh, mix, powers, slices, text_column, token_bounds, token_hashes, write_shared
 
 THRESHOLD = 50
 BUCKET_KEYS = 2 << 20
@@ -80,15 +81,25 @@ def undo_gaps(counts: np.ndarray, gaps: np.ndarray) -> np.ndarray:
     return total - np.repeat(total[starts] - gaps[starts], counts)
 
 
+def sent(marks: np.ndarray) -> bytes:
+    """Marks as bytes; none if all are zero."""
+    return marks.astype(np.int64).tobytes() if marks.any() else b""
+
+
+def marks_of(data: bytes, n: int) -> np.ndarray:
+    return np.frombuffer(data, np.int64) if len(data) else np.zeros(n, np.int64)
+
+
 def scatter(docs: DataFrame, threshold: int, bits: int) -> DataFrame:
     """Pass 1: a row for each (slice, bucket)."""
     widths = (threshold // 2, threshold - threshold // 2)
-    schema = "bucket int, rest1 binary, rest2 binary, gaps binary, ids binary, counts binary"
+    schema = "bucket int, rest1 binary, rest2 binary, gaps binary, ids binary, marks binary, counts binary"
     names = [x.split()[0] for x in schema.split(", ")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            col, doc_ids = text_column(batch, "text"), np.stack([batch.column(c).to_numpy(zero_copy_only=False) for c in ("doc_id", "mark")], 1)
+            col, doc_ids = text_column(batch, "text"), batch.column("doc_id").to_numpy(zero_copy_only=False)
+            marks = batch.column("mark").to_numpy(zero_copy_only=False)
             for lo, hi in slices(col):
                 h, rows = token_hashes(col, lo, hi)
                 n = np.maximum(np.diff(rows) - threshold + 1, 0)  # windows of each row
@@ -107,7 +118,7 @@ def scatter(docs: DataFrame, threshold: int, bits: int) -> DataFrame:
                 for b in np.flatnonzero(np.diff(edges)):
                     i, j = edges[b], edges[b + 1]
                     starts, counts = runs_of(row[i:j])
-                    for to, value in zip(out, (b, rest1[i:j].tobytes(), rest2[i:j].tobytes(), planes(gaps_within(starts, pos[i:j])), doc_ids[lo:hi][row[i:j][starts]].astype(np.int64).tobytes(), counts.tobytes())):
+                    for to, value in zip(out, (b, rest1[i:j].tobytes(), rest2[i:j].tobytes(), planes(gaps_within(starts, pos[i:j])), doc_ids[lo:hi][row[i:j][starts]].astype(np.int64).tobytes(), sent(marks[lo:hi][row[i:j][starts]]), counts.tobytes())):
                         to.append(value)
                 yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int32())] + [pa.array(x, pa.binary()) for x in out[1:]], names=names)
 
@@ -131,11 +142,7 @@ def refine(table: pa.Table, back: int) -> pa.Table:
     def joined(name: str, kind: type) -> np.ndarray:
         return np.concatenate([np.frombuffer(x.as_buffer(), kind) for x in table[name]])
 
-    schema = pa.schema([("part", pa.int32())] + [(x, pa.binary()) for x in ("ids", "counts", "gaps", "firsts", "shifts")])
-
-    def of_runs(column: int) -> np.ndarray:
-        return np.concatenate([np.repeat(np.frombuffer(i.as_buffer(), np.int64)[column::2], np.frombuffer(c.as_buffer(), np.int32)) for i, c in zip(table["ids"], table["counts"])])[index]
-
+    schema = pa.schema([("part", pa.int32())] + [(x, pa.binary()) for x in ("ids", "marks", "counts", "gaps", "firsts", "shifts")])
     n = sum(len(x.as_buffer()) for x in table["rest1"]) // 4
     key = joined("rest1", np.uint32).astype(U) << U(32) | np.arange(n, dtype=U)
     key.sort()
@@ -148,7 +155,9 @@ def refine(table: pa.Table, back: int) -> pa.Table:
     index = index[order[keep]]
     if not len(index):
         return schema.empty_table()
-    doc, mark = of_runs(0), of_runs(1)
+    sizes = [np.frombuffer(c.as_buffer(), np.int32) for c in table["counts"]]
+    doc = np.concatenate([np.repeat(np.frombuffer(i.as_buffer(), np.int64), c) for i, c in zip(table["ids"], sizes)])[index]
+    mark = np.concatenate([np.repeat(marks_of(m.as_buffer(), len(c)), c) for m, c in zip(table["marks"], sizes)])[index]
     pos = np.concatenate([undo_gaps(np.frombuffer(c.as_buffer(), np.int32), unplanes(g.as_py(), np.int32)) for g, c in zip(table["gaps"], table["counts"])])[index]
     order = np.lexsort((pos, mark, doc, group))
     doc, mark, pos, group = doc[order], mark[order], pos[order], group[order]
@@ -173,7 +182,7 @@ def refine(table: pa.Table, back: int) -> pa.Table:
         cut = slice(i, i + m)
         starts, counts = runs_of(row[cut])
         begin = starts[:1]
-        for to, value in zip(out, (part[i], np.stack([doc[cut][starts], mark[cut][starts]], 1).tobytes(), counts.tobytes(), planes(gaps_within(starts, pos[cut].astype(np.int32))), planes(gaps_within(begin, first[cut])), planes(gaps_within(begin, shift[cut])))):
+        for to, value in zip(out, (part[i], doc[cut][starts].tobytes(), sent(mark[cut][starts]), counts.tobytes(), planes(gaps_within(starts, pos[cut].astype(np.int32))), planes(gaps_within(begin, first[cut])), planes(gaps_within(begin, shift[cut])))):
             to.append(value)
     return pa.table([pa.array(x, f.type) for x, f in zip(out, schema)], schema=schema)
 
@@ -181,10 +190,10 @@ def refine(table: pa.Table, back: int) -> pa.Table:
 def spans_of(table: pa.Table, threshold: int) -> pa.Table:
     """Runs of copies of one source, of one group of documents."""
     doc, mark, pos, first, shift = [], [], [], [], []
-    for row in table.select(["ids", "counts", "gaps", "firsts", "shifts"]).to_pylist():
+    for row in table.select(["ids", "marks", "counts", "gaps", "firsts", "shifts"]).to_pylist():
         counts = np.frombuffer(row["counts"], np.int32)
-        for to, own in zip((doc, mark), np.frombuffer(row["ids"], np.int64).reshape(-1, 2).T):
-            to.append(np.repeat(own, counts))
+        doc.append(np.repeat(np.frombuffer(row["ids"], np.int64), counts))
+        mark.append(np.repeat(marks_of(row["marks"], len(counts)), counts))
         pos.append(undo_gaps(counts, unplanes(row["gaps"], np.int32)))
         first.append(np.cumsum(unplanes(row["firsts"], np.int64)))
         shift.append(np.cumsum(unplanes(row["shifts"], np.int32), dtype=np.int32))
@@ -198,14 +207,25 @@ def spans_of(table: pa.Table, threshold: int) -> pa.Table:
     return pa.table({"doc_id": d[at], "mark": m[at], "begin_word": p[at].astype(np.int32), "end_word": (p[last] + threshold).astype(np.int32), "first_doc_id": f[at], "first_begin_word": (p + s)[at].astype(np.int32)})
 
 
-def marked_passages(docs: DataFrame, threshold: int, bucket_keys: int, id_col: str, text_col: str) -> DataFrame:
-    """repeated_passages, with each document's mark (the hash of its text)."""
-    own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).where("doc_id IS NOT NULL AND text IS NOT NULL")
-    size = own.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+def marked(docs: DataFrame, id_col: str, text_col: str, mark_col: str) -> DataFrame:
+    """docs and a mark: the hash of the text where an id is repeated, else zero. Null if the id is."""
+    ids = docs.select(F.col(id_col).alias("id")).where("id IS NOT NULL")
+    again, path = write_shared(ids.groupBy("id").count().where("count > 1").select("id"))
+    if again.isEmpty():
+        drop_shared(docs.sparkSession, path)
+        return docs.withColumn(mark_col, F.lit(0).cast("long"))
+    key = fresh(docs, "again")
+    flagged = docs.join(again.withColumnRenamed("id", key), F.col(id_col) == F.col(key), "left")
+    return flagged.withColumn(mark_col, F.when(F.col(key).isNull(), F.lit(0)).otherwise(F.coalesce(F.xxhash64(F.col(text_col).cast("string")), F.lit(0))).cast("long")).drop(key)
+
+
+def marked_passages(docs: DataFrame, threshold: int, bucket_keys: int, id_col: str, text_col: str, mark_col: str) -> DataFrame:
+    """repeated_passages of marked documents, with each one's mark."""
+    own = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), F.col(mark_col).alias("mark")).where("doc_id IS NOT NULL AND text IS NOT NULL")
+    size = docs.agg(F.sum(F.octet_length(F.col(text_col).cast("string")))).first()[0] or 0
     bits = max(0, int(size / 6 / bucket_keys).bit_length())
     buckets = 1 << bits
-    own = own.withColumn("mark", F.xxhash64("text"))
-    copies = scatter(own, threshold, bits).groupBy("bucket").applyInArrow(lambda t: refine(t, buckets), "part int, ids binary, counts binary, gaps binary, firsts binary, shifts binary")
+    copies = scatter(own, threshold, bits).groupBy("bucket").applyInArrow(lambda t: refine(t, buckets), "part int, ids binary, marks binary, counts binary, gaps binary, firsts binary, shifts binary")
     return copies.groupBy("part").applyInArrow(lambda t: spans_of(t, threshold), SPAN)
 
 
@@ -217,15 +237,16 @@ def repeated_passages(docs: DataFrame, threshold: int = THRESHOLD, bucket_keys:
     A window that repeats within its own text is a copy of that text's first one. Equal rows are one document; of different
     texts of one id one is earlier, by a hash. An empty table gives an empty result; other columns are not looked at.
     """
-    return marked_passages(docs, threshold, bucket_keys, id_col, text_col).drop("mark")
+    mark = fresh(docs, "mark")
+    return marked_passages(marked(docs, id_col, text_col, mark), threshold, bucket_keys, id_col, text_col, mark).drop("mark")
 
 
 def cut_repeats(docs: DataFrame, threshold: int = THRESHOLD, bucket_keys: int = BUCKET_KEYS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs, all columns and rows, less every span of repeated_passages in its text. Of each passage one occurrence stays, also where rows repeat an id:
     spans belong to a text, not only to an id, and equal rows stay equal."""
     mark = fresh(docs, "mark")
-    spans = marked_passages(docs, threshold, bucket_keys, id_col, text_col)
-    return cut_spans(docs.withColumn(mark, F.xxhash64(F.col(text_col).cast("string"))), spans, id_col, text_col, mark).drop(mark)
+    own = marked(docs, id_col, text_col, mark)
+    return cut_spans(own, marked_passages(own, threshold, bucket_keys, id_col, text_col, mark), id_col, text_col, mark).drop(mark)
 
 
 def cut_spans(docs: DataFrame, spans: DataFrame, id_col: str = "doc_id", text_col: str = "text", mark_col: str | None = None) -> DataFrame:
