@@ -13,7 +13,7 @@ from tideview.operators import capture, ops
 from tideview.operators.algebra import SEQ, W, bag_equal, bag_except, bag_intersect, bag_union, expand_copies, net_effect
 from tideview.operators.baselines import compare_methods, compare_pacers, full_refresh
 from tideview.operators.summary import AggView, minmax_merge
-from tideview.operators.viewdelta import AggApplier, UnionDelta, ViewApplier, ViewDelta
+from tideview.operators.viewdelta import AggApplier, MinMaxApplier, UnionDelta, ViewApplier, ViewDelta
 from tideview.plans.clock import CommitClock, CommitLog, MarkerTable
 from tideview.plans.ledger import cancellation_ratio
 from tideview.plans.pacing import FixedPolicy, RatePolicy, RowBudgetPolicy, StaggeredPacer, TimePolicy, UniformPacer
@@ -209,6 +209,30 @@ def test_union_and_groups_follow(spark, tmp_path):
         assert {r["k"]: r[W] for r in view.read().collect()} == want == {r["k"]: r["n"] for r in groups.read().collect()} == {r["k"]: r["ones"] for r in groups.read().collect()}
 
 
+def test_extremes_follow_the_view(spark, tmp_path):
+    h, control, delta = _tiny_delta(spark, tmp_path)
+    view = ViewApplier(spark, delta, str(tmp_path / "view"), control, buckets=2)
+    view.materialize(0)
+    extremes = MinMaxApplier(view, ["k"], "k", str(tmp_path / "x"))
+    extremes.materialize()
+    UniformPacer(delta, 0, FixedPolicy(8)).run_until(8)
+    for t in (5, 7, 8):
+        extremes.advance_to(t)
+        assert {tuple(r) for r in extremes.read().collect()} == {(k, k, k) for k in "xy" if sum(w for (kk, _), w in truth(h, -1, t).items() if kk == k)} and extremes.mat == view.mat == t
+    with pytest.raises(ValueError):
+        extremes.advance_to(5)
+
+
+def test_measures_of_executed_queries(spark, tmp_path):
+    h, control, delta = _tiny_delta(spark, tmp_path)
+    UniformPacer(delta, 0, FixedPolicy(8)).run_until(8)
+    r = delta.ledger.measures(spark).first()
+    raw = delta.rows()
+    assert r["n_queries"] == delta.ledger.n_queries() == len(delta.terms) and r["rows_out"] == raw.count() and r["copies"] == raw.agg(F.sum(F.abs(W))).first()[0]
+    assert 0 < r["correction_share"] < 1 and 0 <= r["correction_row_share"] <= 1 and r["widest"] >= 8 and r["wall_ms"] > 0
+    assert cancellation_ratio(raw, net_effect(raw, keep_seq=True)) >= 1
+
+
 def test_rows_keep_times(spark, tmp_path):
     t0 = dt.datetime(2024, 1, 1)
     commits = spark.createDataFrame([(s, t0 + dt.timedelta(hours=s)) for s in range(12)], "seq long, commit_ts timestamp")

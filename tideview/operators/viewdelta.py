@@ -20,6 +20,7 @@ from ..sources.changelog import BUCKET, WIDTH, bucket_of, buckets_of
 from ..sources.control import ControlStore
 from ..sources.files import delete_path
 from .algebra import SEQ, W, negate, net_effect, payload, plus
+from .summary import minmax_merge
 
 TS = "__ts"
 
@@ -424,3 +425,41 @@ class AggApplier(Applied):
 
     def changes_of(self, delta: DataFrame) -> DataFrame:
         return self.agg.summary_delta(delta)
+
+
+class MinMaxApplier:
+    """Least and greatest value of each group of an applied view. Groups that only gain rows merge; groups that lose some are computed anew from the
+    view at the new commit. It moves the view along; a crash between the two is made good by the next call."""
+
+    def __init__(self, view: ViewApplier, keys: list[str], value: str, root: str):
+        self.view, self.keys, self.value, self.root = view, keys, value, root.rstrip("/")
+        self.control, self.name = view.control, f"{view.name}.{value}"
+
+    @property
+    def mat(self) -> int:
+        return self.control.get(self.name)["mat"]
+
+    def _publish(self, df: DataFrame, mat: int, doc: dict, version: int) -> None:
+        folder = f"version={mat}-{uuid.uuid4().hex[:8]}"
+        df.write.parquet(f"{self.root}/{folder}")
+        self.control.put(self.name, {"mat": mat, "folder": folder, "before": doc.get("folder")}, version)
+        if doc.get("before"):
+            delete_path(self.view.spark, f"{self.root}/{doc['before']}")
+
+    def materialize(self) -> None:
+        """From the view as it is."""
+        state = self.view.read().groupBy(*self.keys).agg(F.min(self.value).alias("low"), F.max(self.value).alias("high"))
+        self._publish(state, self.view.mat, *self.control.load(self.name))
+
+    def read(self) -> DataFrame:
+        """(keys, low, high) at `mat`."""
+        return self.view.spark.read.parquet(f"{self.root}/{self.control.get(self.name)['folder']}")
+
+    def advance_to(self, target: int) -> None:
+        doc, version = self.control.load(self.name)
+        if target < doc["mat"]:
+            raise ValueError("extremes only go forward")
+        if self.view.mat != target:
+            self.view.advance_to(target)
+        if self.view.mat == target:  # else apply is suspended
+            self._publish(minmax_merge(self.read(), self.keys, self.value, net_effect(self.view.delta.window(doc["mat"], target)), self.view.read()), target, doc, version)

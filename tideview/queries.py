@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .operators import baselines, capture, ops
-from .operators.viewdelta import AggApplier, UnionDelta, ViewApplier, ViewDelta
+from .operators.viewdelta import AggApplier, MinMaxApplier, UnionDelta, ViewApplier, ViewDelta
 from .operators.algebra import SEQ, W, bag_except, bag_intersect, bag_union, concat, expand_copies, mismatches, minus, negate, net_effect, plus, split
 from .operators.summary import AggView, UnionView, minmax_merge
 from .plans import views as V
@@ -467,6 +467,20 @@ def agg_applied_v9(spark: SparkSession, sf: str) -> DataFrame:
     return plus(*out)
 
 
+@register("minmax_applied_v9", " UNION ALL ".join(f"SELECT CAST({t} AS BIGINT) AS at_seq, c_mktsegment, o_orderstatus, min(l_cents) AS low, max(l_cents) AS high FROM (SELECT c_mktsegment, o_orderstatus, o_orderkey, l_linenumber, l_cents FROM ({_V3H}) WHERE seq <= {t} GROUP BY ALL HAVING sum(cnt) > 0) GROUP BY 2, 3" for t in (430, 460)))
+def minmax_applied_v9(spark: SparkSession, sf: str) -> DataFrame:
+    """Least and greatest value of each group, kept along with the view."""
+    delta, view = followed(spark, sf, V.V3, b=460)
+    view.materialize(400)
+    UniformPacer(delta, 400, FixedPolicy(60)).run_until(460)
+    extremes, out = MinMaxApplier(view, ["c_mktsegment", "o_orderstatus"], "l_cents", f"{view.root}_extremes"), []
+    extremes.materialize()
+    for t in (430, 460):
+        extremes.advance_to(t)
+        out.append(extremes.read().withColumn("at_seq", F.lit(t).cast("long")))
+    return plus(*out)
+
+
 _SLICES = [(400, 430), (430, 460), (460, 500)]
 
 
