@@ -21,6 +21,8 @@ _R = 0x9E3779B97F4A7C15 | 1
 _R_INV = pow(_R, -1, 1 << 64)
 #: Bytes of text that are worked on at once in a Python worker.
 SLICE_BYTES = 4 << 20
+#: Bytes whose prefix sums are made at once.
+_CACHED = 1 << 14
 _powers: dict[int, np.ndarray] = {}
 
 
@@ -95,8 +97,14 @@ def hash_runs(data: np.ndarray, first: np.ndarray, last: np.ndarray) -> np.ndarr
     """A 64-bit hash of each byte run [first, last)."""
     if not len(first):
         return np.zeros(0, U)
-    sums = np.zeros(len(data) + 1, U)
-    np.cumsum((data.astype(U) + U(1)) * powers(_R, len(data)), out=sums[1:])
+    sums, p = np.zeros(len(data) + 1, U), powers(_R, len(data))
+    for at in range(0, len(data), _CACHED):  # blocks that stay in the cache
+        to = min(at + _CACHED, len(data))
+        own = data[at:to].astype(U)
+        own += U(1)
+        own *= p[at:to]
+        own[0] += sums[at]
+        np.cumsum(own, out=sums[at + 1 : to + 1])
     h = sums[last] - sums[first]
     h *= powers(_R_INV, len(data))[first]
     return mix(h)

@@ -18,6 +18,7 @@ to the driver is the vocabulary (hash, class and count), trigram counts and the
 
 from __future__ import annotations
 
+import hashlib
 import pickle
 from collections.abc import Iterator
 from dataclasses import dataclass, replace
@@ -38,6 +39,8 @@ LEAST, CLASSES = 20, 512
 END = 1
 _LETTERS, _PRIOR, _SPELL_BLOCKS = 224, 8.0, 64
 _BLOCK_ROWS = 256
+#: Tokens whose scores against all noise words are held at once.
+_CACHED = 1024
 
 
 @dataclass
@@ -142,7 +145,13 @@ class Model:
         far = self.into @ self.mix[d:] @ self.out.T
         near[:, START] = -np.inf  # a text's start is context only
         top1, top2 = near.max(axis=1, keepdims=True), far.max(axis=1, keepdims=True)
-        norm = np.log(np.maximum(np.exp(far - top2) @ np.exp(near - top1).T, 1e-30)) + top2 + top1.T
+        total = np.exp(far - top2) @ np.exp(near - top1).T
+        small = np.argwhere(total < 1e-25)  # the two factors have no likely word in common: too small for this sum
+        total[total < 1e-25] = 1
+        norm = np.log(total) + top2 + top1.T
+        for b, a in small:
+            both = near[a].astype(np.float64) + far[b]
+            norm[b, a] = both.max() + np.log(np.exp(both - both.max()).sum())
         return near, far, norm
 
 
@@ -164,30 +173,29 @@ def scatter_sum(index: np.ndarray, grad: np.ndarray, size: int) -> np.ndarray:
     sorted_ = index[order]
     starts = np.flatnonzero(np.concatenate(([True], sorted_[1:] != sorted_[:-1])))
     out = np.zeros((size, grad.shape[1]), grad.dtype)
-    out[sorted_[starts]] = np.add.reduceat(grad[order], starts, axis=0)
+    out[sorted_[starts]] = np.add.reduceat(grad.take(order, axis=0), starts, axis=0)
     return out
 
 
-def _differences(m: Model, w: np.ndarray, a: np.ndarray, b: np.ndarray, noise: np.ndarray, log_noise: np.ndarray) -> tuple[np.ndarray, np.ndarray, tuple]:
-    """Scores of the true words and of the noise words against the noise distribution, and what they were made of."""
-    d = m.into.shape[1]
-    ra, rb = m.into[a], m.into[b]
-    q = ra @ m.mix[:d] + rb @ m.mix[d:]
-    ow, on = m.out[w], m.out[noise]
-    shift = m.bias - log_noise
-    real = np.einsum("ij,ij->i", q, ow) + shift[w]
-    fake = q @ on.T
-    fake += shift[noise]
-    return real, fake, (ra, rb, q, ow, on)
-
-
 def noise_logs(m: Model, k: int) -> np.ndarray:
     return np.log(k * np.maximum(m.noise, 1e-12)).astype(m.bias.dtype)
 
 
+def _predicted(m: Model, contexts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The vectors of each token's two context words side by side, and what they predict, with a one behind it that multiplies biases."""
+    d, n = m.into.shape[1], len(contexts)
+    pair = m.into.take(contexts, axis=0).reshape(n, 2 * d)
+    q = np.ones((n, d + 1), m.into.dtype)
+    q[:, :d] = pair @ m.mix
+    return pair, q
+
+
 def nce_loss(m: Model, w: np.ndarray, a: np.ndarray, b: np.ndarray, noise: np.ndarray) -> float:
     """Mean loss of a minibatch. Every token is told from all of `noise`."""
-    real, fake, _ = _differences(m, w, a, b, noise, noise_logs(m, len(noise)))
+    shift = m.bias - noise_logs(m, len(noise))
+    _, q = _predicted(m, np.stack([a, b], 1))
+    real = np.einsum("ij,ij->i", q[:, :-1], m.out[w]) + shift[w]
+    fake = q[:, :-1] @ m.out[noise].T + shift[noise]
     return float(np.logaddexp(0, -real).sum() + np.logaddexp(0, fake).sum()) / len(w)
 
 
@@ -201,18 +209,26 @@ def _sigmoid_of_negative(x: np.ndarray) -> np.ndarray:
 
 def nce_gradients(m: Model, w: np.ndarray, a: np.ndarray, b: np.ndarray, noise: np.ndarray, log_noise: np.ndarray | None = None) -> dict[str, np.ndarray]:
     """Gradients of the loss."""
-    d, v, n = m.into.shape[1], len(m.bias), len(w)
-    real, fake, (ra, rb, q, ow, on) = _differences(m, w, a, b, noise, noise_logs(m, len(noise)) if log_noise is None else log_noise)
-    g_real, g_fake = _sigmoid_of_negative(real), _sigmoid_of_negative(np.negative(fake, out=fake))
-    g_real *= m.bias.dtype.type(-1 / n)
-    gq = g_fake @ (on * m.bias.dtype.type(1 / n))
-    gq += g_real[:, None] * ow
+    d, v, n, kind = m.into.shape[1], len(m.bias), len(w), m.bias.dtype.type
+    shift = m.bias - (noise_logs(m, len(noise)) if log_noise is None else log_noise)
+    around = np.stack([a, b], 1)
+    pair, q = _predicted(m, around)
+    true = np.concatenate([m.out, shift[:, None]], axis=1).take(w, axis=0)
+    fakes = np.concatenate([m.out[noise], shift[noise][:, None]], axis=1)
+    g_real = _sigmoid_of_negative(np.einsum("ij,ij->i", q, true))
+    g_real *= kind(-1 / n)
+    gq, g_noise = np.empty((n, d), q.dtype), np.zeros_like(fakes)
+    minus, scaled = np.ascontiguousarray(-fakes.T), fakes[:, :d] * kind(1 / n)
+    for at in range(0, n, _CACHED):  # blocks whose scores stay in the cache
+        rows = q[at : at + _CACHED]
+        g = _sigmoid_of_negative(rows @ minus)
+        np.matmul(g, scaled, out=gq[at : at + _CACHED])
+        g_noise += g.T @ rows
+    gq += g_real[:, None] * true[:, :d]
     out = scatter_sum(w, g_real[:, None] * q, v)
-    bias = np.bincount(w, g_real, v).astype(m.bias.dtype)
-    np.add.at(out, noise, g_fake.T @ (q * m.bias.dtype.type(1 / n)))
-    np.add.at(bias, noise, g_fake.sum(axis=0) / n)
-    into = scatter_sum(np.concatenate([a, b]), np.concatenate([gq @ m.mix[:d].T, gq @ m.mix[d:].T]), v)
-    return {"into": into, "out": out, "bias": bias, "mix": np.concatenate([ra.T @ gq, rb.T @ gq])}
+    np.add.at(out, noise, g_noise * kind(1 / n))
+    into = scatter_sum(around.ravel(), (gq @ m.mix.T).reshape(2 * n, d), v)
+    return {"into": into, "out": out[:, :d], "bias": out[:, d], "mix": pair.T @ gq}
 
 
 def train(m: Model, w: np.ndarray, a: np.ndarray, b: np.ndarray, rng: np.random.Generator, state: dict[str, np.ndarray], noise: int = NOISE, batch: int = BATCH, rate: float = RATE) -> None:
@@ -341,6 +357,19 @@ def fit(docs: DataFrame, vocabulary: int | None = None, dim: int = DIM, rounds:
     return m
 
 
+_loaded: dict[str, tuple] = {}
+
+
+def _with_tables(data: bytes) -> tuple[Model, tuple]:
+    """A model and its tables, kept for the next task of this worker."""
+    key = hashlib.sha256(data).hexdigest()
+    if key not in _loaded:
+        _loaded.clear()
+        m: Model = pickle.loads(data)
+        _loaded[key] = m, m.tables()
+    return _loaded[key]
+
+
 def score(docs: DataFrame, m: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, n_tokens, log_prob, mean_log_prob, unknown_share) of every row of docs under the model; natural logarithms.
 
@@ -352,11 +381,8 @@ def score(docs: DataFrame, m: Model, id_col: str = "doc_id", text_col: str = "te
     schema = "doc_id long, n_tokens long, log_prob double, mean_log_prob double, unknown_share double"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        mine: Model = pickle.loads(shared.value)
-        tables = None
         for batch in batches:
-            tables = tables or mine.tables()
-            near, far, norm = tables
+            mine, (near, far, norm) = _with_tables(shared.value)
             col, ids = text_column(batch, "text"), batch.column("doc_id")
             for lo, hi in slices(col):
                 data, offsets = flat_bytes(col, lo, hi)
