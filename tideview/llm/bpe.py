@@ -22,7 +22,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import documents, slices, text_column
+from .common import documents, flat_bytes, slices, text_column
 
 VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
@@ -110,10 +110,10 @@ class Vocabulary:
                 done_at.append(begins[k] + np.arange(len(ids)))
             stay = np.repeat(lengths <= LONG, lengths)
             symbols, word, at = symbols[stay], word[stay], at[stay]
+        rank = np.full(len(symbols), _NONE)  # of each symbol's pair with the next one of its word
+        inner = np.flatnonzero(word[1:] == word[:-1])
+        rank[inner] = self.ranks_of(symbols[inner], symbols[inner + 1])
         while len(symbols):
-            rank = np.full(len(symbols), _NONE)
-            inner = np.flatnonzero(word[1:] == word[:-1])
-            rank[inner] = self.ranks_of(symbols[inner], symbols[inner + 1])
             starts = np.flatnonzero(np.concatenate(([True], word[1:] != word[:-1])))
             sizes = np.diff(np.append(starts, len(word)))
             least = np.minimum.reduceat(rank, starts)
@@ -124,14 +124,23 @@ class Vocabulary:
                 done_at.append(at[ends])
             hit = np.flatnonzero(~ends & (rank == np.repeat(least, sizes)))
             # of occurrences that overlap (neighbours in a run of one symbol) every other one merges
+            changed = np.zeros(len(symbols), bool)
             if len(hit):
                 fresh = np.concatenate(([True], hit[1:] != hit[:-1] + 1))
                 turn = np.arange(len(hit)) - np.maximum.accumulate(np.where(fresh, np.arange(len(hit)), 0))
                 hit = hit[turn % 2 == 0]
                 symbols[hit] = rank[hit]
                 ends[hit + 1] = True
+                changed[hit] = True
+                changed[hit[hit > 0] - 1] = True
             stay = ~ends
-            symbols, word, at = symbols[stay], word[stay], at[stay]
+            symbols, word, at, rank = symbols[stay], word[stay], at[stay], rank[stay]
+            # only pairs with a merged symbol are looked up again
+            again = np.flatnonzero(changed[stay])
+            rank[again] = _NONE
+            again = again[again < len(symbols) - 1]
+            again = again[word[again] == word[again + 1]]
+            rank[again] = self.ranks_of(symbols[again], symbols[again + 1])
         if not done_ids:
             return np.zeros(0, np.int32), np.zeros(len(words) + 1, np.int64)
         ids, place = np.concatenate(done_ids), np.concatenate(done_at)
@@ -189,9 +198,14 @@ def encode(docs: DataFrame, vocabulary: str = VOCABULARY, pattern: str = PATTERN
                 texts = part.fill_null("")
                 ids, starts = v.encode(texts.to_pylist())
                 data, at = v.decode(ids)
-                whole = data.tobytes()
+                raw, begins = flat_bytes(col, lo, hi)
                 edges = at[starts]
-                exact = [whole[edges[i] : edges[i + 1]] == t.as_py().encode("utf-8") for i, t in enumerate(texts)]
+                exact = np.diff(edges) == np.diff(begins)
+                if exact.all():
+                    off = np.flatnonzero(raw != data)
+                    exact[np.searchsorted(begins, off, "right") - 1] = False
+                else:  # some text does not even have its length
+                    exact = np.array([bool(x) and np.array_equal(raw[begins[i] : begins[i + 1]], data[edges[i] : edges[i + 1]]) for i, x in enumerate(exact)])
                 gone = null.to_numpy(zero_copy_only=False)
                 offsets = pa.array(starts.astype(np.int32), mask=np.append(gone, False))
                 yield pa.RecordBatch.from_arrays(
