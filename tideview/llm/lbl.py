@@ -265,8 +265,9 @@ def word_counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
     return docs.select(F.col(text_col).cast("string").alias("text")).where("text IS NOT NULL").mapInArrow(run, "hash long, n long, shape int").groupBy("hash").agg(F.sum("n").alias("n"), F.min("shape").alias("shape"))
 
 
-def new_model(docs: DataFrame, vocabulary: int | None = None, dim: int = DIM, text_col: str = "text", seed: int = 5) -> Model:
-    """The vocabulary and noise shares from all documents; small random vectors.
+def new_model(docs: DataFrame, vocabulary: int | None = None, dim: int = DIM, text_col: str = "text", seed: int = 5, least: int = LEAST) -> Model:
+    """The vocabulary (words from `least` occurrences on; 16 bytes each are sent to the driver and to every worker) and noise shares from all
+    documents; small random vectors.
 
     With a number for the vocabulary, the most frequent words are units and all others one unit without a spelling.
     """
@@ -277,7 +278,7 @@ def new_model(docs: DataFrame, vocabulary: int | None = None, dim: int = DIM, te
     h, n = top["hash"].to_numpy(), top["n"].to_numpy().astype(np.float64)
     ids, unit_n, log_share = np.arange(len(h)) + 2, n, None
     if vocabulary is None:
-        rest = counts.where(F.col("n") >= LEAST).toArrow()
+        rest = counts.where(F.col("n") >= least).toArrow()
         new = ~np.isin(rest["hash"].to_numpy(), h)
         more, more_n, shape = (rest[c].to_numpy()[new] for c in ("hash", "n", "shape"))
         in_class = np.bincount(shape, more_n, CLASSES)
@@ -350,8 +351,8 @@ def training_round(docs: DataFrame, m: Model, text_col: str = "text", seed: int
     return m.with_arrays(np.frombuffer(b"".join(r["rows"] for r in sorted(done, key=lambda r: r["block"])), np.float32).reshape(-1, m.into.shape[1]))
 
 
-def fit(docs: DataFrame, vocabulary: int | None = None, dim: int = DIM, rounds: int = ROUNDS, text_col: str = "text") -> Model:
-    m = new_model(docs, vocabulary, dim, text_col)
+def fit(docs: DataFrame, vocabulary: int | None = None, dim: int = DIM, rounds: int = ROUNDS, text_col: str = "text", least: int = LEAST) -> Model:
+    m = new_model(docs, vocabulary, dim, text_col, least=least)
     for r in range(rounds):
         m = training_round(docs, m, text_col, seed=r, rate=RATE / (r + 1))
     return m
