@@ -492,6 +492,63 @@ def test_every_word_has_a_probability_of_its_own(spark, monkeypatch):
     assert len({r["log_prob"] for r in again}) == 3
 
 
+def test_scores_equal_a_plain_softmax(spark, rows):
+    """Token by token from the parameters: softmax over the units, share in the unit, spelling by counts of its letters."""
+    df = table(spark, [(i, t if t is None or len(t) < 5000 else t[:4000]) for i, t in rows] + [(50, "zq#9x8 kanro 日本 " * 3)])
+    m = lbl.fit(df, dim=6, rounds=1)
+    m.into *= 3
+    d, n3, n2, n1 = m.into.shape[1], {}, {}, {}
+    for code, n in zip(m.spelling.codes.tolist(), m.spelling.counts.tolist()):
+        n3[code] = n
+        n2[code & 0xFFFF] = n2.get(code & 0xFFFF, 0) + n
+        n1[code & 0xFF] = n1.get(code & 0xFF, 0) + n
+    before2, before3 = {}, {}
+    for code, n in n2.items():
+        before2[code >> 8] = before2.get(code >> 8, 0) + n
+    for code, n in n3.items():
+        before3[code >> 8] = before3.get(code >> 8, 0) + n
+
+    def letter(x, y, z):
+        one = (n1.get(z, 0) + 1) / (sum(n1.values()) + lbl._LETTERS)
+        two = (n2.get(y << 8 | z, 0) + lbl._PRIOR * one) / (before2.get(y, 0) + lbl._PRIOR)
+        return np.log((n3.get(x << 16 | y << 8 | z, 0) + lbl._PRIOR * two) / (before3.get(x << 8 | y, 0) + lbl._PRIOR))
+
+    known = {int(h): k for k, h in enumerate(m.hashes)}
+    got = {r["doc_id"]: r for r in lbl.score(df, m).collect()}
+    for i, t in ((r["doc_id"], r["text"]) for r in df.collect()):
+        if i in (3, 4, 14, 16, 50):
+            h, _ = common.token_hashes(pa.array([t], pa.large_string()), 0, 1)
+            a, b, total = lbl.START, lbl.START, 0.0
+            for x, w in zip(h.view(np.int64).tolist(), tokens(t)):
+                k = known.get(x)
+                unit = lbl.UNKNOWN if k is None else int(m.ids[k])
+                q = m.into[a].astype(float) @ m.mix[:d] + m.into[b].astype(float) @ m.mix[d:]
+                scores = q @ m.out.T.astype(float) + m.bias
+                scores[lbl.START] = -np.inf
+                total += scores[unit] - scores.max() - np.log(np.exp(scores - scores.max()).sum())
+                if k is None:
+                    letters = [0, 0, *w.encode(), lbl.END]
+                    total += sum(letter(*letters[j : j + 3]) for j in range(len(letters) - 2))
+                else:
+                    total += m.log_share[k]
+                a, b = unit, a
+            assert abs(total - got[i]["log_prob"]) < 1e-3 * max(1, abs(total)), i
+
+
+def test_normalisers_of_unlikely_contexts():
+    """Two contexts whose likely words are others: their product is too small for single precision."""
+    rng = np.random.default_rng(2)
+    v, d = 9, 2
+    m = lbl.Model(np.zeros(0, np.int64), np.zeros(0, np.int32), np.full(v, 1 / v), *(rng.normal(size=(v, d)).astype(np.float32) for _ in range(2)), np.zeros(v, np.float32), np.concatenate([np.eye(d), np.eye(d)]).astype(np.float32))
+    m.out[2:, 0] = [300, *[0] * 6]
+    m.out[2:, 1] = [-300, 300, *[0] * 5]
+    m.into[4], m.into[5] = [1, 0], [-1, 1]
+    near, far, norm = m.tables()
+    for a in range(v):
+        for b in range(v):
+            assert abs(np.exp((near[a] + far[b] - norm[b, a]).astype(float)).sum() - 1) < 1e-3
+
+
 def test_bpe_equals_a_plain_encoder(spark, rows):
     import tiktoken
 
