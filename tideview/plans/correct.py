@@ -72,6 +72,7 @@ def delta_corrected(sink: Sink, term: Term, tau: tuple, t_new: int, skip_empty:
     sign, one relation fewer, and a later target. The work list takes the place of recursion; it follows from the pins alone, so a
     restarted driver that has them in its journal makes the same list again.
     """
+    sink.view.measure()
     work = [(term, tuple(tau), t_new)]
     while work:
         q, start, goal = work.pop()

@@ -171,6 +171,7 @@ class StaggeredPacer:
     def step(self) -> bool:
         if suspended(self.sink):
             return False
+        self.sink.view.measure()
         i = min(range(self.n), key=lambda k: (self.progress[k], k))
         self.sink.begin_step()
         a, closed = self.progress[i], self.sink.journal("closed", self.sink.clock.closed)

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import re
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass
 from functools import cached_property
 
@@ -82,6 +83,13 @@ class BoundView:
     def spark(self) -> SparkSession:
         return self.logs[0].df.sparkSession
 
+    def measure(self) -> None:
+        """Count the changes of logs without a manifest, at the same time."""
+        todo = list({id(log): log for log in self.logs if log._extents is None and type(log) is ChangeLog}.values())
+        if len(todo) > 1:
+            with ThreadPoolExecutor(len(todo)) as pool:
+                list(pool.map(ChangeLog.extents, todo))
+
     def row_bytes(self, i: int) -> float:
         """Bytes of a row of a position's changes in memory, estimated high: four times what the planner says of its files."""
         if i not in self._row_bytes:

@@ -22,6 +22,7 @@ def subset_terms(n: int, a: int, b: int) -> list[Term]:
 
 
 def _run(view: BoundView, terms: list[tuple[Term, tuple]], rule: str, skip_empty: bool) -> DataFrame:
+    view.measure()
     some = [(t, tau) for t, tau in terms if not (skip_empty and t.is_empty(view))] or terms[:1]
     return plus(*[t.evaluate(view, tau, rule) for t, tau in some])
 
@@ -43,6 +44,7 @@ def delta_telescoped(view: BoundView, a: int, b: int, timed: bool = False, skip_
     """
     if not timed:
         return _run(view, telescoped_terms(view.n, a, b), "min", skip_empty)
+    view.measure()
     out, spec = [], view.spec
     for i in range(view.n):
         if skip_empty and view.logs[i].is_empty(a, b) and (out or i < view.n - 1):

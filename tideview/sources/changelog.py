@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import uuid
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
@@ -111,7 +112,9 @@ class StoredLog(ChangeLog):
 
     def refresh(self) -> None:
         """See what other processes have appended."""
-        self.manifest, self._version = self.control.load("log")
+        self.manifest, version = self.control.load("log")
+        if version != getattr(self, "_version", None):
+            self._version, self._frames = version, {}
 
     def _publish(self, **fields) -> None:  # noqa: ANN003
         self.control.put("log", self.manifest | {"width": self.bucket_width} | fields, self._version)
@@ -147,6 +150,12 @@ class StoredLog(ChangeLog):
     def columns(self) -> list[str]:
         return [f.name for f in self._schema.fields if f.name not in (W, SEQ)]
 
+    def _opened(self, what: object, read: Callable[[], DataFrame]) -> DataFrame:
+        """A frame of files that never change; their listing is kept as long as the manifest is."""
+        if what not in self._frames:
+            self._frames[what] = read()
+        return self._frames[what]
+
     def _parts(self, lo: int, hi: int) -> DataFrame:
         """Rows of the appends that have one of these buckets; others are not even listed."""
         schema = self._schema
@@ -154,7 +163,7 @@ class StoredLog(ChangeLog):
         if not some:
             return self.spark.createDataFrame([], T.StructType([*schema.fields, T.StructField(BUCKET, T.LongType())]))
         every = T.StructType([*schema.fields, T.StructField("part", T.StringType()), T.StructField(BUCKET, T.LongType())])
-        df = self.spark.read.schema(every).option("basePath", f"{self.root}/changes").parquet(*some)
+        df = self._opened(tuple(some), lambda: self.spark.read.schema(every).option("basePath", f"{self.root}/changes").parquet(*some))
         return df.where((F.col(BUCKET) >= lo) & (F.col(BUCKET) <= hi)).drop("part")
 
     @property
@@ -211,7 +220,8 @@ class StoredLog(ChangeLog):
                 raise ValueError(f"{self.name}: changes up to {self.vacuumed} are gone and no checkpoint up to {since} is left")
             return self._window(-1, t, columns)
         schema = T.StructType([f for f in self._schema.fields if f.name != SEQ])
-        state = self.spark.read.schema(schema).parquet(f"{self.root}/state/{self.manifest['checkpoints'][str(base)]}").withColumn(SEQ, F.lit(base).cast("long"))
+        path = f"{self.root}/state/{self.manifest['checkpoints'][str(base)]}"
+        state = self._opened(path, lambda: self.spark.read.schema(schema).parquet(path)).withColumn(SEQ, F.lit(base).cast("long"))
         return self._pick(state, columns).unionByName(self._window(base, t, columns))
 
     def signed_at(self, t: int, columns: list[str] | None = None) -> DataFrame:
