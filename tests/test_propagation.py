@@ -260,3 +260,27 @@ def test_queries_of_changes_alone_are_merged(spark):
         sink.run(Term((Window(lo, hi), Window(0, 9)), -1), 9)
     sink.run(whole(2).with_window(0, 0, 9), 9)
     assert bag_equal(sink.rows(), sink.rows(together=False), keep_seq=True)
+
+
+@pytest.mark.parametrize("large", [1 << 40, 0])
+def test_changed_combinations_meet_large_relations_counted(spark, monkeypatch, large):
+    """Literals that look like columns, conditions of one position and of none, relations without a link, and changes that are written and counted."""
+    from tideview.plans import fuse
+
+    monkeypatch.setattr(fuse, "LARGE_BYTES", large)
+    rng = random.Random(41)
+    h = [history(rng, 14, 6) for _ in range(3)]
+    logs = {NAMES[i]: TinyLog(spark, NAMES[i], x) for i, x in enumerate(h)}
+    spec = ViewSpec("odd", (("a", "r1"), ("b", "r2"), ("c", "r3")), {"k": "a.k", "m": "concat(c.k, 'a.k')"}, ("a.k = b.k", "c.k <> 'b.k'", "c.k <> 'y'", "1 = 1"))
+    sink = Sink(BoundView(spec, logs), ScriptedClock(9, iter([1] * 99), 14))
+    delta_corrected(sink, whole(3), (2,) * 3, 9)
+    assert bag_equal(sink.rows(), sink.rows(together=False), keep_seq=True)
+    got = {(r["k"], r["m"], r[SEQ]): r[W] for r in net_effect(sink.rows(), keep_seq=True).where(f"{SEQ} > 2 AND {SEQ} <= 9").collect()}
+    want = {}
+    for k1, w1, s1 in h[0]:
+        for k2, w2, s2 in h[1]:
+            for k3, w3, s3 in h[2]:
+                if k1 == k2 and k3 != "y" and 2 < max(s1, s2, s3) <= 9:
+                    at = (k1, k3 + "a.k", max(s1, s2, s3))
+                    want[at] = want.get(at, 0) + w1 * w2 * w3
+    assert got == {x: w for x, w in want.items() if w}
