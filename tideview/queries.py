@@ -207,6 +207,7 @@ def corrected_stored_v3(spark: SparkSession, sf: str) -> DataFrame:
     return shown(corrected(stored(spark, sf, V.V3, 400), 400, 460, busy(470)).where((F.col(SEQ) > 400) & (F.col(SEQ) <= 460)))
 
 
+delta_query("corrected_small_v3", V.V3, 2000, 2010)(lambda v: corrected(v, 2000, 2010, busy(2010, 1, 2100)))
 delta_query("corrected_v2_whole", V.V2, 0, 2200)(lambda v: corrected(v, 0, 2200))
 delta_query("corrected_v3", V.V3, 400, 460)(lambda v: corrected(v, 400, 460, busy(470)))
 delta_query("corrected_pinned_v3", V.V3, 0, 2200)(lambda v: corrected(v, 0, 2200))
@@ -423,6 +424,9 @@ register("full_refresh_v2", state_sql(V.V2, history(V.V2), 1000))(lambda spark,
 register("full_refresh_v3", state_sql(V.V3, history(V.V3), 1000))(lambda spark, sf: baselines.full_refresh(bind(spark, sf, V.V3), 1000).drop(SEQ).withColumnRenamed(W, "cnt"))
 
 
+register("full_refresh_v3_at_2010", state_sql(V.V3, history(V.V3), 2010))(lambda spark, sf: baselines.full_refresh(bind(spark, sf, V.V3), 2010).drop(SEQ).withColumnRenamed(W, "cnt"))
+
+
 @register("refresh_atomic_v2", state_sql(V.V2, history(V.V2), 460))
 def refresh_atomic_v2(spark: SparkSession, sf: str) -> DataFrame:
     v = bind(spark, sf, V.V2)
