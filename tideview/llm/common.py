@@ -103,7 +103,7 @@ def hash_runs(data: np.ndarray, first: np.ndarray, last: np.ndarray) -> np.ndarr
         own = data[at:to].astype(U)
         own += U(1)
         own *= p[at:to]
-        own[0] += sums[at]
+        own[:1] += sums[at : at + 1]
         np.cumsum(own, out=sums[at + 1 : to + 1])
     h = sums[last] - sums[first]
     h *= powers(_R_INV, len(data))[first]
