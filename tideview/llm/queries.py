@@ -23,6 +23,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         suffixes.op10_repeated_passages,
         chat.chat_typed_parts,
         pivots.near_vector_copies,
+        pivots.near_vector_copy_classes,
     ]
     return {f.__name__: f for f in found}
 
@@ -35,5 +36,6 @@ def oracle_sql() -> dict[str, str]:
         "op6_chat_format": chat.OP6_SQL,
         "chat_typed_parts": chat.TYPED_SQL,
         "near_vector_copies": pivots.COPIES_SQL,
+        "near_vector_copy_classes": pivots.COPY_CLASSES_SQL,
         "op7_line_dedup": linededup.OP7_SQL,
     }
