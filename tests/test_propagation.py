@@ -284,3 +284,48 @@ def test_changed_combinations_meet_large_relations_counted(spark, monkeypatch, l
                     at = (k1, k3 + "a.k", max(s1, s2, s3))
                     want[at] = want.get(at, 0) + w1 * w2 * w3
     assert got == {x: w for x, w in want.items() if w}
+
+
+def test_results_of_a_theta_view_are_netted_where_they_arise(spark, monkeypatch):
+    """A theta view has many times the rows of its relations: they are made in as many tasks as they ask for and no shuffle has them; relations
+    are netted first, as most of their changes are of columns that the view does not show."""
+    import contextlib
+    import io
+    import re
+
+    import duckdb
+
+    from tideview import queries
+    from tideview.plans import fuse
+
+    monkeypatch.setattr(fuse, "TASK_ROWS", 500, raising=False)
+    sf = "/root/testdata/sf0.01"
+    got = queries.QUERIES["theta_v10"](spark, sf)
+    with contextlib.redirect_stdout(io.StringIO()) as plan:
+        got.explain()
+    shuffles = re.findall(r"Exchange hashpartitioning\((.*?)\)", plan.getvalue())
+    assert shuffles and not any("s_suppkey" in x and "c_custkey" in x for x in shuffles)
+    assert got.rdd.getNumPartitions() > 4
+    con = duckdb.connect()
+    for t in ("customer", "supplier"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    want = con.execute(f"SELECT {', '.join(got.columns)} FROM ({queries.SQL['theta_v10']})").fetchall()
+    assert sorted(map(tuple, got.collect())) == sorted(want)
+
+
+@pytest.mark.parametrize("n,shown,small", [(2, "a0.k", 32 << 20), (2, "a1.k", 0), (2, "upper(a0.k)", 32 << 20), (3, "a2.k", 32 << 20), (3, "a0.k", 0)])
+def test_views_that_fan_out(spark, monkeypatch, n, shown, small):
+    """Spread over tasks or not, broadcast or not, with and without a column to spread by: the same delta."""
+    from tideview.plans import fuse
+
+    monkeypatch.setattr(fuse, "TASK_ROWS", 5)
+    rng = random.Random(n)
+    h = [history(rng, 14, 9) for _ in range(n)]
+    plain = view_of(spark, h)
+    spec = ViewSpec("wide", plain.spec.positions, {"k": shown}, plain.spec.on)
+    view = BoundView(spec, {NAMES[i]: log for i, log in enumerate(plain.logs)}, net_relations=True, net_changes=True, broadcast_bytes=small, fans_out=True)
+    sink = Sink(view, ScriptedClock(9, iter([1] * 99), 14))
+    delta_corrected(sink, whole(n), (2,) * n, 9)
+    got = net(sink.rows(), 2, 9)
+    assert {(k.lower(), s): w for (k, s), w in got.items()} == truth(h, 2, 9)
+    assert fuse.most_combinations(view, 2, [14] * n) >= fuse.changed_combinations(view, 2, [14] * n).count()

@@ -31,6 +31,9 @@ _BEGIN = -1
 _MERGED = 200
 #: A relation of so many bytes is worth a count of what it is to meet.
 LARGE_BYTES = 64 << 20
+#: Combinations for a task, where a view fans out.
+TASK_ROWS = 1 << 22
+_EQUAL = re.compile(r"\s*(\w+)\.(\w+)\s*=\s*(\w+)\.(\w+)\s*")
 
 
 class _Flat:
@@ -81,12 +84,32 @@ def _counted(view: BoundView, changed: DataFrame, have: set[int]) -> DataFrame:
     return F.broadcast(again) if again.count() * sum(view.row_bytes(i) for i in have) <= view.broadcast_bytes else again
 
 
+def most_combinations(view: BoundView, begin: int, reach: list[int]) -> int:
+    """At least as many as changed_combinations has: log rows are counted by the columns that conditions hold equal, and every other condition
+    is taken to hold."""
+    equal = [m.groups() for c in view.spec.on if (m := _EQUAL.fullmatch(c)) and m[1] != m[3] and {m[1], m[3]} <= set(view.spec.aliases)]
+    counted = None
+    for a, log, t in zip(view.spec.aliases, view.logs, reach):
+        columns = sorted({c for x, c, y, d in equal for x, c in ((x, c), (y, d)) if x == a})
+        keys = [F.col(c).alias(f"{a}__{c}") for c in columns]
+        rows = log.history(t, columns or None, begin).groupBy(*keys).agg(F.count("*").cast("double").alias(f"n_{a}"), F.count_if(F.col(SEQ) <= begin).cast("double").alias(f"old_{a}"))
+        if counted is None:
+            counted = rows
+            continue
+        ready = [F.col(f"{x}__{c}") == F.col(f"{y}__{d}") for x, c, y, d in equal if f"{x}__{c}" in counted.columns + rows.columns and f"{y}__{d}" in counted.columns + rows.columns and a in (x, y)]
+        counted = counted.join(rows, reduce(lambda p, q: p & q, ready)) if ready else counted.crossJoin(rows)
+    times = lambda kind: reduce(lambda x, y: x * y, [F.col(f"{kind}_{a}") for a in view.spec.aliases])
+    return int(counted.agg(F.sum(times("n") - times("old"))).first()[0] or 0)
+
+
 def changed_combinations(view: BoundView, begin: int, reach: list[int]) -> DataFrame:
     """All combinations of log rows up to `reach` (by position) that join and of which at least one is after `begin`, with weights __w<i> and
     commits __s<i>."""
     flat, n = _Flat(view), view.n
     sizes = [view.logs[i].rows_in(_BEGIN, reach[i]) for i in range(n)]
     order = flat.order(sizes)
+    if view.fans_out:
+        view.spread(order[-1], 1 + most_combinations(view, begin, reach) // TASK_ROWS)
     window = lambda i: _single(flat, i, flat.named(i, view.changes(i, begin, reach[i])))
     relation = lambda i, t: _single(flat, i, flat.named(i, view.history(i, t, begin)))
     quiet = [view.logs[i].is_empty(begin, reach[i]) for i in range(n)]

@@ -67,17 +67,20 @@ class ViewSpec:
 class BoundView:
     """A view with the change logs of its positions."""
 
-    def __init__(self, spec: ViewSpec, catalog, net_relations: bool = False, net_changes: bool = False, broadcast_bytes: int = 32 << 20) -> None:  # noqa: ANN001
+    def __init__(self, spec: ViewSpec, catalog, net_relations: bool = False, net_changes: bool = False, broadcast_bytes: int = 32 << 20, fans_out: bool = False) -> None:  # noqa: ANN001
         """net_relations: net a relation before it is joined. Results mean the same either way; it pays where a log has many rows
         that cancel and no checkpoint, and costs a shuffle of the relation in every query. net_changes: the same for windows,
         by commit; it pays for keys that change often within a commit. broadcast_bytes: a window of at most so many bytes, by the manifest's rows and
         the planner's statistics of the columns that the view looks at, is broadcast, so that the relation that it meets is not
-        shuffled; larger ones are left to the planner."""
-        self.broadcast_bytes = broadcast_bytes
+        shuffled; larger ones are left to the planner. fans_out: the view has many more rows than its relations, so when queries
+        are read together, the largest relation is spread over tasks by what the view shows of it before it is joined, as many as
+        the results ask for; each task then nets its own results, and they are not shuffled."""
+        self.broadcast_bytes, self.fans_out = broadcast_bytes, fans_out
         self.spec, self.net_relations, self.net_changes = spec, net_relations, net_changes
         self.logs: list[ChangeLog] = [catalog[r] for _, r in spec.positions]
         spec.validate(self.logs)
         self._row_bytes: dict[int, float] = {}
+        self._spread: dict[int, tuple] = {}
 
     @property
     def spark(self) -> SparkSession:
@@ -108,14 +111,27 @@ class BoundView:
 
     def changes(self, i: int, lo: int, hi: int) -> DataFrame:
         """A position's changes of the commits in (lo, hi]."""
-        df = self.logs[i].window(lo, hi, self.spec.columns_for(i))
+        df = self._placed(i, self.logs[i].window(lo, hi, self.spec.columns_for(i)))
         df = net_effect(df, keep_seq=True) if self.net_changes else df
-        return F.broadcast(df) if self.logs[i].rows_in(lo, hi) * self.row_bytes(i) <= self.broadcast_bytes else df
+        return F.broadcast(df) if self._is_small(i, lo, hi) else df
 
     def history(self, i: int, t: int, since: int) -> DataFrame:
         """A position's signed rows up to t with their commits; those before `since` may be netted."""
-        df = self.logs[i].history(t, self.spec.columns_for(i), since)
-        return net_effect(df, keep_seq=True) if self.net_relations else df
+        df = self._placed(i, self.logs[i].history(t, self.spec.columns_for(i), since))
+        df = net_effect(df, keep_seq=True) if self.net_relations else df
+        return F.broadcast(df) if self._spread and self._is_small(i, -1, t) else df
+
+    def _is_small(self, i: int, lo: int, hi: int) -> bool:
+        return i not in self._spread and self.logs[i].rows_in(lo, hi) * self.row_bytes(i) <= self.broadcast_bytes
+
+    def _placed(self, i: int, df: DataFrame) -> DataFrame:
+        return df.repartition(self._spread[i][0], *self._spread[i][1]) if i in self._spread else df
+
+    def spread(self, i: int, parts: int) -> None:
+        """From now on a position's rows are spread over so many tasks by the columns that the view shows of it, and are the side of joins that stays
+        in place."""
+        shown = [m[1] for e in self.spec.select.values() if (m := re.fullmatch(rf"\s*{self.spec.aliases[i]}\.(\w+)\s*", e))]
+        self._spread = {i: (parts, shown)}
 
     def join(self, operands: dict[int, DataFrame], first: int) -> DataFrame:
         """All operands joined, beginning with the position `first` and going along the join graph, so that two whole

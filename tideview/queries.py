@@ -59,8 +59,8 @@ def register(name: str, sql: str | None = None) -> Callable[[Query], Query]:
     return keep
 
 
-def bind(spark: SparkSession, sf: str, spec: ViewSpec) -> BoundView:
-    return BoundView(spec, Catalog(spark, sf))
+def bind(spark: SparkSession, sf: str, spec: ViewSpec, **options: bool) -> BoundView:
+    return BoundView(spec, Catalog(spark, sf), **options)
 
 
 def busy(b: int, step: int = 7, last: int = LAST) -> ScriptedClock:
@@ -146,8 +146,8 @@ def phi_laws(spark: SparkSession, sf: str) -> DataFrame:
 # propagation
 
 
-def delta_query(name: str, spec: ViewSpec, a: int, b: int, timed: bool = True) -> Callable[[Callable[[BoundView], DataFrame]], Query]:
-    """Register a method's net view delta (a, b], by commit, or from end to end if it is not timed."""
+def delta_query(name: str, spec: ViewSpec, a: int, b: int, timed: bool = True, **options: bool) -> Callable[[Callable[[BoundView], DataFrame]], Query]:
+    """Register a method's net view delta (a, b], by commit, or from end to end if it is not timed. options: those of BoundView."""
     sql = delta_sql(history(spec), a, b)
     if not timed:
         names = ", ".join(spec.select)
@@ -155,7 +155,7 @@ def delta_query(name: str, spec: ViewSpec, a: int, b: int, timed: bool = True) -
 
     def keep(f: Callable[[BoundView], DataFrame]) -> Query:
         def run(spark: SparkSession, sf: str) -> DataFrame:
-            raw = f(bind(spark, sf, spec))
+            raw = f(bind(spark, sf, spec, **options))
             return shown(raw.where((F.col(SEQ) > a) & (F.col(SEQ) <= b))) if timed else state(raw)
 
         return register(name, sql)(run)
@@ -231,7 +231,8 @@ to_the_end("staggered_vector_v3_whole", V.V3, lambda v, end: staggered(v, 0, end
 to_the_end("staggered_boxes_v3_whole", V.V3, lambda v, end: staggered(v, 0, end, [1100, 1100, 1100], "boxes"))
 to_the_end("cascade_v3_whole", V.V3, lambda v, end: cascaded(v, 0, end, [1100, 550]).window(0, end))
 delta_query("labels_v7", V.V7, 0, 600)(lambda v: staggered(v, 0, 600, [200, 100], step=0))
-delta_query("theta_v10", V.V10, 0, 2200)(lambda v: corrected(v, 0, 2200))
+# its rows grow with suppliers times customers; changes of columns that it does not show are most of the customers' log
+delta_query("theta_v10", V.V10, 0, 2200, net_relations=True, net_changes=True, fans_out=True)(lambda v: corrected(v, 0, 2200))
 delta_query("turns_v12", V.V12, 0, 450)(lambda v: corrected(v, 0, 450))
 delta_query("pages_v13", V.V13, 0, 200)(lambda v: corrected(v, 0, 200))
 delta_query("contains_v14", V.V14, 0, 400)(lambda v: corrected(v, 0, 400))
